@@ -1,10 +1,12 @@
 """The registered queries of this subpackage and, where SQL can say it, their SQL."""
 
-from driftcontrast.llm import decontam, media, sharding
+from driftcontrast.llm import decontam, idfiles, media, packing, sharding
 
 QUERIES = {
     "op1_decontaminate": decontam.op1_decontaminate,
     "op3_media": media.op3_media,
     "op6_shard": sharding.op6_shard,
+    "op7_pack": packing.op7_pack,
+    "op9_token_ids": idfiles.op9_token_ids,
 }
 SQL = {"op1_decontaminate": decontam.OP1_SQL}
