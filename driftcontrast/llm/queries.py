@@ -1,6 +1,6 @@
 """The registered queries of this subpackage and, where SQL can say it, their SQL."""
 
-from driftcontrast.llm import decontam, idfiles, media, packing, sharding
+from driftcontrast.llm import decontam, idfiles, media, packing, sharding, substrings
 
 QUERIES = {
     "op1_decontaminate": decontam.op1_decontaminate,
@@ -8,5 +8,9 @@ QUERIES = {
     "op6_shard": sharding.op6_shard,
     "op7_pack": packing.op7_pack,
     "op9_token_ids": idfiles.op9_token_ids,
+    "op10_substrings": substrings.op10_substrings,
+}
+SQL = {
+    "op1_decontaminate": decontam.OP1_SQL,
+    "op10_substrings": substrings.OP10_SQL,
 }
-SQL = {"op1_decontaminate": decontam.OP1_SQL}
