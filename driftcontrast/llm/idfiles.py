@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from driftcontrast.llm.common import shared_dir, steps, table
-from driftcontrast.llm.tokens import WordIds
+from driftcontrast.llm.tokens import word_ids
 from driftcontrast.shipping import ship
 
 MAGIC = b"DCIDZ1"
@@ -118,7 +118,7 @@ def sample_dictionary(docs: DataFrame, rows: int) -> bytes:
     every = max(1, rows // SAMPLE_DOCS)
     cut = F.substring(F.coalesce("text", F.lit("")), 1, SAMPLE_BYTES)
     chosen = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(every)) == 0).select(cut.alias("text")).limit(2 * SAMPLE_DOCS)
-    encoder = WordIds()
+    encoder = word_ids()
     ids = encoder.encode([r.text for r in chosen.collect()])  # at most 4,000 texts of 8,192 characters
     return train([np.frombuffer(x, "<u4").astype("<u2").tobytes() for x in ids if x])
 
@@ -135,7 +135,7 @@ def write_ids(docs: DataFrame, folder: str, end: int = END, width: int = 2) -> D
     files = max(1, -(-(size or 0) // FILE_BYTES))
 
     def run(batches):
-        encoder, writer, docs_, ids_ = WordIds(), Writer(dictionary, width), 0, 0
+        encoder, writer, docs_, ids_ = word_ids(), Writer(dictionary, width), 0, 0
         shard = TaskContext.get().partitionId()
         for batch in batches:
             for part in steps(batch, "text"):

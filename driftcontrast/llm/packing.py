@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from driftcontrast.llm.common import STEP_BYTES, steps, table, written
-from driftcontrast.llm.tokens import WordIds
+from driftcontrast.llm.tokens import word_ids
 from driftcontrast.shipping import ship
 
 LENGTH = 2048
@@ -46,7 +46,7 @@ def pieces(docs: DataFrame, length: int = LENGTH, end: int = END, keep_ids: bool
     last = end.to_bytes(4, "little")
 
     def run(batches):
-        encoder = WordIds()
+        encoder = word_ids()
         for batch in batches:
             for part in steps(batch, "text", STEP_BYTES):
                 own, rows, raw = [], [], []

@@ -1,20 +1,125 @@
-"""Token ids of whole texts, by a public vocabulary file, with each distinct word encoded once for a task.
+"""Token ids of whole texts by a public word vocabulary, with each distinct word encoded once for a worker.
 
-The word vocabulary's pre-tokeniser never joins what white space parts, so the ids of a text are those of its
-space-parted words in order. Words are kept as the bytes of their ids (little-endian unsigned 32-bit), and a text's
-ids are those bytes joined. tests/llm compares this with encoding whole texts.
+The vocabulary's pre-tokeniser never joins what white space parts, so the ids of a text are those of its space-parted
+words in order. Words are kept as the bytes of their ids (little-endian unsigned 32-bit), and a text's ids are those
+bytes joined. New words of Latin letters are merged together in numpy, all words of a step at once; everything else
+(digits, signs, other scripts, special tokens) goes through the tokenizers library. tests/llm compares both with the
+library's encoding of whole texts.
 """
 
 from __future__ import annotations
 
+import json
 import os
+from functools import lru_cache
 from struct import pack
 
+import numpy as np
+
 VOCABULARY = "word_bpe_49k.json"
-#: Distinct words that a task keeps; beyond it the store is emptied and filled anew.
+#: Distinct words that a worker keeps; beyond it the store is emptied and filled anew.
 KEPT_WORDS = 1_000_000
 
-_BLANK = str.maketrans("\n\t\r", "   ")
+#: Letters below this have their lower case and canonical form letter by letter (but for one capital I with a dot).
+_PLAIN_END, _NOT_PLAIN = "ɐ", "İ"
+_NONE = np.uint32(0xFFFFFFFF)
+
+
+def byte_letters() -> list[str]:
+    """The letter by which a byte-level vocabulary writes each byte: itself where it prints, else one from 256 on."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    others = iter(range(256, 512))
+    return [chr(b if b in shown else next(others)) for b in range(256)]
+
+
+class Merges:
+    """A vocabulary's pair merges as a hash table, applied to many words at once."""
+
+    SLOTS = 19
+
+    def __init__(self, path: str):
+        with open(path, encoding="utf-8") as f:
+            model = json.load(f)["model"]
+        vocab, suffix = model["vocab"], model["end_of_word_suffix"]
+        letters = byte_letters()
+        self.inner = np.array([vocab[x] for x in letters], np.uint32)
+        self.last = np.array([vocab[x + suffix] for x in letters], np.uint32)
+        pairs = [m.split(" ") if isinstance(m, str) else m for m in model["merges"]]
+        a, b = (np.array([vocab[p[k]] for p in pairs], np.uint32) for k in (0, 1))
+        self.made = np.array([vocab[x + y] for x, y in pairs], np.uint32)
+        keys = a << np.uint32(16) | b
+        if max(vocab.values()) >= 1 << 16:
+            raise ValueError("ids beyond 16 bits")
+        self.keys = np.full(1 << self.SLOTS, _NONE, np.uint32)
+        self.ranks = np.full(1 << self.SLOTS, _NONE, np.uint32)
+        left, at = np.arange(len(keys)), self.slot(keys)
+        while len(left):
+            free = self.keys[at[left]] == _NONE
+            own, first = np.unique(at[left[free]], return_index=True)
+            took = left[free][first]
+            self.keys[own], self.ranks[own] = keys[took], took
+            left = np.setdiff1d(left, took)
+            at[left] = (at[left] + 1) & (1 << self.SLOTS) - 1
+
+    def slot(self, keys: np.ndarray) -> np.ndarray:
+        return (keys * np.uint32(0x9E3779B1) >> np.uint32(32 - self.SLOTS)).astype(np.int64)
+
+    def rank(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """The rank of each pair; the highest number where it is no merge."""
+        key = a << np.uint32(16) | b
+        at = self.slot(key)
+        seen = self.keys[at]
+        out = np.where(seen == key, self.ranks[at], _NONE)
+        left = np.flatnonzero((seen != key) & (seen != _NONE))
+        while len(left):
+            at[left] = (at[left] + 1) & (1 << self.SLOTS) - 1
+            seen = self.keys[at[left]]
+            hit = seen == key[left]
+            out[left[hit]] = self.ranks[at[left[hit]]]
+            left = left[~hit & (seen != _NONE)]
+        return out
+
+    def encode(self, words: list[bytes]) -> list[bytes]:
+        """The ids of words that are one pre-token each, as bytes."""
+        size = np.array([len(w) for w in words], np.int64)
+        raw = np.frombuffer(b"".join(words), np.uint8)
+        symbols = self.inner[raw]
+        ends = np.cumsum(size)
+        symbols[ends - 1] = self.last[raw[ends - 1]]
+        word = np.repeat(np.arange(len(words)), size)
+        done_symbols, done_words = [], []
+        while len(symbols):
+            rank = np.full(len(symbols), _NONE, np.uint32)
+            inside = word[1:] == word[:-1]
+            at = np.flatnonzero(inside)
+            rank[at] = self.rank(symbols[at], symbols[at + 1])
+            start = np.flatnonzero(np.concatenate([[True], ~inside]))
+            best = np.minimum.reduceat(rank, start)
+            count = np.diff(np.append(start, len(symbols)))
+            whole = np.repeat(best == _NONE, count)
+            if whole.any():
+                done_symbols.append(symbols[whole])
+                done_words.append(word[whole])
+                go = ~whole
+                symbols, word, rank = symbols[go], word[go], rank[go]
+                live = best != _NONE
+                best, count = best[live], count[live]
+            if not len(symbols):
+                break
+            pick = np.flatnonzero(rank == np.repeat(best, count))
+            # Of equal letters in a row, a pair begins at each second one.
+            if len(pick) > 1:
+                run = np.concatenate([[True], np.diff(pick) != 1])
+                first = np.maximum.accumulate(np.where(run, np.arange(len(pick)), 0))
+                pick = pick[(np.arange(len(pick)) - first) % 2 == 0]
+            symbols[pick] = self.made[rank[pick]]
+            keep = np.ones(len(symbols), bool)
+            keep[pick + 1] = False
+            symbols, word = symbols[keep], word[keep]
+        symbols, word = np.concatenate(done_symbols), np.concatenate(done_words)
+        symbols = symbols[np.argsort(word, kind="stable")].astype("<u4").tobytes()
+        ends = (np.cumsum(np.bincount(word, minlength=len(words))) * 4).tolist()
+        return [symbols[a:b] for a, b in zip([0, *ends[:-1]], ends, strict=True)]
 
 
 class WordIds:
@@ -25,24 +130,42 @@ class WordIds:
         from tokenizers import Tokenizer
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        self.encoder = Tokenizer.from_file(path or _tokenizer_assets.path(VOCABULARY))
+        path = path or _tokenizer_assets.path(VOCABULARY)
+        self.library, self.merges = Tokenizer.from_file(path), Merges(path)
         self.kept, self.known = kept, {"": b""}
 
     def learn(self, words: set[str]) -> None:
-        """Words that end in one comma or full stop, or differ by ASCII case alone, share the ids of their stem."""
-        known, stems = self.known, {}
+        """Words that end in one comma or full stop share the ids of what stands before it."""
+        known = self.known
+        plain: dict[str, bytes] = {}
+        tails: list[str] = []
+        other: list[str] = []
         for w in words:
-            tail = w[-1] if w[-1] in ",." and w[:-1].isalpha() else ""
-            stem = w[:-1] if tail else w
-            stems[w] = (stem.lower() if stem.isascii() and stem.isalpha() else stem), tail
-        new = list({",", ".", *(stem for stem, _ in stems.values())}.difference(known))
-        for x, e in zip(new, self.encoder.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            known[x] = pack(f"<{len(e)}I", *e.ids)
-        for w, (stem, tail) in stems.items():
-            known[w] = known[stem] + known[tail] if tail else known[stem]
+            if w.isalpha():
+                stem = w
+            elif w[-1] in ",." and w[:-1].isalpha():
+                stem = w[:-1]
+                tails.append(w)
+                if stem in known:
+                    continue
+            else:
+                other.append(w)
+                continue
+            if stem.isascii() or (max(stem) < _PLAIN_END and _NOT_PLAIN not in stem):
+                plain[stem] = stem.lower().encode()
+            else:
+                other.append(stem)
+        other += [x for x in (",", ".") if x not in known]
+        if plain:
+            known.update(zip(plain, self.merges.encode(list(plain.values())), strict=True))
+        if other:
+            for x, e in zip(other, self.library.encode_batch_fast(other, add_special_tokens=False), strict=True):
+                known[x] = pack(f"<{len(e)}I", *e.ids)
+        for w in tails:
+            known[w] = known[w[:-1]] + known[w[-1]]
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        parts = [t.translate(_BLANK).split(" ") for t in texts]
+        parts = [t.replace("\n", " ").replace("\t", " ").split(" ") for t in texts]
         new = set().union(*parts).difference(self.known)
         if new:
             if len(self.known) + len(new) > self.kept:
@@ -51,3 +174,9 @@ class WordIds:
             self.learn(new)
         find = self.known.__getitem__
         return [b"".join(map(find, p)) for p in parts]
+
+
+@lru_cache
+def word_ids(path: str | None = None) -> WordIds:
+    """This process's encoder: a worker keeps it, and the words it knows, from task to task."""
+    return WordIds(path)
