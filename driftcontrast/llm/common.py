@@ -96,6 +96,7 @@ KINDS = {
     "binary": T.BinaryType(),
     "boolean": T.BooleanType(),
     "longs": T.ArrayType(T.LongType()),
+    "doubles": T.ArrayType(T.DoubleType()),
     "ints": T.ArrayType(T.IntegerType()),
     "strings": T.ArrayType(T.StringType()),
 }

@@ -1,9 +1,10 @@
 """The registered queries of this subpackage and, where SQL can say it, their SQL."""
 
-from driftcontrast.llm import decontam, idfiles, media, neardup, packing, sharding, substrings
+from driftcontrast.llm import decontam, idfiles, media, neardup, packing, sharding, substrings, toxicity
 
 QUERIES = {
     "op1_decontaminate": decontam.op1_decontaminate,
+    "op2_toxicity": toxicity.op2_toxicity,
     "op3_media": media.op3_media,
     "op6_shard": sharding.op6_shard,
     "op7_pack": packing.op7_pack,
