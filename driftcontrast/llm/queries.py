@@ -1,12 +1,13 @@
 """The registered queries of this subpackage and, where SQL can say it, their SQL."""
 
-from driftcontrast.llm import decontam, idfiles, langid, media, neardup, packing, sharding, substrings, toxicity
+from driftcontrast.llm import decontam, idfiles, langid, media, neardup, packing, pages, sharding, substrings, toxicity
 
 QUERIES = {
     "op1_decontaminate": decontam.op1_decontaminate,
     "op2_toxicity": toxicity.op2_toxicity,
     "op3_media": media.op3_media,
     "op4_language": langid.op4_language,
+    "op5_main_text": pages.op5_main_text,
     "op6_shard": sharding.op6_shard,
     "op7_pack": packing.op7_pack,
     "op8_neardup": neardup.op8_neardup,
