@@ -9,7 +9,8 @@ What keeps hot groups cheap: equal sets are one class with one representative. P
 not compared again (a node whose members share a component ends). A large node first links its members to one of them,
 so a group of thousands of near copies becomes one component in its first node, and only what differs branches on.
 Every link is confirmed on the full sets; a node proposes a spanning forest of likely pairs, and where some of it is
-refused it proposes again without the refused pairs, so no pair is lost. At the last depth, members outside the
+refused it proposes again, eight times as many pairs of the same two components in each round and none of the refused
+ones, so no pair is lost. At the last depth, members outside the
 largest component are compared with the whole node.
 
 Documents without words have an empty set and stay alone; fewer than five words are one shingle. Null is without words.
@@ -17,10 +18,11 @@ Documents without words have an empty set and stay alone; fewer than five words
 
 from __future__ import annotations
 
+from collections import Counter
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -167,8 +169,11 @@ def confirm(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").select("a", "b", "sa", "sb").mapInArrow(run, schema)
 
 
-def propose(members: pa.Table, refused: pa.Table) -> list[tuple[int, int]]:
-    """A spanning forest of the likely pairs of a node across its components, likeliest first, without refused pairs."""
+def propose(members: pa.Table, refused: pa.Table, extra: int = 0) -> list[tuple[int, int]]:
+    """A spanning forest of the likely pairs of a node across its components, likeliest first, without refused pairs.
+
+    extra: so many more pairs for each two components, where those before them were refused.
+    """
     rep = np.array(members.column("rep").to_pylist(), np.int64)
     label = np.array(members.column("label").to_pylist(), np.int64)
     size = np.array(members.column("n").to_pylist(), np.int64)
@@ -187,21 +192,27 @@ def propose(members: pa.Table, refused: pa.Table) -> list[tuple[int, int]]:
             parent[x] = x = parent[parent[x]]
         return x
 
-    out = []
+    out, more = [], Counter()
     for _, i, j in sorted(found):
         pair = tuple(sorted((int(rep[i]), int(rep[j]))))
+        if pair in no:
+            continue
         x, y = top(int(label[i])), top(int(label[j]))
-        if x != y and pair not in no:
+        ends = tuple(sorted((int(label[i]), int(label[j]))))
+        if x != y:
             parent[x] = y
             out.append(pair)
+        elif more[ends] < extra:
+            more[ends] += 1
+            out.append(pair)
     return out
 
 
-def propose_all(nodes: DataFrame, refused: DataFrame) -> DataFrame:
+def propose_all(nodes: DataFrame, refused: DataFrame, extra: int = 0) -> DataFrame:
     """(path, a, b) from the small nodes."""
 
     def run(members: pa.Table, no: pa.Table) -> pa.Table:
-        pairs = propose(members, no) if members.num_rows > 1 else []
+        pairs = propose(members, no, extra) if members.num_rows > 1 else []
         path = members.column("path")[0].as_py() if members.num_rows else 0
         return pa.table({"path": pa.array([path] * len(pairs), pa.int64()), "a": pa.array([a for a, _ in pairs], pa.int64()), "b": pa.array([b for _, b in pairs], pa.int64())})
 
@@ -254,6 +265,7 @@ class Join:
     def __init__(self, state: DataFrame, sets: DataFrame):
         self.state, self.sets = state, sets
         self.spark = state.sparkSession
+        self.refused = self.spark.createDataFrame([], "a long, b long")
 
     def mixed(self, members: DataFrame) -> DataFrame:
         """members (path, rep, size) of nodes that hold two components or more, with label, n and sig."""
@@ -263,8 +275,9 @@ class Join:
 
     def confirmed(self, proposed: DataFrame) -> DataFrame:
         """Confirms proposed pairs, merges components; returns the refused ones with their paths."""
-        pairs = proposed.select("a", "b").distinct()
+        pairs = proposed.select("a", "b").distinct().join(self.refused, ["a", "b"], "left_anti")
         judged = written(confirm(pairs, self.sets), "judged")
+        self.refused = self.refused.union(judged.where("not near").select("a", "b"))
         state = self.state.select("rep", "label")
         links = judged.where("near").join(state.select(F.col("rep").alias("a"), F.col("label").alias("u")), "a")
         links = links.join(state.select(F.col("rep").alias("b"), F.col("label").alias("v")), "b").where("u <> v").select("u", "v")
@@ -274,7 +287,7 @@ class Join:
             self.state = written(
                 self.state.join(merged, "label", "left").select("rep", F.coalesce("component", "label").alias("label"), "n", "sig"), "state"
             )
-        return proposed.join(judged.where("not near").select("a", "b"), ["a", "b"]).select("path", "a", "b")
+        return proposed.join(self.refused, ["a", "b"]).select("path", "a", "b")
 
     def run(self, members: DataFrame) -> None:
         """All nodes under members (path, rep, size)."""
@@ -286,14 +299,14 @@ class Join:
             small, large = nodes.where(F.col("size") <= LEAF), nodes.where(F.col("size") > LEAF)
             proposed = propose_all(small, none).union(rest(large) if depth == DEPTH else star(large))
             proposed = written(proposed, "proposed")
-            refused = none
+            refused, extra = none, 1
             while not proposed.isEmpty():
                 new = written(self.confirmed(proposed), "refused")
                 if new.isEmpty():
                     break
-                refused = refused.union(new)
+                refused, extra = refused.union(new), extra * 8
                 again = self.mixed(small.select("path", "rep", "size").join(new.select("path").distinct(), "path", "left_semi"))
-                proposed = written(propose_all(again, refused), "proposed")
+                proposed = written(propose_all(again, refused, extra), "proposed")
             if depth == DEPTH or large.isEmpty():
                 return
             members = written(branch(self.mixed(large.select("path", "rep", "size"))), "members")
