@@ -8,18 +8,16 @@ the threshold in every root branch is below one in 10^7.
 What keeps hot groups cheap: equal sets are one class with one representative. Pairs that a component already holds are
 not compared again (a node whose members share a component ends). A large node first links its members to one of them,
 so a group of thousands of near copies becomes one component in its first node, and only what differs branches on.
-Every link is confirmed on the full sets; a node proposes a spanning forest of likely pairs, and where some of it is
-refused it proposes again, eight times as many pairs of the same two components in each round and none of the refused
-ones, so no pair is lost. At the last depth, members outside the
+Every link is confirmed on the full sets: a node proposes a spanning forest of its likely pairs, and a node where some
+of that is refused gets its members' sets and goes through all its likely pairs, so no pair is lost. At the last depth, members outside the
 largest component are compared with the whole node.
 
 Documents without words have an empty set and stay alone; fewer than five words are one shingle. Null is without words.
+Rows that share a doc_id are linked as one document.
 """
 
 from __future__ import annotations
 
-from collections import Counter
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -150,7 +148,12 @@ def full_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
 
 def near(a: np.ndarray, b: np.ndarray) -> bool:
     """Whether two sets of distinct shingles are near enough."""
-    both = len(np.intersect1d(a, b, assume_unique=True))
+    if len(a) > len(b):
+        a, b = b, a
+    if 100 * len(a) < PERCENT * len(b):
+        return False
+    at = np.minimum(np.searchsorted(b, a), max(len(b) - 1, 0))
+    both = int((b[at] == a).sum()) if len(b) else 0
     return 100 * both >= PERCENT * (len(a) + len(b) - both)
 
 
@@ -169,54 +172,67 @@ def confirm(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").select("a", "b", "sa", "sb").mapInArrow(run, schema)
 
 
-def propose(members: pa.Table, refused: pa.Table, extra: int = 0) -> list[tuple[int, int]]:
-    """A spanning forest of the likely pairs of a node across its components, likeliest first, without refused pairs.
-
-    extra: so many more pairs for each two components, where those before them were refused.
-    """
-    rep = np.array(members.column("rep").to_pylist(), np.int64)
-    label = np.array(members.column("label").to_pylist(), np.int64)
-    size = np.array(members.column("n").to_pylist(), np.int64)
-    sig = np.frombuffer(b"".join(members.column("sig").to_pylist()), np.uint8).reshape(-1, COORDINATES)
-    no = set(zip(refused.column("a").to_pylist(), refused.column("b").to_pylist(), strict=True))
-    found = []
-    for i in range(len(rep) - 1):
-        other = np.flatnonzero((label[i + 1 :] != label[i]) & (100 * np.minimum(size[i + 1 :], size[i]) >= PERCENT * np.maximum(size[i + 1 :], size[i]))) + i + 1
-        if len(other):
-            same = (sig[other] == sig[i]).sum(1)
-            found += [(-int(s), i, int(j)) for s, j in zip(same, other, strict=True) if s >= LIKELY]
-    parent = {x: x for x in set(label.tolist())}
-
-    def top(x: int) -> int:
+class Node:
+    """The members of a small node and its likely pairs across components, likeliest first."""
+
+    def __init__(self, members: pa.Table):
+        self.rep = members.column("rep").to_pylist()
+        self.label = members.column("label").to_pylist()
+        label = np.array(self.label, np.int64)
+        size = np.array(members.column("n").to_pylist(), np.int64)
+        sig = np.frombuffer(b"".join(members.column("sig").to_pylist()), np.uint8).reshape(-1, COORDINATES)
+        found = []
+        for i in range(len(label) - 1):
+            x, n = label[i + 1 :], size[i + 1 :]
+            other = np.flatnonzero((x != label[i]) & (100 * np.minimum(n, size[i]) >= PERCENT * np.maximum(n, size[i]))) + i + 1
+            if len(other):
+                same = (sig[other] == sig[i]).sum(1)
+                found += [(-int(s), i, int(j)) for s, j in zip(same, other, strict=True) if s >= LIKELY]
+        self.pairs = [(i, j) for _, i, j in sorted(found)]
+        self.parent = {x: x for x in set(self.label)}
+
+    def top(self, i: int) -> int:
+        x, parent = self.label[i], self.parent
         while parent[x] != x:
             parent[x] = x = parent[parent[x]]
         return x
 
-    out, more = [], Counter()
-    for _, i, j in sorted(found):
-        pair = tuple(sorted((int(rep[i]), int(rep[j]))))
-        if pair in no:
-            continue
-        x, y = top(int(label[i])), top(int(label[j]))
-        ends = tuple(sorted((int(label[i]), int(label[j]))))
-        if x != y:
-            parent[x] = y
-            out.append(pair)
-        elif more[ends] < extra:
-            more[ends] += 1
-            out.append(pair)
-    return out
+    def links(self, judge) -> list[tuple[int, int]]:
+        """Pairs of representatives that judge(i, j) accepts, leaving out what is joined already."""
+        out = []
+        for i, j in self.pairs:
+            x, y = self.top(i), self.top(j)
+            if x != y and judge(i, j):
+                self.parent[x] = y
+                out.append((min(self.rep[i], self.rep[j]), max(self.rep[i], self.rep[j])))
+        return out
+
+
+_PAIRS = "path long, a long, b long"
+
+
+def pairs_table(path: int, pairs: list[tuple[int, int]]) -> pa.Table:
+    columns = ([path] * len(pairs), [a for a, _ in pairs], [b for _, b in pairs])
+    return pa.table({n: pa.array(c, pa.int64()) for n, c in zip(("path", "a", "b"), columns, strict=True)})
+
+
+def propose(nodes: DataFrame) -> DataFrame:
+    """(path, a, b): a spanning forest of the likely pairs of each small node, still to be confirmed."""
+
+    def run(members: pa.Table) -> pa.Table:
+        return pairs_table(members.column("path")[0].as_py(), Node(members).links(lambda i, j: True))
+
+    return nodes.groupBy("path").applyInArrow(run, _PAIRS)
 
 
-def propose_all(nodes: DataFrame, refused: DataFrame, extra: int = 0) -> DataFrame:
-    """(path, a, b) from the small nodes."""
+def settle(nodes: DataFrame) -> DataFrame:
+    """(path, a, b): confirmed links that join all that can be joined in each small node. nodes have their shingles."""
 
-    def run(members: pa.Table, no: pa.Table) -> pa.Table:
-        pairs = propose(members, no, extra) if members.num_rows > 1 else []
-        path = members.column("path")[0].as_py() if members.num_rows else 0
-        return pa.table({"path": pa.array([path] * len(pairs), pa.int64()), "a": pa.array([a for a, _ in pairs], pa.int64()), "b": pa.array([b for _, b in pairs], pa.int64())})
+    def run(members: pa.Table) -> pa.Table:
+        sets = [np.frombuffer(x, np.uint64) for x in members.column("shingles").to_pylist()]
+        return pairs_table(members.column("path")[0].as_py(), Node(members).links(lambda i, j: near(sets[i], sets[j])))
 
-    return nodes.groupBy("path").cogroup(refused.groupBy("path")).applyInArrow(run, "path long, a long, b long")
+    return nodes.groupBy("path").applyInArrow(run, _PAIRS)
 
 
 def likely(rows: DataFrame) -> DataFrame:
@@ -264,8 +280,6 @@ class Join:
 
     def __init__(self, state: DataFrame, sets: DataFrame):
         self.state, self.sets = state, sets
-        self.spark = state.sparkSession
-        self.refused = self.spark.createDataFrame([], "a long, b long")
 
     def mixed(self, members: DataFrame) -> DataFrame:
         """members (path, rep, size) of nodes that hold two components or more, with label, n and sig."""
@@ -273,40 +287,32 @@ class Join:
         more = seen.groupBy("path").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("path")
         return members.join(more, "path", "left_semi").join(self.state, "rep")
 
-    def confirmed(self, proposed: DataFrame) -> DataFrame:
-        """Confirms proposed pairs, merges components; returns the refused ones with their paths."""
-        pairs = proposed.select("a", "b").distinct().join(self.refused, ["a", "b"], "left_anti")
-        judged = written(confirm(pairs, self.sets), "judged")
-        self.refused = self.refused.union(judged.where("not near").select("a", "b"))
+    def merge(self, links: DataFrame) -> None:
+        """Joins the components that links (a, b) connect."""
         state = self.state.select("rep", "label")
-        links = judged.where("near").join(state.select(F.col("rep").alias("a"), F.col("label").alias("u")), "a")
-        links = links.join(state.select(F.col("rep").alias("b"), F.col("label").alias("v")), "b").where("u <> v").select("u", "v")
-        links = written(links.distinct(), "links")
-        if not links.isEmpty():
-            merged = components(links).select(F.col("node").alias("label"), "component")
-            self.state = written(
-                self.state.join(merged, "label", "left").select("rep", F.coalesce("component", "label").alias("label"), "n", "sig"), "state"
-            )
-        return proposed.join(self.refused, ["a", "b"]).select("path", "a", "b")
+        ends = links.select("a", "b").distinct().join(state.select(F.col("rep").alias("a"), F.col("label").alias("u")), "a")
+        ends = ends.join(state.select(F.col("rep").alias("b"), F.col("label").alias("v")), "b").where("u <> v").select("u", "v")
+        ends = written(ends.distinct(), "links")
+        if not ends.isEmpty():
+            merged = components(ends).select(F.col("node").alias("label"), "component")
+            label = F.coalesce("component", "label").alias("label")
+            self.state = written(self.state.join(merged, "label", "left").select("rep", label, "n", "sig"), "state")
 
     def run(self, members: DataFrame) -> None:
         """All nodes under members (path, rep, size)."""
-        none = self.spark.createDataFrame([], "path long, a long, b long")
         for depth in range(DEPTH + 1):
             nodes = written(self.mixed(members), "nodes")
             if nodes.isEmpty():
                 return
             small, large = nodes.where(F.col("size") <= LEAF), nodes.where(F.col("size") > LEAF)
-            proposed = propose_all(small, none).union(rest(large) if depth == DEPTH else star(large))
-            proposed = written(proposed, "proposed")
-            refused, extra = none, 1
-            while not proposed.isEmpty():
-                new = written(self.confirmed(proposed), "refused")
-                if new.isEmpty():
-                    break
-                refused, extra = refused.union(new), extra * 8
-                again = self.mixed(small.select("path", "rep", "size").join(new.select("path").distinct(), "path", "left_semi"))
-                proposed = written(propose_all(again, refused, extra), "proposed")
+            proposed = written(propose(small).union(rest(large) if depth == DEPTH else star(large)), "proposed")
+            if not proposed.isEmpty():
+                judged = written(confirm(proposed.select("a", "b").distinct(), self.sets), "judged")
+                self.merge(judged.where("near"))
+                # Where a pair was refused, another one of the same components may hold: those nodes are gone through.
+                doubt = proposed.join(judged.where("not near"), ["a", "b"]).select("path").distinct()
+                again = self.mixed(small.select("path", "rep", "size").join(doubt, "path", "left_semi"))
+                self.merge(written(settle(again.join(self.sets, "rep")), "settled"))
             if depth == DEPTH or large.isEmpty():
                 return
             members = written(branch(self.mixed(large.select("path", "rep", "size"))), "members")
@@ -322,12 +328,12 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     reps = written(classes.select(*key, F.col("one.doc_id").alias("rep"), F.col("one.sig").alias("sig"), F.col("one.roots").alias("roots")), "classes")
     members = written(companions(reps), "companions")
     wanted = written(members.select("rep").distinct(), "wanted")
-    full = written(full_sets(docs, wanted).join(wanted, "rep", "left_semi").dropDuplicates(["rep"]), "sets")
+    full = written(full_sets(docs, wanted), "sets")
     start = written(reps.join(wanted, "rep").select("rep", F.col("rep").alias("label"), F.col("n_shingles").alias("n"), "sig"), "state")
     join = Join(start, full)
     for k in range(len(BATCHES)):
         join.run(members.where(F.col("batch") == k).select("path", "rep", "size"))
-    label = reps.join(join.state.select("rep", "label"), "rep", "left").select(*key, F.coalesce("label", "rep").alias("label"))
+    label = reps.join(join.state.select("rep", "label").distinct(), "rep", "left").select(*key, F.coalesce("label", "rep").alias("label"))
     out = sets.select("doc_id", *key).join(label, key, "left")
     component = F.coalesce("label", "doc_id").alias("component_id")
     return out.select("doc_id", "n_shingles", component, (F.col("doc_id") == F.coalesce("label", "doc_id")).alias("kept"))
