@@ -17,7 +17,7 @@ from driftcontrast.shipping import ship
 OWN_SHARED = "file:///tmp/checkpoints/driftcontrast"
 
 #: Bytes of text that one step in Python holds at a time. A longer text is one step of its own.
-STEP_BYTES = 4 << 20
+STEP_BYTES = 1 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

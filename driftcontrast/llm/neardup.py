@@ -6,7 +6,8 @@ are compared exhaustively; large ones branch again. Independent trees are repeat
 the threshold in every root branch is below one in 10^7.
 
 What keeps hot groups cheap: equal sets are one class with one representative. Pairs that a component already holds are
-not compared again (a node whose members share a component ends). A large node first links its members to one of them,
+not compared again (a node whose members share a component ends), and a pair that meets in several trees is looked at
+in the first. A large node first links its members to one of them,
 so a group of thousands of near copies becomes one component in its first node, and only what differs branches on.
 Every link is confirmed on the full sets: a node proposes a spanning forest of its likely pairs, and a node where some
 of that is refused gets its members' sets and goes through all its likely pairs, so no pair is lost. At the last depth, members outside the
@@ -34,8 +35,6 @@ PERCENT = 75
 COORDINATES = 128
 #: Equal bytes of two signatures from which a pair is confirmed: 0.60, four standard deviations below 0.75.
 LIKELY = 77
-#: Trees in the order they are run; a later batch skips what an earlier one joined.
-BATCHES = ((0, 3), (3, 6), (6, 12))
 TREES = 12
 #: Documents that a node compares exhaustively.
 LEAF = 400
@@ -113,12 +112,14 @@ def with_signatures(docs: DataFrame) -> DataFrame:
 
 
 def companions(reps: DataFrame) -> DataFrame:
-    """(batch, path, rep, size) for root branches with two members or more."""
+    """(branch, path, rep, size) for root branches with two members or more."""
     rows = reps.select("rep", F.posexplode("roots").alias("branch", "path"))
-    shared = rows.groupBy("path").agg(F.count("*").alias("size")).where("size > 1")
-    tree = F.element_at(F.array(*(F.lit(t) for t, _ in BRANCHES)), F.col("branch") + 1)
-    batch = F.coalesce(*(F.when((tree >= a) & (tree < b), F.lit(k)) for k, (a, b) in enumerate(BATCHES)))
-    return rows.join(shared, "path").select(batch.alias("batch"), "path", "rep", "size")
+    return rows.join(rows.groupBy("path").agg(F.count("*").alias("size")).where("size > 1"), "path")
+
+
+def trails(members: DataFrame) -> DataFrame:
+    """(rep, trail): the small root nodes that a document is in (at most one for each branch)."""
+    return members.where(F.col("size") <= LEAF).groupBy("rep").agg(F.collect_list(F.struct("branch", "path")).alias("trail"))
 
 
 def full_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -173,7 +174,10 @@ def confirm(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
 
 class Node:
-    """The members of a small node and its likely pairs across components, likeliest first."""
+    """The members of a small node and its likely pairs across components, likeliest first.
+
+    A pair that meets in several small root nodes belongs to the one of its first branch.
+    """
 
     def __init__(self, members: pa.Table):
         self.rep = members.column("rep").to_pylist()
@@ -181,13 +185,26 @@ class Node:
         label = np.array(self.label, np.int64)
         size = np.array(members.column("n").to_pylist(), np.int64)
         sig = np.frombuffer(b"".join(members.column("sig").to_pylist()), np.uint8).reshape(-1, COORDINATES)
+        branch = members.column("branch")[0].as_py()
+        before = np.zeros((len(label), branch), np.int64)
+        if branch:
+            trail = members.column("trail").combine_chunks()
+            row = np.repeat(np.arange(len(label)), np.diff(trail.offsets.to_numpy()))
+            at, path = (trail.flatten().field(k).to_numpy() for k in (0, 1))
+            early = at < branch
+            before[row[early], at[early]] = path[early]
         found = []
         for i in range(len(label) - 1):
-            x, n = label[i + 1 :], size[i + 1 :]
-            other = np.flatnonzero((x != label[i]) & (100 * np.minimum(n, size[i]) >= PERCENT * np.maximum(n, size[i]))) + i + 1
-            if len(other):
-                same = (sig[other] == sig[i]).sum(1)
-                found += [(-int(s), i, int(j)) for s, j in zip(same, other, strict=True) if s >= LIKELY]
+            n = size[i + 1 :]
+            other = np.flatnonzero((label[i + 1 :] != label[i]) & (100 * np.minimum(n, size[i]) >= PERCENT * np.maximum(n, size[i]))) + i + 1
+            if not len(other):
+                continue
+            same = (sig[other] == sig[i]).sum(1)
+            other, same = other[same >= LIKELY], same[same >= LIKELY]
+            if branch and len(other):
+                new = ~((before[other] == before[i]) & (before[i] != 0)).any(1)
+                other, same = other[new], same[new]
+            found += [(-int(s), i, int(j)) for s, j in zip(same, other, strict=True)]
         self.pairs = [(i, j) for _, i, j in sorted(found)]
         self.parent = {x: x for x in set(self.label)}
 
@@ -211,16 +228,19 @@ class Node:
 _PAIRS = "path long, a long, b long"
 
 
-def pairs_table(path: int, pairs: list[tuple[int, int]]) -> pa.Table:
+def pairs_table(path: int, pairs: list[tuple[int, int | None]]) -> pa.Table:
     columns = ([path] * len(pairs), [a for a, _ in pairs], [b for _, b in pairs])
     return pa.table({n: pa.array(c, pa.int64()) for n, c in zip(("path", "a", "b"), columns, strict=True)})
 
 
 def propose(nodes: DataFrame) -> DataFrame:
-    """(path, a, b): a spanning forest of the likely pairs of each small node, still to be confirmed."""
+    """(path, a, b) of each small node: a spanning forest of its likely pairs, still to be confirmed, and (b null) all
+    members that are in a likely pair."""
 
     def run(members: pa.Table) -> pa.Table:
-        return pairs_table(members.column("path")[0].as_py(), Node(members).links(lambda i, j: True))
+        node = Node(members)
+        seen = sorted({node.rep[k] for pair in node.pairs for k in pair})
+        return pairs_table(members.column("path")[0].as_py(), node.links(lambda i, j: True) + [(r, None) for r in seen])
 
     return nodes.groupBy("path").applyInArrow(run, _PAIRS)
 
@@ -266,23 +286,24 @@ def rest(nodes: DataFrame) -> DataFrame:
 
 
 def branch(nodes: DataFrame) -> DataFrame:
-    """(path, rep) of the children of large nodes."""
+    """(branch, path, rep, size) of the children of large nodes."""
     pick = lambda k: F.pmod(F.xxhash64("path", F.lit(k)), F.lit(COORDINATES)).cast("int")
     child = lambda k: F.xxhash64("path", F.lit(k), F.expr("substring(sig, _c + 1, 1)"))
     one = nodes.withColumn("_c", pick(1)).select(child(1).alias("path"), "rep")
     two = nodes.where(F.pmod(F.xxhash64("path", F.lit(3)), F.lit(3)) == 0).withColumn("_c", pick(2)).select(child(2).alias("path"), "rep")
     rows = one.union(two)
-    return rows.join(rows.groupBy("path").agg(F.count("*").alias("size")).where("size > 1"), "path")
+    return rows.join(rows.groupBy("path").agg(F.count("*").alias("size")).where("size > 1"), "path").withColumn("branch", F.lit(0))
 
 
 class Join:
-    """The state of a join: components so far (rep, label, n, sig) and the sets to confirm with."""
+    """The state of a join: components so far (rep, label, n, sig), the trails, and the sets to confirm with."""
 
-    def __init__(self, state: DataFrame, sets: DataFrame):
-        self.state, self.sets = state, sets
+    def __init__(self, docs: DataFrame, state: DataFrame, trail: DataFrame):
+        self.docs, self.state, self.trail = docs, state, trail
+        self.sets: DataFrame | None = None
 
     def mixed(self, members: DataFrame) -> DataFrame:
-        """members (path, rep, size) of nodes that hold two components or more, with label, n and sig."""
+        """members (branch, path, rep, size) of nodes that hold two components or more, with label, n and sig."""
         seen = members.join(self.state.select("rep", "label"), "rep")
         more = seen.groupBy("path").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("path")
         return members.join(more, "path", "left_semi").join(self.state, "rep")
@@ -299,23 +320,30 @@ class Join:
             self.state = written(self.state.join(merged, "label", "left").select("rep", label, "n", "sig"), "state")
 
     def run(self, members: DataFrame) -> None:
-        """All nodes under members (path, rep, size)."""
+        """All nodes under members (branch, path, rep, size)."""
         for depth in range(DEPTH + 1):
-            nodes = written(self.mixed(members), "nodes")
-            if nodes.isEmpty():
-                return
-            small, large = nodes.where(F.col("size") <= LEAF), nodes.where(F.col("size") > LEAF)
-            proposed = written(propose(small).union(rest(large) if depth == DEPTH else star(large)), "proposed")
-            if not proposed.isEmpty():
-                judged = written(confirm(proposed.select("a", "b").distinct(), self.sets), "judged")
+            small, large = members.where(F.col("size") <= LEAF), members.where(F.col("size") > LEAF)
+            nodes = (small.join(self.state, "rep") if depth == 0 else self.mixed(small)).join(self.trail, "rep", "left")
+            proposed = written(propose(nodes), "proposed")
+            if self.sets is None:
+                wanted = written(proposed.where("b is null").select(F.col("a").alias("rep")).union(large.select("rep")).distinct(), "wanted")
+                self.sets = written(full_sets(self.docs, wanted), "sets")
+            more = not large.isEmpty()
+            pairs = proposed.where("b is not null")
+            if more:
+                heavy = written(large.join(self.state, "rep") if depth == 0 else self.mixed(large), "large")
+                pairs = written(pairs.unionByName(rest(heavy) if depth == DEPTH else star(heavy)), "pairs")
+            if not pairs.isEmpty():
+                judged = written(confirm(pairs.select("a", "b").distinct(), self.sets), "judged")
                 self.merge(judged.where("near"))
                 # Where a pair was refused, another one of the same components may hold: those nodes are gone through.
-                doubt = proposed.join(judged.where("not near"), ["a", "b"]).select("path").distinct()
-                again = self.mixed(small.select("path", "rep", "size").join(doubt, "path", "left_semi"))
+                doubt = pairs.join(judged.where("not near"), ["a", "b"]).select("path").distinct()
+                needed = proposed.where("b is null").select("path", F.col("a").alias("rep")).join(doubt, "path", "left_semi")
+                again = self.mixed(needed.join(small, ["path", "rep"])).join(self.trail, "rep", "left")
                 self.merge(written(settle(again.join(self.sets, "rep")), "settled"))
-            if depth == DEPTH or large.isEmpty():
+            if depth == DEPTH or not more:
                 return
-            members = written(branch(self.mixed(large.select("path", "rep", "size"))), "members")
+            members = written(branch(self.mixed(large)), "members")
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
@@ -327,12 +355,9 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     classes = sets.where("n_shingles > 0").groupBy(*key).agg(F.min(F.struct("doc_id", "sig", "roots")).alias("one"))
     reps = written(classes.select(*key, F.col("one.doc_id").alias("rep"), F.col("one.sig").alias("sig"), F.col("one.roots").alias("roots")), "classes")
     members = written(companions(reps), "companions")
-    wanted = written(members.select("rep").distinct(), "wanted")
-    full = written(full_sets(docs, wanted), "sets")
-    start = written(reps.join(wanted, "rep").select("rep", F.col("rep").alias("label"), F.col("n_shingles").alias("n"), "sig"), "state")
-    join = Join(start, full)
-    for k in range(len(BATCHES)):
-        join.run(members.where(F.col("batch") == k).select("path", "rep", "size"))
+    start = reps.select("rep", F.col("rep").alias("label"), F.col("n_shingles").alias("n"), "sig")
+    join = Join(docs, start, written(trails(members), "trails"))
+    join.run(members)
     label = reps.join(join.state.select("rep", "label").distinct(), "rep", "left").select(*key, F.coalesce("label", "rep").alias("label"))
     out = sets.select("doc_id", *key).join(label, key, "left")
     component = F.coalesce("label", "doc_id").alias("component_id")
