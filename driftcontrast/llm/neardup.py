@@ -3,7 +3,7 @@
 A tree starts with all documents. A node picks one or two of 128 minwise coordinates (4/3 on average, the inverse of the
 threshold) by a hash of its own path, and each document goes on to the child that its token there names. Small nodes
 are compared exhaustively; large ones branch again. Independent trees are repeated until the chance to miss a pair at
-the threshold in every root branch is below one in 10^7.
+the threshold in every one of the ten root branches is below one in 10^6.
 
 What keeps hot groups cheap: equal sets are one class with one representative. Pairs that a component already holds are
 not compared again (a node whose members share a component ends), and a pair that meets in several trees is looked at
@@ -25,20 +25,21 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from driftcontrast.llm.common import add_columns, field, octets, steps, table, written
+from driftcontrast.llm.common import add_columns, field, octets, ship, steps, table, written
 from driftcontrast.llm.components import components
 from driftcontrast.llm.hashing import Words, mix, windows
-from driftcontrast.shipping import ship
 
 SHINGLE = 5
 PERCENT = 75
 COORDINATES = 128
 #: Equal bytes of two signatures from which a pair is confirmed: 0.60, four standard deviations below 0.75.
 LIKELY = 77
-TREES = 12
+TREES = 7
 #: Documents that a node compares exhaustively.
-LEAF = 400
+LEAF = 1500
 DEPTH = 10
+#: Bytes of a signature that are compared first, and how many of them must agree: 4.5 standard deviations below 0.75.
+FIRST, FIRST_LIKELY = 32, 13
 #: Bits of the filter that picks out documents with a companion in some root branch: 16 MB, whatever the input.
 FILTER_BITS = 27
 
@@ -174,7 +175,7 @@ def confirm(pairs: DataFrame, sets: DataFrame) -> DataFrame:
 
 
 class Node:
-    """The members of a small node and its likely pairs across components, likeliest first.
+    """The members of a small node and its likely pairs (first, last) across components, likeliest first.
 
     A pair that meets in several small root nodes belongs to the one of its first branch.
     """
@@ -193,37 +194,53 @@ class Node:
             at, path = (trail.flatten().field(k).to_numpy() for k in (0, 1))
             early = at < branch
             before[row[early], at[early]] = path[early]
-        found = []
+        first, last, same_ = [np.zeros(0, np.int32)], [np.zeros(0, np.int32)], [np.zeros(0, np.int16)]
+        head = np.ascontiguousarray(sig[:, :FIRST])
         for i in range(len(label) - 1):
             n = size[i + 1 :]
-            other = np.flatnonzero((label[i + 1 :] != label[i]) & (100 * np.minimum(n, size[i]) >= PERCENT * np.maximum(n, size[i]))) + i + 1
-            if not len(other):
-                continue
+            near_size = 100 * np.minimum(n, size[i]) >= PERCENT * np.maximum(n, size[i])
+            other = np.flatnonzero((label[i + 1 :] != label[i]) & near_size) + i + 1
+            other = other[(head[other] == head[i]).sum(1) >= FIRST_LIKELY]
             same = (sig[other] == sig[i]).sum(1)
             other, same = other[same >= LIKELY], same[same >= LIKELY]
             if branch and len(other):
                 new = ~((before[other] == before[i]) & (before[i] != 0)).any(1)
                 other, same = other[new], same[new]
-            found += [(-int(s), i, int(j)) for s, j in zip(same, other, strict=True)]
-        self.pairs = [(i, j) for _, i, j in sorted(found)]
-        self.parent = {x: x for x in set(self.label)}
-
-    def top(self, i: int) -> int:
-        x, parent = self.label[i], self.parent
+            if len(other):
+                first.append(np.full(len(other), i, np.int32))
+                last.append(other.astype(np.int32))
+                same_.append(same.astype(np.int16))
+        first, last, same_ = np.concatenate(first), np.concatenate(last), np.concatenate(same_)
+        order = np.lexsort((last, first, -same_))
+        self.first, self.last = first[order], last[order]
+        names, self.part = np.unique(label, return_inverse=True)
+        self.parent = np.arange(len(names))
+
+    def top(self, x: int) -> int:
+        parent = self.parent
         while parent[x] != x:
             parent[x] = x = parent[parent[x]]
-        return x
+        return int(x)
 
-    def links(self, judge) -> list[tuple[int, int]]:
+    def links(self, judge, block: int = 4096) -> list[tuple[int, int]]:
         """Pairs of representatives that judge(i, j) accepts, leaving out what is joined already."""
         out = []
-        for i, j in self.pairs:
-            x, y = self.top(i), self.top(j)
-            if x != y and judge(i, j):
-                self.parent[x] = y
-                out.append((min(self.rep[i], self.rep[j]), max(self.rep[i], self.rep[j])))
+        for k in range(0, len(self.first), block):
+            while (up := self.parent[self.parent]).tolist() != self.parent.tolist():
+                self.parent = up
+            i, j = self.first[k : k + block], self.last[k : k + block]
+            apart = self.parent[self.part[i]] != self.parent[self.part[j]]
+            for x, y in zip(i[apart].tolist(), j[apart].tolist(), strict=True):
+                u, v = self.top(self.part[x]), self.top(self.part[y])
+                if u != v and judge(x, y):
+                    self.parent[u] = v
+                    out.append((min(self.rep[x], self.rep[y]), max(self.rep[x], self.rep[y])))
         return out
 
+    def seen(self) -> list[int]:
+        """The members that are in a likely pair."""
+        return [self.rep[k] for k in np.unique(np.concatenate([self.first, self.last]))]
+
 
 _PAIRS = "path long, a long, b long"
 
@@ -239,8 +256,7 @@ def propose(nodes: DataFrame) -> DataFrame:
 
     def run(members: pa.Table) -> pa.Table:
         node = Node(members)
-        seen = sorted({node.rep[k] for pair in node.pairs for k in pair})
-        return pairs_table(members.column("path")[0].as_py(), node.links(lambda i, j: True) + [(r, None) for r in seen])
+        return pairs_table(members.column("path")[0].as_py(), node.links(lambda i, j: True) + [(r, None) for r in node.seen()])
 
     return nodes.groupBy("path").applyInArrow(run, _PAIRS)
 
@@ -296,34 +312,40 @@ def branch(nodes: DataFrame) -> DataFrame:
 
 
 class Join:
-    """The state of a join: components so far (rep, label, n, sig), the trails, and the sets to confirm with."""
+    """The state of a join: what documents are (rep, n, sig), the components found so far (rep, label; documents in none
+    have no row), the trails, and the sets to confirm with."""
 
-    def __init__(self, docs: DataFrame, state: DataFrame, trail: DataFrame):
-        self.docs, self.state, self.trail = docs, state, trail
+    def __init__(self, docs: DataFrame, reps: DataFrame, trail: DataFrame):
+        self.docs, self.reps, self.trail = docs, reps, trail
+        self.labels = reps.sparkSession.createDataFrame([], "rep long, label long")
         self.sets: DataFrame | None = None
 
+    def labelled(self, rows: DataFrame, rep: str = "rep", label: str = "label") -> DataFrame:
+        found = self.labels.select(F.col("rep").alias(rep), F.col("label").alias("_l"))
+        return rows.join(found, rep, "left").withColumn(label, F.coalesce("_l", rep)).drop("_l")
+
     def mixed(self, members: DataFrame) -> DataFrame:
         """members (branch, path, rep, size) of nodes that hold two components or more, with label, n and sig."""
-        seen = members.join(self.state.select("rep", "label"), "rep")
+        seen = self.labelled(members)
         more = seen.groupBy("path").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x < y").select("path")
-        return members.join(more, "path", "left_semi").join(self.state, "rep")
+        return seen.join(more, "path", "left_semi").join(self.reps, "rep")
 
     def merge(self, links: DataFrame) -> None:
-        """Joins the components that links (a, b) connect."""
-        state = self.state.select("rep", "label")
-        ends = links.select("a", "b").distinct().join(state.select(F.col("rep").alias("a"), F.col("label").alias("u")), "a")
-        ends = ends.join(state.select(F.col("rep").alias("b"), F.col("label").alias("v")), "b").where("u <> v").select("u", "v")
+        """Joins the components that links (a, b) connect. Only labels of documents in components are written."""
+        ends = self.labelled(self.labelled(links.select("a", "b").distinct(), "a", "u"), "b", "v").where("u <> v").select("u", "v")
         ends = written(ends.distinct(), "links")
         if not ends.isEmpty():
-            merged = components(ends).select(F.col("node").alias("label"), "component")
-            label = F.coalesce("component", "label").alias("label")
-            self.state = written(self.state.join(merged, "label", "left").select("rep", label, "n", "sig"), "state")
+            merged = components(ends)
+            old = self.labels.join(merged.select(F.col("node").alias("label"), "component"), "label", "left").select("rep", F.coalesce("component", "label").alias("label"))
+            new = merged.join(self.labels.select(F.col("rep").alias("node")), "node", "left_anti").select(F.col("node").alias("rep"), F.col("component").alias("label"))
+            self.labels = written(old.union(new), "labels")
 
     def run(self, members: DataFrame) -> None:
         """All nodes under members (branch, path, rep, size)."""
         for depth in range(DEPTH + 1):
             small, large = members.where(F.col("size") <= LEAF), members.where(F.col("size") > LEAF)
-            nodes = (small.join(self.state, "rep") if depth == 0 else self.mixed(small)).join(self.trail, "rep", "left")
+            whole = lambda rows: self.labelled(rows).join(self.reps, "rep") if depth == 0 else self.mixed(rows)  # noqa: B023, E731
+            nodes = whole(small).join(self.trail, "rep", "left")
             proposed = written(propose(nodes), "proposed")
             if self.sets is None:
                 wanted = written(proposed.where("b is null").select(F.col("a").alias("rep")).union(large.select("rep")).distinct(), "wanted")
@@ -331,7 +353,7 @@ class Join:
             more = not large.isEmpty()
             pairs = proposed.where("b is not null")
             if more:
-                heavy = written(large.join(self.state, "rep") if depth == 0 else self.mixed(large), "large")
+                heavy = written(whole(large), "large")
                 pairs = written(pairs.unionByName(rest(heavy) if depth == DEPTH else star(heavy)), "pairs")
             if not pairs.isEmpty():
                 judged = written(confirm(pairs.select("a", "b").distinct(), self.sets), "judged")
@@ -355,10 +377,9 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     classes = sets.where("n_shingles > 0").groupBy(*key).agg(F.min(F.struct("doc_id", "sig", "roots")).alias("one"))
     reps = written(classes.select(*key, F.col("one.doc_id").alias("rep"), F.col("one.sig").alias("sig"), F.col("one.roots").alias("roots")), "classes")
     members = written(companions(reps), "companions")
-    start = reps.select("rep", F.col("rep").alias("label"), F.col("n_shingles").alias("n"), "sig")
-    join = Join(docs, start, written(trails(members), "trails"))
+    join = Join(docs, reps.select("rep", F.col("n_shingles").alias("n"), "sig"), written(trails(members), "trails"))
     join.run(members)
-    label = reps.join(join.state.select("rep", "label").distinct(), "rep", "left").select(*key, F.coalesce("label", "rep").alias("label"))
+    label = reps.join(join.labels.distinct(), "rep", "left").select(*key, F.coalesce("label", "rep").alias("label"))
     out = sets.select("doc_id", *key).join(label, key, "left")
     component = F.coalesce("label", "doc_id").alias("component_id")
     return out.select("doc_id", "n_shingles", component, (F.col("doc_id") == F.coalesce("label", "doc_id")).alias("kept"))
