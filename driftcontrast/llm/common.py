@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_type
 
-from driftcontrast.shipping import ship
+from driftcontrast.shipping import ship as send
 
 #: Used only where spark.checkpoint.dir is unset, as in tests.
 OWN_SHARED = "file:///tmp/checkpoints/driftcontrast"
@@ -20,6 +20,16 @@ OWN_SHARED = "file:///tmp/checkpoints/driftcontrast"
 STEP_BYTES = 1 << 20
 
 
+#: Bytes of an Arrow batch on its way to a worker: with the default of 64 MB, two tasks hold several hundred MB.
+BATCH_BYTES = 8 << 20
+
+
+def ship(spark: SparkSession) -> None:
+    """Sends the package to the executors and bounds the batches that they exchange with their workers."""
+    send(spark)
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", BATCH_BYTES)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     ship(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -79,6 +89,7 @@ def add_columns(
             for part in steps(batch, by, limit):
                 made = [pa.array(v, k) for v, k in zip(work(part), kinds, strict=True)]
                 yield pa.RecordBatch.from_arrays([part.column(c) for c in keep] + made, schema.names)
+        pa.default_memory_pool().release_unused()
 
     ship(df.sparkSession)
     return df.mapInArrow(run, schema)

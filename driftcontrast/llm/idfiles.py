@@ -28,9 +28,8 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from driftcontrast.llm.common import shared_dir, steps, table
+from driftcontrast.llm.common import shared_dir, ship, steps, table
 from driftcontrast.llm.tokens import word_ids
-from driftcontrast.shipping import ship
 
 MAGIC = b"DCIDZ1"
 END = 2

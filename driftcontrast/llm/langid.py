@@ -29,7 +29,7 @@ SAMPLE_ROWS, SAMPLE_CHARS = 3000, 2000
 #: Training: windows in a batch, steps, length of a training window, rate.
 BATCH, STEPS, TRAIN_WINDOW, RATE = 256, 260, 48, 0.02
 #: Windows that are read side by side.
-SIDE = 8192
+SIDE = 2048
 
 _LOWER = bytes(c + 32 if 0x41 <= c <= 0x5A else c for c in range(256))
 _LETTER = re.compile(r"[^\W\d_]")

@@ -23,9 +23,8 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from driftcontrast.llm.common import STEP_BYTES, steps, table, written
+from driftcontrast.llm.common import STEP_BYTES, ship, steps, table, written
 from driftcontrast.llm.tokens import word_ids
-from driftcontrast.shipping import ship
 
 LENGTH = 2048
 END = 0

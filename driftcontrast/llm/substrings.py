@@ -24,9 +24,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from driftcontrast.llm.common import table
+from driftcontrast.llm.common import ship, table
 from driftcontrast.llm.hashing import Words, windows
-from driftcontrast.shipping import ship
 
 WINDOW = 20
 #: The shortest length that levels start from.

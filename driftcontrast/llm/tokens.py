@@ -18,7 +18,7 @@ import numpy as np
 
 VOCABULARY = "word_bpe_49k.json"
 #: Distinct words that a worker keeps; beyond it the store is emptied and filled anew.
-KEPT_WORDS = 500_000
+KEPT_WORDS = 400_000
 
 #: Letters below this have their lower case and canonical form letter by letter (but for one capital I with a dot).
 _PLAIN_END, _NOT_PLAIN = "ɐ", "İ"
