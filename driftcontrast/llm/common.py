@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -66,6 +67,16 @@ def octets(batch: pa.RecordBatch, column: str) -> list[bytes | None]:
     return batch.column(column).cast(pa.binary()).to_pylist()
 
 
+_LIBC = ctypes.CDLL(None)
+
+
+def tidy() -> None:
+    """Gives freed memory back to the system: workers are kept from task to task, and an executor counts what they hold."""
+    pa.default_memory_pool().release_unused()
+    if hasattr(_LIBC, "malloc_trim"):
+        _LIBC.malloc_trim(0)
+
+
 def add_columns(
     df: DataFrame,
     make: Callable[[], Callable[[pa.RecordBatch], list]],
@@ -89,7 +100,7 @@ def add_columns(
             for part in steps(batch, by, limit):
                 made = [pa.array(v, k) for v, k in zip(work(part), kinds, strict=True)]
                 yield pa.RecordBatch.from_arrays([part.column(c) for c in keep] + made, schema.names)
-        pa.default_memory_pool().release_unused()
+            tidy()
 
     ship(df.sparkSession)
     return df.mapInArrow(run, schema)

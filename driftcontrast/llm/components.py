@@ -1,13 +1,40 @@
-"""Connected components of an edge table, by alternating stars. Nothing is collected; each round is a written table."""
+"""Connected components of an edge table.
+
+A table of at most ONE_TASK edges (16 MB) is joined up by one task; its size is checked first. Larger ones take rounds of
+alternating stars, each a written table. Nothing comes to the driver.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from driftcontrast.llm.common import written
 
 MOST_ROUNDS = 60
+ONE_TASK = 1_000_000
+
+
+def joined(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(node, component) of all edges (u, v) of one task."""
+    parent: dict[int, int] = {}
+
+    def top(x: int) -> int:
+        parent.setdefault(x, x)
+        while parent[x] != x:
+            parent[x] = x = parent[parent[x]]
+        return x
+
+    for batch in batches:
+        for u, v in zip(batch.column("u").to_pylist(), batch.column("v").to_pylist(), strict=True):
+            u, v = top(u), top(v)
+            if u != v:
+                parent[max(u, v)] = min(u, v)
+    nodes = list(parent)
+    yield pa.RecordBatch.from_pydict({"node": pa.array(nodes, pa.int64()), "component": pa.array([top(x) for x in nodes], pa.int64())})
 
 
 def both_ways(edges: DataFrame) -> DataFrame:
@@ -20,8 +47,10 @@ def lowest(pairs: DataFrame) -> DataFrame:
     return pairs.join(least, "u")
 
 
-def components(edges: DataFrame) -> DataFrame:
-    """(node, component) of every node of edges (u, v); component is the least node reachable."""
+def components(edges: DataFrame, one_task: int = ONE_TASK) -> DataFrame:
+    """(node, component) of every node of edges (u, v); component is the least node reachable. edges is read twice."""
+    if edges.count() <= one_task:
+        return edges.select("u", "v").where("u <> v").coalesce(1).mapInArrow(joined, "node long, component long")
     now = written(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "stars")
     mark = None
     for _ in range(MOST_ROUNDS):

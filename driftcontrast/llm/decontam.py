@@ -109,6 +109,8 @@ def find_overlap(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, limi
     """docs with n_words, n_hit, n_items, items_sha256, contaminated, spans (code points, flat pairs)."""
     parts = blocks(benchmark, limit)
     state = [field("_runs", "longs"), field("_items", "strings"), field("n_words", "long")]
+    made = [field("n_words", "long"), field("n_hit", "long"), field("n_items", "long"), field("items_sha256", "string"), field("contaminated", "boolean"), field("spans", "longs")]
+    last = len(parts) - 1
     for k, items in enumerate(parts):
 
         def make(items=items, k=k):
@@ -117,37 +119,26 @@ def find_overlap(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, limi
             def work(batch: pa.RecordBatch) -> list:
                 texts = octets(batch, "text")
                 old = ([[]] * len(texts),) * 2 if k == 0 else (batch.column("_runs").to_pylist(), batch.column("_items").to_pylist())
-                out: list[list] = [[], [], []]
+                out = []
                 for text, had, items_had in zip(texts, *old, strict=True):
                     n, hit, own = scan(auto, text)
                     if had:
                         both = np.concatenate([np.array(had, np.int64).reshape(-1, 2), hit])
                         hit = runs(both[:, 0], both[:, 1])
-                    out[0].append(hit.ravel())
-                    out[1].append(sorted(own.union(items_had)))
-                    out[2].append(n)
-                return out
+                    names = sorted(own.union(items_had))
+                    out.append(result(text, n, hit, names) if k == last else (hit.ravel(), names, n))
+                return list(zip(*out, strict=True)) if out else [[]] * len(made if k == last else state)
 
             return work
 
-        docs = add_columns(docs, make, state)
+        docs = add_columns(docs, make, made if k == last else state, drop=("_runs", "_items", *drop) if k == last else ())
+    return docs
 
-    def finish():
-        def work(batch: pa.RecordBatch) -> list:
-            out: list[list] = [[], [], [], [], []]
-            for text, hit, items in zip(octets(batch, "text"), batch.column("_runs").to_pylist(), batch.column("_items").to_pylist(), strict=True):
-                ranges = np.array(hit, np.int64).reshape(-1, 2)
-                out[0].append(int((ranges[:, 1] - ranges[:, 0]).sum()))
-                out[1].append(len(items))
-                out[2].append(hashlib.sha256(",".join(items).encode()).hexdigest())
-                out[3].append(len(ranges) > 0)
-                out[4].append([x for p in places(text, ranges) for x in p] if len(ranges) else [])
-            return out
 
-        return work
-
-    made = [field("n_hit", "long"), field("n_items", "long"), field("items_sha256", "string"), field("contaminated", "boolean"), field("spans", "longs")]
-    return add_columns(docs, finish, made, drop=("_runs", "_items", *drop))
+def result(text: bytes | None, n: int, hit: np.ndarray, names: list[str]) -> tuple:
+    """A document's columns from its hit word ranges and the items found."""
+    spans = [x for p in places(text, hit) for x in p] if len(hit) else []
+    return n, int((hit[:, 1] - hit[:, 0]).sum()), len(names), hashlib.sha256(",".join(names).encode()).hexdigest(), len(hit) > 0, spans
 
 
 def op1_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from driftcontrast.llm.common import add_columns, field, octets, ship, steps, table, written
+from driftcontrast.llm.common import add_columns, field, octets, ship, steps, table, tidy, written
 from driftcontrast.llm.components import components
 from driftcontrast.llm.hashing import Words, mix, windows
 
@@ -143,6 +143,7 @@ def full_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
             for part in steps(left, "text"):
                 sets = distinct(*shingles(octets(part, "text")))
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([s.tobytes() for s in sets], pa.binary())], schema.names)
+            tidy()
 
     rows = docs.select("doc_id", "text", F.xxhash64("doc_id").bitwiseAND(F.lit(mask)).alias("spot"))
     return rows.mapInArrow(run, schema)
@@ -256,7 +257,10 @@ def propose(nodes: DataFrame) -> DataFrame:
 
     def run(members: pa.Table) -> pa.Table:
         node = Node(members)
-        return pairs_table(members.column("path")[0].as_py(), node.links(lambda i, j: True) + [(r, None) for r in node.seen()])
+        out = pairs_table(members.column("path")[0].as_py(), node.links(lambda i, j: True) + [(r, None) for r in node.seen()])
+        if members.num_rows > 200:
+            tidy()
+        return out
 
     return nodes.groupBy("path").applyInArrow(run, _PAIRS)
 
@@ -317,10 +321,12 @@ class Join:
 
     def __init__(self, docs: DataFrame, reps: DataFrame, trail: DataFrame):
         self.docs, self.reps, self.trail = docs, reps, trail
-        self.labels = reps.sparkSession.createDataFrame([], "rep long, label long")
+        self.labels: DataFrame | None = None
         self.sets: DataFrame | None = None
 
     def labelled(self, rows: DataFrame, rep: str = "rep", label: str = "label") -> DataFrame:
+        if self.labels is None:
+            return rows.withColumn(label, F.col(rep))
         found = self.labels.select(F.col("rep").alias(rep), F.col("label").alias("_l"))
         return rows.join(found, rep, "left").withColumn(label, F.coalesce("_l", rep)).drop("_l")
 
@@ -332,13 +338,16 @@ class Join:
 
     def merge(self, links: DataFrame) -> None:
         """Joins the components that links (a, b) connect. Only labels of documents in components are written."""
-        ends = self.labelled(self.labelled(links.select("a", "b").distinct(), "a", "u"), "b", "v").where("u <> v").select("u", "v")
-        ends = written(ends.distinct(), "links")
-        if not ends.isEmpty():
-            merged = components(ends)
+        ends = self.labelled(self.labelled(links.select("a", "b"), "a", "u"), "b", "v").where("u <> v").select("u", "v")
+        ends = written(ends, "links")
+        if ends.isEmpty():
+            return
+        merged = written(components(ends), "merged")
+        new = merged.select(F.col("node").alias("rep"), F.col("component").alias("label"))
+        if self.labels is not None:
             old = self.labels.join(merged.select(F.col("node").alias("label"), "component"), "label", "left").select("rep", F.coalesce("component", "label").alias("label"))
-            new = merged.join(self.labels.select(F.col("rep").alias("node")), "node", "left_anti").select(F.col("node").alias("rep"), F.col("component").alias("label"))
-            self.labels = written(old.union(new), "labels")
+            new = written(old.union(new).distinct(), "labels")
+        self.labels = new
 
     def run(self, members: DataFrame) -> None:
         """All nodes under members (branch, path, rep, size)."""
@@ -359,10 +368,11 @@ class Join:
                 judged = written(confirm(pairs.select("a", "b").distinct(), self.sets), "judged")
                 self.merge(judged.where("near"))
                 # Where a pair was refused, another one of the same components may hold: those nodes are gone through.
-                doubt = pairs.join(judged.where("not near"), ["a", "b"]).select("path").distinct()
+                doubt = written(pairs.join(judged.where("not near"), ["a", "b"]).select("path").distinct(), "doubt")
                 needed = proposed.where("b is null").select("path", F.col("a").alias("rep")).join(doubt, "path", "left_semi")
-                again = self.mixed(needed.join(small, ["path", "rep"])).join(self.trail, "rep", "left")
-                self.merge(written(settle(again.join(self.sets, "rep")), "settled"))
+                if not doubt.isEmpty():
+                    again = self.mixed(needed.join(small, ["path", "rep"])).join(self.trail, "rep", "left")
+                    self.merge(written(settle(again.join(self.sets, "rep")), "settled"))
             if depth == DEPTH or not more:
                 return
             members = written(branch(self.mixed(large)), "members")
@@ -379,7 +389,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     members = written(companions(reps), "companions")
     join = Join(docs, reps.select("rep", F.col("n_shingles").alias("n"), "sig"), written(trails(members), "trails"))
     join.run(members)
-    label = reps.join(join.labels.distinct(), "rep", "left").select(*key, F.coalesce("label", "rep").alias("label"))
+    label = join.labelled(reps.select("rep", *key)).select(*key, "label")
     out = sets.select("doc_id", *key).join(label, key, "left")
     component = F.coalesce("label", "doc_id").alias("component_id")
     return out.select("doc_id", "n_shingles", component, (F.col("doc_id") == F.coalesce("label", "doc_id")).alias("kept"))

@@ -23,7 +23,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from driftcontrast.llm.common import STEP_BYTES, ship, steps, table, written
+from driftcontrast.llm.common import STEP_BYTES, ship, steps, table, tidy, written
 from driftcontrast.llm.tokens import word_ids
 
 LENGTH = 2048
@@ -60,6 +60,7 @@ def pieces(docs: DataFrame, length: int = LENGTH, end: int = END, keep_ids: bool
                 columns = [part.column("doc_id").take(pa.array(own, pa.int64()))]
                 columns += [pa.array(made[0].astype(np.int32)), *(pa.array(x) for x in made[1:])] + [pa.array(raw, pa.binary())] * keep_ids
                 yield pa.RecordBatch.from_arrays(columns, schema.names)
+            tidy()
 
     ship(docs.sparkSession)
     return docs.select("doc_id", "text").mapInArrow(run, schema)

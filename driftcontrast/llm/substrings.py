@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from driftcontrast.llm.common import ship, table
+from driftcontrast.llm.common import ship, table, tidy
 from driftcontrast.llm.hashing import Words, windows
 
 WINDOW = 20
@@ -224,7 +224,9 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, group_bytes: int = GRO
 
     def begin(part: pa.Table) -> pa.Table:
         group = Group(part, levels, buckets)
-        return ask(group, part.column("_g")[0].as_py(), 0, group.sent(0, None))
+        out = ask(group, part.column("_g")[0].as_py(), 0, group.sent(0, None))
+        tidy()
+        return out
 
     def answering(level: int):
         def answer(letters: pa.Table) -> pa.Table:
@@ -263,6 +265,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, group_bytes: int = GRO
         columns = [part.column(c).take(order) for c in keep]
         if keep_text:
             columns[keep.index("text")] = pa.array(texts, pa.binary()).cast(pa.string())
+        tidy()
         return pa.table(dict(zip(schema.names, [*columns, pa.array(w.count), pa.array(lost), pa.array(digests)], strict=True)))
 
     letters = dealt.groupBy("_g").applyInArrow(begin, _MAIL)
