@@ -823,8 +823,8 @@ def oven_questions(spark, d):
 
 @query()
 def whole_comparison(spark, d):
-    """True and false contrasts of the store against the whole table, for two workloads."""
-    rows = [experiments.compare_with_whole(spark, d, n, s, Config(max_level=1)) for n, s in (("orders", "planted"), ("lineitem", "planted"))]
+    """True and false contrasts of the store against the whole table, for three workloads."""
+    rows = [experiments.compare_with_whole(spark, d, n, s, Config(max_level=1)) for n, s in (("conversations", "natural"), ("lineitem", "planted"), ("ovens", "failed"))]
     keep = ("workload", "sample", "tp", "fp", "fn")
     return spark.createDataFrame([tuple(r[k] for k in keep) for r in rows], "workload string, sample string, tp int, fp int, fn int")
 

@@ -9,23 +9,24 @@ from itertools import combinations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from driftcontrast.functions.stats import chi2_pvalue, wilcoxon_signed_rank
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def pvalue(stat: pd.Series, dof: pd.Series) -> pd.Series:
     """p-values for display; tests compare statistics with critical values instead."""
     return pd.Series([chi2_pvalue(s, int(d)) for s, d in zip(stat, dof, strict=True)])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def wilcoxon_p(difference: pd.Series) -> float:
     """The p-value of paired differences, as a grouped aggregate."""
     return wilcoxon_signed_rank([x for x in difference if x is not None and not math.isnan(x)])["p"]
 
 
-@F.udtf(returnType="combo string, level int")
+@F.udtf(returnType=T.StructType([T.StructField("combo", T.StringType()), T.StructField("level", T.IntegerType())]))
 class EnumerateCombos:
     """All combinations of some comma-separated features up to a length."""
 

@@ -100,7 +100,7 @@ class Combo:
         for c in self.categorical:
             out = out & F.col(c).isNotNull()
         for x in self.continuous:
-            out = out & F.coalesce(~F.isnan(F.col(x).cast("double")), F.lit(False))
+            out = out & F.col(x).isNotNull() & ~F.isnan(F.col(x).cast("double"))
         return out
 
 
@@ -494,11 +494,16 @@ def grid(df: DataFrame, features: Sequence[str], cells: int = 1024) -> DataFrame
     for f in features:
         edges = sorted(set(ends[f] or []))
         x = F.col(f).cast("double")
-        at = F.array_min(F.filter(F.array(*map(F.lit, edges)), lambda e, x=x: e >= x)) if edges else x
+        at = _next_edge(x, edges) if edges else x
         out = out.withColumn(f, F.when(F.isnan(x) | x.isNull(), x).otherwise(F.coalesce(at, F.lit(INF))))
     return out
 
 
+def _next_edge(x: Column, edges: Sequence[float]) -> Column:
+    """The least edge that is not below x."""
+    return F.array_min(F.filter(F.array(*map(F.lit, edges)), lambda e: e >= x))
+
+
 def quadrants(cuts: Sequence[float]) -> list[tuple[tuple[float, float], ...]]:
     """The boxes of one split of the whole space."""
     return [tuple((c, INF) if k else (-INF, c) for k, c in zip(side, cuts, strict=True)) for side in product((0, 1), repeat=len(cuts))]

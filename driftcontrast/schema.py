@@ -54,7 +54,7 @@ class Item(NamedTuple):
         if self.value is not None:
             return F.coalesce(c.cast("string") == F.lit(self.value), F.lit(False))
         x = c.cast("double")
-        inside = ~F.isnan(x)
+        inside = x.isNotNull() & ~F.isnan(x)
         if self.lo != -INF:
             inside &= x > F.lit(self.lo)
         if self.hi != INF:

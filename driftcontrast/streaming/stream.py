@@ -92,7 +92,8 @@ class PaneFold:
             self.state.pane(own, p)
             own.unpersist()
             commit(self.state.table(spark), self.versions, p)
-            self.folded = p
+        # Panes without a row are past as well: what comes for them now is late.
+        self.folded = until if self.folded is None else max(self.folded, until)
 
     def finish(self, spark: SparkSession) -> None:
         """Folds what is left when a bounded stream has ended."""
