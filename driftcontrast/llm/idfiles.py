@@ -36,6 +36,8 @@ END = 2
 #: Documents, and bytes of each, that the dictionary is trained on; and its size.
 SAMPLE_DOCS, SAMPLE_BYTES, DICT_BYTES = 2000, 8192, 65536
 LEVEL = 3
+#: Bytes of text that are encoded at once: new words are merged side by side.
+STEP = 4 << 20
 #: Text bytes that one file should hold.
 FILE_BYTES = 24 << 20
 
@@ -137,7 +139,7 @@ def write_ids(docs: DataFrame, folder: str, end: int = END, width: int = 2) -> D
         encoder, writer, docs_, ids_ = word_ids(), Writer(dictionary, width), 0, 0
         shard = TaskContext.get().partitionId()
         for batch in batches:
-            for part in steps(batch, "text"):
+            for part in steps(batch, "text", STEP):
                 texts = [t or "" for t in part.column("text").to_pylist()]
                 for doc_id, ids in zip(part.column("doc_id").to_pylist(), encoder.encode(texts), strict=True):
                     row = np.append(np.frombuffer(ids, "<u4"), np.uint32(end))

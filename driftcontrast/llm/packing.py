@@ -23,7 +23,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from driftcontrast.llm.common import STEP_BYTES, ship, steps, table, tidy, written
+from driftcontrast.llm.common import ship, steps, table, tidy, written
 from driftcontrast.llm.tokens import word_ids
 
 LENGTH = 2048
@@ -31,6 +31,8 @@ END = 0
 #: Patterns that the fit may choose from, and sweeps of the fit.
 PATTERNS = 6000
 SWEEPS = 60
+#: Bytes of text that are encoded at once: new words are merged side by side.
+STEP = 4 << 20
 #: Rows of one length that one task should number.
 GROUP_ROWS = 100_000
 
@@ -47,7 +49,7 @@ def pieces(docs: DataFrame, length: int = LENGTH, end: int = END, keep_ids: bool
     def run(batches):
         encoder = word_ids()
         for batch in batches:
-            for part in steps(batch, "text", STEP_BYTES):
+            for part in steps(batch, "text", STEP):
                 own, rows, raw = [], [], []
                 for i, ids in enumerate(encoder.encode([t or "" for t in part.column("text").to_pylist()])):
                     ids += last

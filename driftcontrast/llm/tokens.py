@@ -11,6 +11,7 @@ from __future__ import annotations
 
 import json
 import os
+import re
 from functools import lru_cache
 from struct import pack
 
@@ -18,10 +19,12 @@ import numpy as np
 
 VOCABULARY = "word_bpe_49k.json"
 #: Distinct words that a worker keeps; beyond it the store is emptied and filled anew.
-KEPT_WORDS = 400_000
+KEPT_WORDS = 600_000
 
 #: Letters below this have their lower case and canonical form letter by letter (but for one capital I with a dot).
 _PLAIN_END, _NOT_PLAIN = "ɐ", "İ"
+#: What Python takes for white space and the tokenizer does not.
+_ODD = re.compile("[\x1c-\x1f]")
 _NONE = np.uint32(0xFFFFFFFF)
 
 
@@ -165,7 +168,7 @@ class WordIds:
             known[w] = known[w[:-1]] + known[w[-1]]
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        parts = [t.replace("\n", " ").replace("\t", " ").split(" ") for t in texts]
+        parts = [t.split(" ") if _ODD.search(t) else t.split() for t in texts]
         new = set().union(*parts).difference(self.known)
         if new:
             if len(self.known) + len(new) > self.kept:
