@@ -33,6 +33,10 @@ PATTERNS = 6000
 SWEEPS = 60
 #: Bytes of text that are encoded at once: new words are merged side by side.
 STEP = 4 << 20
+#: Parts of a sequence that a pattern may leave empty, tried one after another.
+ROOMS = (2049, 512, 128, 32)
+#: Room (as parts of a sequence) beyond which sequences are packed again.
+REPACK = (4, 8, 16, 32, 64, 128, 512, 2049)
 #: Rows of one length that one task should number.
 GROUP_ROWS = 100_000
 
@@ -68,8 +72,9 @@ def pieces(docs: DataFrame, length: int = LENGTH, end: int = END, keep_ids: bool
     return docs.select("doc_id", "text").mapInArrow(run, schema)
 
 
-def patterns(lengths: list[int], size: int, most: int = PATTERNS) -> list[Pattern]:
-    """Two, three or four lengths that fill a sequence, or leave the least; fullest first for each longest length."""
+def patterns(lengths: list[int], size: int, spread: bool, most: int = PATTERNS) -> list[Pattern]:
+    """Up to four lengths that fill a sequence, or leave the least: for each longest length the best next ones in turn,
+    and (spread) next ones from all over the shorter lengths. Longest first."""
     have = sorted(lengths)
 
     def best(room: int, under: int) -> int | None:
@@ -85,14 +90,14 @@ def patterns(lengths: list[int], size: int, most: int = PATTERNS) -> list[Patter
         found.add(tuple(sorted(count.items(), reverse=True)))
 
     for n in have:
-        if n == size or not (b := best(size - n, n)):
-            add(n)
-            continue
-        add(n, b)
-    each = max(2, (most - len(found)) // max(1, len(have)) // 2)
+        chain = [n]
+        while len(chain) < 4 and (b := best(size - sum(chain), chain[-1])):
+            chain.append(b)
+        add(*chain)
+    each = (most - len(found)) // max(1, len(have)) // 2 if spread else 0
     for n in have:
         tops = bisect_left(have, min(size - n, n) + 1)
-        for i in np.unique(np.linspace(0, tops - 1, each).astype(int)) if tops else []:
+        for i in np.unique(np.linspace(0, tops - 1, max(2, each)).astype(int)) if tops and each else []:
             b = have[i]
             if c := best(size - n - b, b):
                 add(n, b, c)
@@ -168,23 +173,51 @@ def best_fit(left: dict[int, int], groups: list[tuple[Pattern, int]], size: int)
 
 
 def plan(histogram: dict[int, int], size: int = LENGTH) -> list[tuple[Pattern, int]]:
-    """Patterns and how often each is used; together they hold exactly the histogram."""
+    """Patterns and how often each is used; together they hold exactly the histogram.
+
+    Which patterns there are to choose from and how much room they may leave is tried in a few steps, and the plan of
+    fewest sequences is taken.
+    """
     if not histogram:
         return []
-    choice = patterns(list(histogram), size)
+    tried = []
+    for spread in (False, True):
+        every = patterns(list(histogram), size, spread)
+        for room in sorted({size // part for part in ROOMS}):
+            choice = [p for p in every if size - sum(n * m for n, m in p) <= room]
+            tried.append(_plan(histogram, choice, size))
+    return min(tried, key=lambda groups: sum(count for _, count in groups))
+
+
+def _plan(histogram: dict[int, int], choice: list[Pattern], size: int) -> list[tuple[Pattern, int]]:
+    """The plan with a choice of patterns: repeat counts rounded, then best fit of what is left."""
     want = fit(histogram, choice, size)
     left, taken = dict(histogram), []
-    # Fullest and most used first; counts are rounded down, and never beyond what is left.
-    heap = [(-x, j) for j, x in enumerate(want) if x >= 1]
+    # Most used first; counts are never beyond what is left.
+    heap = [(-x, j) for j, x in enumerate(want) if x >= 0.5]
     heapq.heapify(heap)
     while heap:
         x, j = heapq.heappop(heap)
-        count = min([int(-x), *(left[n] // m for n, m in choice[j])])
+        count = min([round(-x), *(left[n] // m for n, m in choice[j])])
         if count:
             taken.append((choice[j], count))
             for n, m in choice[j]:
                 left[n] -= m * count
-    return best_fit({n: c for n, c in left.items() if c}, taken, size)
+    groups = best_fit({n: c for n, c in left.items() if c}, taken, size)
+    # Sequences that are left with room are taken apart and packed again, which may fill others better.
+    best = groups
+    for part in REPACK:
+        keep, loose = [], defaultdict(int)
+        for p, count in best:
+            if size - sum(n * m for n, m in p) > size // part:
+                for n, m in p:
+                    loose[n] += m * count
+            else:
+                keep.append((p, count))
+        again = best_fit(dict(loose), keep, size)
+        if sum(c for _, c in again) < sum(c for _, c in best):
+            best = again
+    return best
 
 
 def placements(groups: list[tuple[Pattern, int]]) -> list[tuple[int, int, int, int, int, int]]:
