@@ -9,7 +9,8 @@ from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_type
 
@@ -50,6 +51,22 @@ def written(df: DataFrame, what: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def held_out() -> Column:
+    """The fold that no model learns from: a fifth of the documents, by a checksum of doc_id. Null doc_ids are in it."""
+    return F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0, F.lit(True))
+
+
+def some(df: DataFrame, rows: int, key: str, seed: int) -> DataFrame:
+    """At most rows of df, chosen by a hash of a key over the whole table.
+
+    A share of a little more than is wanted is filtered first, so that no task sends more than its part to the driver.
+    """
+    n = df.count()
+    share = min(1.0, 1.25 * rows / max(1, n) + 50 / max(1, n))
+    place = F.pmod(F.xxhash64(key, F.lit(seed)), F.lit(1 << 40))
+    return df.withColumn("_place", place).where(F.col("_place") < int(share * (1 << 40))).orderBy("_place", key).limit(rows).drop("_place")
+
+
 def steps(batch: pa.RecordBatch, column: str, limit: int = STEP_BYTES) -> Iterator[pa.RecordBatch]:
     """Cuts a batch so that each part holds at most limit bytes of a string or binary column (or one row)."""
     sizes = pc.binary_length(batch.column(column)).to_pylist()

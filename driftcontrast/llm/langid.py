@@ -17,10 +17,10 @@ import re
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from driftcontrast.llm.common import add_columns, field, octets, table
+from driftcontrast.llm.common import add_columns, field, held_out, octets, some, table
 
 UNKNOWN = "und"
 WINDOW = 96
@@ -203,17 +203,13 @@ def train(rows: list[tuple[bytes, str]], steps: int = STEPS, seed: int = 5) -> N
     return net
 
 
-def held_out() -> Column:
-    return F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0, F.lit(True))
-
-
 def sample(docs: DataFrame, rows: int = SAMPLE_ROWS) -> list[tuple[bytes, str]]:
     """Parts of at most so many labelled texts outside the held-out fold, chosen by a hash of doc_id."""
     room = F.greatest(F.length("text") - SAMPLE_CHARS, F.lit(0)) + 1
     part = F.expr("substring(text, cast(1 + pmod(xxhash64(doc_id), room) as int), %d)" % SAMPLE_CHARS)
     known = docs.where("text is not null and lang is not null and doc_id is not null").where(~held_out())
-    cut = known.withColumn("room", room).select(F.xxhash64("doc_id", F.lit(2)).alias("k"), "doc_id", part.alias("text"), "lang")
-    return [(r.text.encode(), r.lang) for r in cut.orderBy("k", "doc_id", "text", "lang").limit(rows).collect()]
+    cut = known.withColumn("room", room).select("doc_id", part.alias("text"), "lang")
+    return [(r.text.encode(), r.lang) for r in some(cut, rows, "doc_id", 2).orderBy("doc_id", "text", "lang").collect()]
 
 
 def with_language(docs: DataFrame, net: Network | None, drop: tuple[str, ...] = ()) -> DataFrame:

@@ -26,10 +26,10 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from driftcontrast.llm.common import add_columns, field, table
+from driftcontrast.llm.common import add_columns, field, held_out, some, table
 
 #: Labelled rows that are learned from at most, and characters of each (from a place chosen by a hash).
 SAMPLE_ROWS, SAMPLE_CHARS = 8000, 20000
@@ -148,16 +148,12 @@ class Grammar:
 CLASSES = {w: k for k, words in ((THREAT, THREATS), (TARGET, TARGETS), (NEGATION, NEGATIONS), (REPORT, REPORTS)) for w in words}
 
 
-def held_out() -> Column:
-    return F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0, F.lit(True))
-
-
 def sample(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> list[tuple[str, int]]:
     """Texts and labels of at most so many labelled rows outside the held-out fold, chosen by a hash of doc_id."""
     room = F.greatest(F.length("text") - SAMPLE_CHARS, F.lit(0)) + 1
     part = F.expr("substring(text, cast(1 + pmod(xxhash64(doc_id), room) as int), %d)" % SAMPLE_CHARS)
     marked = labels.where("toxic is not null and doc_id is not null").select("doc_id", "toxic").where(~held_out())
-    chosen = marked.orderBy(F.xxhash64("doc_id", F.lit(1)), "doc_id", "toxic").limit(rows)
+    chosen = some(marked, rows, "doc_id", 1)  # at most SAMPLE_ROWS rows of two numbers
     found = docs.where("text is not null").join(F.broadcast(chosen), "doc_id")
     return [(r.text, int(r.toxic > 0)) for r in found.withColumn("room", room).select(part.alias("text"), "toxic", "doc_id").orderBy("doc_id", "text").collect()]
 
