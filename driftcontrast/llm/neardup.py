@@ -36,7 +36,7 @@ COORDINATES = 128
 LIKELY = 77
 TREES = 7
 #: Documents that a node compares exhaustively.
-LEAF = 1500
+LEAF = 3000
 DEPTH = 10
 #: Bytes of a signature that are compared first, and how many of them must agree: 4.5 standard deviations below 0.75.
 FIRST, FIRST_LIKELY = 32, 13
