@@ -22,7 +22,7 @@ from driftcontrast.operators.store import as_of, store_diff
 from driftcontrast.schema import INF, Item, Pattern
 from driftcontrast.shipping import ship
 from driftcontrast.sources import simulate
-from driftcontrast.sources.tables import TABLES, random_panes, read
+from driftcontrast.sources.tables import TABLES, infer_features, random_panes, read
 from driftcontrast.sources.workloads import WORKLOADS
 from driftcontrast.streaming import stream
 
@@ -860,6 +860,61 @@ def wilcoxon_example(spark, d):
     return spark.createDataFrame([(float(got["n"]), got["w"], got["z"], got["p"])], "n double, w double, z double, p double")
 
 
+@query(f"""SELECT 'event_type=' || event_type AS item, round(coalesce(CAST(n1 + n2 AS DOUBLE) * power(CAST(a AS DOUBLE) * (n2 - b) - CAST(b AS DOUBLE) * (n1 - a), 2) / nullif(CAST(n1 AS DOUBLE) * n2 * (a + b) * (n1 + n2 - a - b), 0), 0), 4) AS chi2,
+  round(greatest(least(h1, h2) - greatest(l1, l2), 0) / nullif(least(h1 - l1, h2 - l2), 0), 6) AS shared FROM (
+  SELECT event_type, count(*) FILTER (WHERE pane_id < 15) AS a, count(*) FILTER (WHERE pane_id >= 15) AS b, (SELECT count(*) FROM {EVENTS} WHERE pane_id < 15) AS n1, (SELECT count(*) FROM {EVENTS} WHERE pane_id >= 15) AS n2,
+  min(value) FILTER (WHERE pane_id < 15) AS l1, max(value) FILTER (WHERE pane_id < 15) AS h1, min(value) FILTER (WHERE pane_id >= 15) AS l2, max(value) FILTER (WHERE pane_id >= 15) AS h2 FROM {EVENTS} GROUP BY 1) x""")
+def sql_functions(spark, d):
+    """The engine's SQL functions, used in SQL."""
+    from driftcontrast.functions.udfs import register
+
+    register(spark)
+    return spark.sql(
+        """SELECT item_key('event_type', event_type) AS item, round(chi2_2x2(a, n1, b, n2), 4) AS chi2, round(overlap_1d(l1, h1, l2, h2), 6) AS shared FROM (
+        SELECT event_type, count_if(pane_id < 15) AS a, count_if(pane_id >= 15) AS b, min(value) FILTER (WHERE pane_id < 15) AS l1, max(value) FILTER (WHERE pane_id < 15) AS h1,
+        min(value) FILTER (WHERE pane_id >= 15) AS l2, max(value) FILTER (WHERE pane_id >= 15) AS h2 FROM {events} GROUP BY 1) CROSS JOIN (
+        SELECT count_if(pane_id < 15) AS n1, count_if(pane_id >= 15) AS n2 FROM {events})""",
+        events=WORKLOADS["events"].rows(spark, d),
+    )
+
+
+@query()
+def support_sweep(spark, d):
+    """Frequent itemsets by least support, over all panes of a stand-in."""
+    w, rows = WORKLOADS["conversations"], []
+    data = w.rows(spark, d).cache()
+    for s in (0.05, 0.1, 0.2, 0.3):
+        state = experiments.feed(data, w, Config(min_support=s))
+        rows.append((s, sum(e.state == "active" for e in state.entries.values()), len(state.entries)))
+    data.unpersist()
+    return spark.createDataFrame(rows, "min_support double, active bigint, held bigint")
+
+
+@query()
+def pane_alerts(spark, d):
+    """What the last pane shows against the store of those before it."""
+    w = WORKLOADS["events"]
+    rows = w.rows(spark, d)
+    state = experiments.feed(rows, w, Config(max_level=1), list(range(5)))
+    return contrast.contrast_sample(spark, rows.where("pane_id = 5"), state, Config(max_level=1))
+
+
+@query()
+def pvalues(spark, d):
+    """p-values of contrasts for display."""
+    from driftcontrast.functions.udfs import pvalue
+
+    ship(spark)
+    return exact_query("conversations", "natural")(spark, d).select("feature", "value", "chi2", F.round(pvalue("chi2", F.lit(1)), 9).alias("p"))
+
+
+@query()
+def feature_kinds(spark, d):
+    """Kinds of features, inferred from types and numbers of distinct values."""
+    found = infer_features(read(spark, d, "events"), leave_out=["event_id", "props"])
+    return spark.createDataFrame(sorted(found.items()), "feature string, kind string")
+
+
 @query()
 def enumerated_combos(spark, d):
     """The table function that lists combinations of features."""

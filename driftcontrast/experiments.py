@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from driftcontrast.config import Config
+from driftcontrast.functions.udfs import register
 from driftcontrast.operators import baseline, contrast, metrics, mining, scoring
 from driftcontrast.operators.store import Stream, run_stream
 from driftcontrast.schema import Pattern
@@ -40,6 +41,16 @@ def sweep_support(spark: SparkSession, sf_dir: str, name: str, cfg: Config, supp
         rows.unpersist()
 
 
+def expose(spark: SparkSession, state: Stream, contrasts: DataFrame | None = None) -> None:
+    """The store, the reservoir and contrasts as views for SQL, with the engine's SQL functions."""
+    state.table(spark).createOrReplaceTempView("patterns")
+    if state.sample is not None:
+        state.sample.createOrReplaceTempView("reservoir")
+    if contrasts is not None:
+        contrasts.createOrReplaceTempView("contrasts")
+    register(spark)
+
+
 def ranges_of(df: DataFrame, spec: dict[str, str]) -> dict[str, tuple[float, float]]:
     names = [f for f, k in spec.items() if k == "continuous"]
     row = df.agg(*(x for f in names for x in (F.min(f).alias(f"a_{f}"), F.max(f).alias(f"b_{f}")))).first() if names else None

@@ -22,6 +22,7 @@ from driftcontrast import schema
 from driftcontrast.config import Config
 from driftcontrast.operators import contrast
 from driftcontrast.operators.store import Stream, commit
+from driftcontrast.shipping import ship
 
 
 def source(spark: SparkSession, path: str, columns, time: str | None = None) -> DataFrame:
@@ -127,6 +128,7 @@ class RunningSupport(StatefulProcessor):
 
 def running_supports(supports: DataFrame) -> DataFrame:
     """A stream of (pattern_id, pane_id, support) into running means; needs the RocksDB state store."""
+    ship(supports.sparkSession)
     return supports.groupBy("pattern_id").transformWithStateInPandas(RunningSupport(), outputStructType="pattern_id string, panes int, support double", outputMode="Update", timeMode="None")
 
 

@@ -1,6 +1,9 @@
 import pytest
 
+from driftcontrast import experiments
 from driftcontrast.catalogue import QUERIES, SQL
+from driftcontrast.config import Config
+from driftcontrast.sources.workloads import WORKLOADS
 from tests.compare import both
 
 
@@ -10,7 +13,7 @@ def test_query_equals_its_sql(spark, small, name):
     assert ours == theirs
 
 
-@pytest.mark.parametrize("name", ["adaptive_bins", "mixed_itemsets", "wilcoxon", "wilcoxon_example", "enumerated_combos"])
+@pytest.mark.parametrize("name", ["adaptive_bins", "mixed_itemsets", "wilcoxon", "wilcoxon_example", "enumerated_combos", "pvalues", "feature_kinds", "pane_alerts"])
 def test_query_without_sql_has_rows(spark, small, name):
     assert QUERIES[name](spark, small).count() > 0
 
@@ -32,3 +35,15 @@ def test_oven_questions(spark):
     assert diffs["q2", "oven = 3"] > 0.1 and diffs["q2", "oven = 1"] < -0.1
     assert any(q == "q1" and "<= " in c and d > 0.1 for (q, c), d in diffs.items())
     assert diffs["q3", "response = 1"] > 0
+
+
+def test_fewer_itemsets_with_more_support(spark):
+    rows = {r.min_support: r.active for r in QUERIES["support_sweep"](spark, "/root/testdata/sf0.01").collect()}
+    assert rows[0.05] >= rows[0.1] >= rows[0.2] >= rows[0.3]
+
+
+def test_views_for_sql(spark):
+    state = experiments.feed(WORKLOADS["ovens"].rows(spark, ""), WORKLOADS["ovens"], Config(max_level=1), [0, 1])
+    experiments.expose(spark, state)
+    assert spark.sql("select count(*) from patterns where state = 'active'").first()[0] > 0
+    assert spark.sql("select count(distinct pane_id) from reservoir").first()[0] == 2
