@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from driftcontrast.llm.common import ship, steps, table, tidy, written
-from driftcontrast.llm.tokens import word_ids
+from driftcontrast.llm.tokens import KEPT_WORDS, word_ids
 
 LENGTH = 2048
 END = 0
@@ -43,17 +43,20 @@ GROUP_ROWS = 100_000
 Pattern = tuple[tuple[int, int], ...]  # (length, how many of it), longest first
 
 
-def pieces(docs: DataFrame, length: int = LENGTH, end: int = END, keep_ids: bool = False) -> DataFrame:
-    """doc_id, piece, start, length, ids_crc32 (and ids as little-endian 32-bit numbers) of every document."""
+def pieces(docs: DataFrame, length: int = LENGTH, end: int = END, keep_ids: bool = False, kept_words: int = KEPT_WORDS, step: int = STEP) -> DataFrame:
+    """doc_id, piece, start, length, ids_crc32 (and ids as little-endian 32-bit numbers) of every document.
+
+    kept_words and step bound a worker's memory: words that it keeps, and bytes of text that it encodes at once.
+    """
     fields = [T.StructField("doc_id", docs.schema["doc_id"].dataType)]
     fields += [T.StructField(n, t) for n, t in (("piece", T.IntegerType()), ("start", T.LongType()), ("length", T.LongType()), ("ids_crc32", T.LongType()))]
     schema = T.StructType(fields + [T.StructField("ids", T.BinaryType())] * keep_ids)
     last = end.to_bytes(4, "little")
 
     def run(batches):
-        encoder = word_ids()
+        encoder = word_ids(kept=kept_words)
         for batch in batches:
-            for part in steps(batch, "text", STEP):
+            for part in steps(batch, "text", step):
                 own, rows, raw = [], [], []
                 for i, ids in enumerate(encoder.encode([t or "" for t in part.column("text").to_pylist()])):
                     ids += last

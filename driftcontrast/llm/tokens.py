@@ -19,7 +19,7 @@ import numpy as np
 
 VOCABULARY = "word_bpe_49k.json"
 #: Distinct words that a worker keeps; beyond it the store is emptied and filled anew.
-KEPT_WORDS = 600_000
+KEPT_WORDS = 1_500_000
 
 #: Letters below this have their lower case and canonical form letter by letter (but for one capital I with a dot).
 _PLAIN_END, _NOT_PLAIN = "ɐ", "İ"
@@ -179,7 +179,7 @@ class WordIds:
         return [b"".join(map(find, p)) for p in parts]
 
 
-@lru_cache
-def word_ids(path: str | None = None) -> WordIds:
+@lru_cache(maxsize=1)
+def word_ids(path: str | None = None, kept: int = KEPT_WORDS) -> WordIds:
     """This process's encoder: a worker keeps it, and the words it knows, from task to task."""
-    return WordIds(path)
+    return WordIds(path, kept)
