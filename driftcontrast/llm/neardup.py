@@ -14,7 +14,8 @@ of that is refused gets its members' sets and goes through all its likely pairs,
 largest component are compared with the whole node.
 
 Documents without words have an empty set and stay alone; fewer than five words are one shingle. Null is without words.
-Rows that share a doc_id are linked as one document.
+Rows that share a doc_id are linked as one document; rows without a doc_id are linked with nothing and kept, their component
+is null.
 """
 
 from __future__ import annotations
@@ -384,15 +385,16 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     docs = docs.select("doc_id", "text")
     sets = written(with_signatures(docs), "signatures")
     key = ["n_shingles", "h1", "h2"]
-    classes = sets.where("n_shingles > 0").groupBy(*key).agg(F.min(F.struct("doc_id", "sig", "roots")).alias("one"))
+    classes = sets.where("n_shingles > 0 and doc_id is not null").groupBy(*key).agg(F.min(F.struct("doc_id", "sig", "roots")).alias("one"))
     reps = written(classes.select(*key, F.col("one.doc_id").alias("rep"), F.col("one.sig").alias("sig"), F.col("one.roots").alias("roots")), "classes")
     members = written(companions(reps), "companions")
     join = Join(docs, reps.select("rep", F.col("n_shingles").alias("n"), "sig"), written(trails(members), "trails"))
     join.run(members)
     label = join.labelled(reps.select("rep", *key)).select(*key, "label")
     out = sets.select("doc_id", *key).join(label, key, "left")
-    component = F.coalesce("label", "doc_id").alias("component_id")
-    return out.select("doc_id", "n_shingles", component, (F.col("doc_id") == F.coalesce("label", "doc_id")).alias("kept"))
+    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("label", "doc_id"))
+    kept = F.coalesce(F.col("doc_id") == component, F.lit(True))
+    return out.select("doc_id", "n_shingles", component.alias("component_id"), kept.alias("kept"))
 
 
 def op8_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:

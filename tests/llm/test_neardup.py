@@ -80,6 +80,12 @@ def test_repeated_rows(docs_of):
     assert len(got) == 3 and {r.component_id for r in got} == {2}
 
 
+def test_rows_without_doc_id(docs_of):
+    text = "a b c d e f g h"
+    got = neardup.near_duplicates(docs_of([(None, text), (3, text), (4, text), (None, None)])).collect()
+    assert sorted(map(str, ((r.doc_id, r.component_id, r.kept) for r in got))) == sorted(map(str, [(None, None, True), (None, None, True), (3, 3, True), (4, 3, False)]))
+
+
 @pytest.mark.parametrize("one_task", [1_000_000, 0])
 def test_components(spark, one_task):
     rng = random.Random(8)

@@ -25,7 +25,7 @@ def test_stages_take_effect_and_keep_clean_documents(spark, docs_of):
 
 def test_run_and_odd_rows(spark, docs_of):
     assert corpus_pipeline.run(spark, "/root/testdata/sf0.001").count() > 0
-    odd = docs_of([None, "", "x", "x", (9, "the and of")], "extra string")
+    odd = docs_of([None, "", "x", "x", (9, "the and of"), (None, "the and that with")], "extra string")
     for name, stage in corpus_pipeline.STAGES[1:]:
         assert stage(spark, odd, "/root/testdata/sf0.001").count() > 0, name
-    assert neardup.near_duplicates(odd).count() == 5
+    assert neardup.near_duplicates(odd).count() == 6
