@@ -41,6 +41,8 @@ LEAF = 3000
 DEPTH = 10
 #: Bytes of a signature that are compared first, and how many of them must agree: 4.5 standard deviations below 0.75.
 FIRST, FIRST_LIKELY = 32, 13
+#: Pairs that are broadcast at most.
+FEW_PAIRS = 1_000_000
 #: Bits of the filter that picks out documents with a companion in some root branch: 16 MB, whatever the input.
 FILTER_BITS = 27
 
@@ -170,10 +172,12 @@ def confirm(pairs: DataFrame, sets: DataFrame) -> DataFrame:
             flags = [near(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)) for x, y in zip(a, b, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), pa.array(flags)], ["a", "b", "near"])
 
-    left = sets.select(F.col("rep").alias("a"), F.col("shingles").alias("sa"))
-    right = sets.select(F.col("rep").alias("b"), F.col("shingles").alias("sb"))
+    # Few enough pairs (16 MB) go to the sets, so that only sets of pairs are exchanged; more pairs are joined as they are.
+    near_by = F.broadcast if pairs.count() <= FEW_PAIRS else lambda x: x
+    left = near_by(pairs).join(sets.select(F.col("rep").alias("a"), F.col("shingles").alias("sa")), "a")
+    right = near_by(pairs).join(sets.select(F.col("rep").alias("b"), F.col("shingles").alias("sb")), "b")
     schema = T.StructType([pairs.schema["a"], pairs.schema["b"], T.StructField("near", T.BooleanType())])
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "sa", "sb").mapInArrow(run, schema)
+    return left.join(right, ["a", "b"]).select("a", "b", "sa", "sb").mapInArrow(run, schema)
 
 
 class Node:
@@ -366,7 +370,7 @@ class Join:
                 heavy = written(whole(large), "large")
                 pairs = written(pairs.unionByName(rest(heavy) if depth == DEPTH else star(heavy)), "pairs")
             if not pairs.isEmpty():
-                judged = written(confirm(pairs.select("a", "b").distinct(), self.sets), "judged")
+                judged = written(confirm(written(pairs.select("a", "b").distinct(), "asked"), self.sets), "judged")
                 self.merge(judged.where("near"))
                 # Where a pair was refused, another one of the same components may hold: those nodes are gone through.
                 doubt = written(pairs.join(judged.where("not near"), ["a", "b"]).select("path").distinct(), "doubt")
