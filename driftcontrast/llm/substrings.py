@@ -6,7 +6,7 @@ what is really repeated.
 
 Documents are dealt into groups by a hash of doc_id (a few MB of text each), and that one exchange is read by every
 level. A group sends each distinct window hash once, however often it holds it, to the hash's bucket (packed, as 32-bit
-fingerprints, before the last level; 128-bit hashes with the first place at the last), and gets one bit back for it:
+fingerprints, before the last level; 96-bit hashes with the first place at the last), and gets one bit back for it:
 repeated elsewhere, or, at the last level, first of all. What a fingerprint lets through by chance the next level stops.
 A very common passage is therefore a single entry for each group, and no task holds more than a bucket or a group.
 
@@ -35,7 +35,7 @@ GROUP_BYTES = 2 << 20
 BUCKET_ROWS = 1 << 20
 
 _MAIL = "send long, g long, blob binary"
-_FIRST = np.dtype([("a", "<u8"), ("b", "<u8"), ("doc", "<i8"), ("at", "<i8")])
+_FIRST = np.dtype([("a", "<u8"), ("b", "<u4"), ("doc", "<i8"), ("at", "<u4")])
 _NULL = -(1 << 63)
 
 
@@ -73,7 +73,7 @@ class Group:
     def full(self, sent: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """At the last level: the order of the windows sent by hash and place, where each new hash begins, and the hashes."""
         last = len(self.levels) - 1
-        both = np.stack([self.keys(last, sent), self.keys(last, sent, True)], 1)
+        both = np.stack([self.keys(last, sent), self.keys(last, sent, True) >> np.uint64(32)], 1)
         order = np.lexsort((np.arange(len(sent)), both[:, 1], both[:, 0]))
         row = both[order]
         new = np.ones(len(row), bool)
