@@ -31,7 +31,8 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group stays: the one of the smallest doc_id. Rows that share it are one document; rows without
     a doc_id stay."""
     found = written(neardup.near_duplicates(docs).select("doc_id", "kept"), "near")
-    left = docs.join(found.where("not kept").select("doc_id").distinct(), "doc_id", "left_anti")
+    gone = written(found.where("not kept").select("doc_id").distinct(), "gone")
+    left = docs.join(neardup.few(gone), "doc_id", "left_anti")
     again = found.where("kept and doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1")
     again = written(again.select("doc_id"), "repeated")
     if again.isEmpty():

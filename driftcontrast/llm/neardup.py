@@ -41,7 +41,7 @@ LEAF = 3000
 DEPTH = 10
 #: Bytes of a signature that are compared first, and how many of them must agree: 4.5 standard deviations below 0.75.
 FIRST, FIRST_LIKELY = 32, 13
-#: Pairs that are broadcast at most.
+#: Pairs or ids that are broadcast at most.
 FEW_PAIRS = 1_000_000
 #: Bits of the filter that picks out documents with a companion in some root branch: 16 MB, whatever the input.
 FILTER_BITS = 27
@@ -163,6 +163,11 @@ def near(a: np.ndarray, b: np.ndarray) -> bool:
     return 100 * both >= PERCENT * (len(a) + len(b) - both)
 
 
+def few(rows: DataFrame) -> DataFrame:
+    """rows, to be broadcast if there are few enough of them (16 MB of pairs); else to be joined as Spark finds best."""
+    return F.broadcast(rows) if rows.count() <= FEW_PAIRS else rows
+
+
 def confirm(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """pairs (a, b) with near, judged on their full sets."""
 
@@ -172,10 +177,9 @@ def confirm(pairs: DataFrame, sets: DataFrame) -> DataFrame:
             flags = [near(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)) for x, y in zip(a, b, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), pa.array(flags)], ["a", "b", "near"])
 
-    # Few enough pairs (16 MB) go to the sets, so that only sets of pairs are exchanged; more pairs are joined as they are.
-    near_by = F.broadcast if pairs.count() <= FEW_PAIRS else lambda x: x
-    left = near_by(pairs).join(sets.select(F.col("rep").alias("a"), F.col("shingles").alias("sa")), "a")
-    right = near_by(pairs).join(sets.select(F.col("rep").alias("b"), F.col("shingles").alias("sb")), "b")
+    pairs = few(pairs)  # then only sets of pairs are exchanged
+    left = pairs.join(sets.select(F.col("rep").alias("a"), F.col("shingles").alias("sa")), "a")
+    right = pairs.join(sets.select(F.col("rep").alias("b"), F.col("shingles").alias("sb")), "b")
     schema = T.StructType([pairs.schema["a"], pairs.schema["b"], T.StructField("near", T.BooleanType())])
     return left.join(right, ["a", "b"]).select("a", "b", "sa", "sb").mapInArrow(run, schema)
 
@@ -376,8 +380,10 @@ class Join:
                 doubt = written(pairs.join(judged.where("not near"), ["a", "b"]).select("path").distinct(), "doubt")
                 needed = proposed.where("b is null").select("path", F.col("a").alias("rep")).join(doubt, "path", "left_semi")
                 if not doubt.isEmpty():
-                    again = self.mixed(needed.join(small, ["path", "rep"])).join(self.trail, "rep", "left")
-                    self.merge(written(settle(again.join(self.sets, "rep")), "settled"))
+                    again = written(self.mixed(needed.join(small, ["path", "rep"])).join(self.trail, "rep", "left"), "again")
+                    asked = written(again.select("rep").distinct(), "asked")
+                    own = self.sets.join(few(asked), "rep", "left_semi")
+                    self.merge(written(settle(again.join(own, "rep")), "settled"))
             if depth == DEPTH or not more:
                 return
             members = written(branch(self.mixed(large)), "members")
