@@ -790,20 +790,20 @@ def oven_overlay(spark, d):
 
 @query()
 def stream_store(spark, d):
-    """The store after ten days of events."""
-    return experiments.feed(WORKLOADS["events"].rows(spark, d), WORKLOADS["events"], Config(), list(range(10))).table(spark)
+    """The store after all days of events."""
+    return experiments.feed(WORKLOADS["events"].rows(spark, d), WORKLOADS["events"], Config()).table(spark)
 
 
 @query()
 def stream_store_exact(spark, d):
     """The same with exact supports of the panes that leave."""
-    return experiments.feed(WORKLOADS["events"].rows(spark, d), WORKLOADS["events"], Config(expired="exact", max_level=1), list(range(10)), sampling=False).table(spark)
+    return experiments.feed(WORKLOADS["events"].rows(spark, d), WORKLOADS["events"], Config(expired="exact", max_level=1), sampling=False).table(spark)
 
 
 @query()
 def stream_rebuild(spark, d):
     """The store mined anew from the window at each pane: what updating saves."""
-    return experiments.feed(WORKLOADS["events"].rows(spark, d), WORKLOADS["events"], Config(max_level=1), list(range(6)), policy="rebuild").table(spark)
+    return experiments.feed(WORKLOADS["events"].rows(spark, d), WORKLOADS["events"], Config(max_level=1), policy="rebuild").table(spark)
 
 
 @query()
@@ -831,7 +831,7 @@ def whole_comparison(spark, d):
 
 @query()
 def ablation(spark, d):
-    got = experiments.sampling_ablation(spark, d, "events", "planted", Config(max_level=1), list(range(8)))
+    got = experiments.sampling_ablation(spark, d, "events", "planted", Config(max_level=1))
     return spark.createDataFrame([(k, float(v)) for k, v in got.items() if v is not None], "measure string, value double")
 
 
@@ -895,8 +895,9 @@ def pane_alerts(spark, d):
     """What the last pane shows against the store of those before it."""
     w = WORKLOADS["events"]
     rows = w.rows(spark, d)
-    state = experiments.feed(rows, w, Config(max_level=1), list(range(5)))
-    return contrast.contrast_sample(spark, rows.where("pane_id = 5"), state, Config(max_level=1))
+    *before, last = [r[0] for r in rows.select("pane_id").where("pane_id is not null").distinct().orderBy("pane_id").collect()]  # one row for each pane
+    state = experiments.feed(rows, w, Config(max_level=1), before)
+    return contrast.contrast_sample(spark, rows.where(F.col("pane_id") == last), state, Config(max_level=1))
 
 
 @query()
