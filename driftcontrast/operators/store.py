@@ -67,7 +67,6 @@ class Stream:
     sizes: dict[int, int] = field(default_factory=dict)
     log: list[tuple] = field(default_factory=list)
     changes: list[tuple[int, str, str]] = field(default_factory=list)
-    known_combos: set[str] = field(default_factory=set)
     history: list[DataFrame] = field(default_factory=list)
 
     def table(self, spark: SparkSession) -> DataFrame:
@@ -178,7 +177,6 @@ class Stream:
             found, _ = mining.mine(df, self.spec, cfg, n)
             cut_seconds = time.time() - t
             self.admit(found, n, pane)
-            self.known_combos = {c.id for c in binning.combos_of(self.spec, cfg.max_level)}
             checked = len(found)
         else:
             picks, mean_phi = self.chosen(spark, pane)
@@ -191,7 +189,7 @@ class Stream:
         self.log.append((pane, n, active, checked, len(self.entries) - checked if checked < len(self.entries) else 0, mean_phi, time.time() - start, cut_seconds))
 
     def later(self, df: DataFrame, n: int, pane: int, picks: set[str]) -> float:
-        """A pane after the first: recount what was chosen, rebin what does not conform, admit what is new."""
+        """A pane after the first: recount what was chosen, rebin what does not conform, bin what has no entry, admit what is new."""
         cfg = self.cfg
         entries = [self.entries[i] for i in sorted(picks)]
         patterns = [e.pattern for e in entries]
@@ -218,6 +216,13 @@ class Stream:
         if self.sampling:
             # Patterns that were not chosen stay as they are; those that are not known are all looked at.
             fresh = [(p, c) for p, c in fresh if p.id not in self.entries]
+        start = time.time()
+        held = {e.pattern.combo_id for e in self.entries.values()}
+        lost = [c for c in binning.combos_of(self.spec, cfg.max_level) if c.id not in held]
+        if lost:
+            # Nothing stored stands for these, so only new bins can bring them (back) into the store.
+            fresh += mining.mine_mixed(df, self.spec, n, cfg, lost)[0]
+        cut_seconds += time.time() - start
         self.admit(fresh, n, pane)
         return cut_seconds
 

@@ -161,3 +161,13 @@ def test_confusion_and_matching(spark):
 def test_window_support_is_a_ratio_of_sums(spark):
     counts = spark.createDataFrame([(0, 10, "p", 5), (1, 90, "p", 9)], "pane_id long, n long, pattern_id string, cnt long")
     assert support.window_support(counts, 2).where("pane_id = 1").first().window_support == pytest.approx(0.14)
+
+
+def test_a_feature_without_values_in_the_first_pane_enters_later(spark):
+    def rows(p):
+        x = F.when(F.lit(p > 0), (F.col("id") % 100).cast("double"))
+        return pane(spark, p, 0.5).withColumn("x", x)
+
+    state = store.run_stream(((p, rows(p)) for p in range(3)), {"c": "categorical", "x": "continuous"}, "id", Config(window_panes=3))
+    found = {e.pattern.combo_id for e in state.entries.values()}
+    assert {"x", "c,x"} <= found
