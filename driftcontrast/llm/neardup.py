@@ -1,9 +1,12 @@
 """Near-duplicates by a chosen-path set similarity join.
 
-A tree starts with all documents. A node picks one or two of 128 minwise coordinates (4/3 on average, the inverse of the
-threshold) by a hash of its own path, and each document goes on to the child that its token there names. Small nodes
-are compared exhaustively; large ones branch again. Independent trees are repeated until the chance to miss a pair at
-the threshold in every one of the ten root branches is below one in 10^6.
+A tree starts with all documents. Its root picks one or two of 128 minwise coordinates (4/3 on average, the inverse of the
+threshold), and each document goes on to the child that its token there names. Small nodes are compared exhaustively;
+large ones branch again, a root's child by three coordinates and those below by two, picked by a hash of their path.
+Independent trees are repeated until the chance to miss a pair at the threshold in every one of the ten root branches is
+below one in 10^6. That is the chance for pairs that meet in small root nodes. Where all root nodes that a pair shares are
+large, it is 3 x 10^-6 at 0.75 (2 x 10^-7 at 0.80) over all levels if their coordinates are taken as independent, and
+about 2 x 10^-5 (10^-6) when counted as draws from the same 128.
 
 What keeps hot groups cheap: equal sets are one class with one representative. Pairs that a component already holds are
 not compared again (a node whose members share a component ends), and a pair that meets in several trees is looked at
@@ -39,6 +42,9 @@ TREES = 7
 #: Documents that a node compares exhaustively.
 LEAF = 3000
 DEPTH = 10
+#: Coordinates by which a large root node branches, and a large node below. One alone keeps 0.75 of the pairs at the threshold
+#: at each level, and 4/3 of one no more than holds their number: with depth they die out. With two the chance stays.
+BELOW_ROOT, DEEPER = 3, 2
 #: Bytes of a signature that are compared first, and how many of them must agree: 4.5 standard deviations below 0.75.
 FIRST, FIRST_LIKELY = 32, 13
 #: Pairs or ids that are broadcast at most.
@@ -314,13 +320,12 @@ def rest(nodes: DataFrame) -> DataFrame:
     return likely(rows.select("path", F.least("rep", "r2").alias("a"), F.greatest("rep", "r2").alias("b"), "sig", "hub_sig"))
 
 
-def branch(nodes: DataFrame) -> DataFrame:
-    """(branch, path, rep, size) of the children of large nodes."""
-    pick = lambda k: F.pmod(F.xxhash64("path", F.lit(k)), F.lit(COORDINATES)).cast("int")
-    child = lambda k: F.xxhash64("path", F.lit(k), F.expr("substring(sig, _c + 1, 1)"))
-    one = nodes.withColumn("_c", pick(1)).select(child(1).alias("path"), "rep")
-    two = nodes.where(F.pmod(F.xxhash64("path", F.lit(3)), F.lit(3)) == 0).withColumn("_c", pick(2)).select(child(2).alias("path"), "rep")
-    rows = one.union(two)
+def branch(nodes: DataFrame, coordinates: int = DEEPER) -> DataFrame:
+    """(branch, path, rep, size) of the children of large nodes, by so many different coordinates of each."""
+    start, step = F.pmod(F.xxhash64("path", F.lit(1)), F.lit(COORDINATES)), F.pmod(F.xxhash64("path", F.lit(2)), F.lit(COORDINATES // 2)) * 2 + 1
+    at = lambda k: F.pmod(start + k * step, F.lit(COORDINATES)).cast("int") + 1
+    children = [F.xxhash64("path", F.lit(k), F.substring("sig", at(k), F.lit(1))) for k in range(coordinates)]
+    rows = nodes.select(F.explode(F.array(*children)).alias("path"), "rep")
     return rows.join(rows.groupBy("path").agg(F.count("*").alias("size")).where("size > 1"), "path").withColumn("branch", F.lit(0))
 
 
@@ -386,7 +391,7 @@ class Join:
                     self.merge(written(settle(again.join(own, "rep")), "settled"))
             if depth == DEPTH or not more:
                 return
-            members = written(branch(self.mixed(large)), "members")
+            members = written(branch(self.mixed(large), BELOW_ROOT if depth == 0 else DEEPER), "members")
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:

@@ -102,3 +102,19 @@ def test_components(spark, one_task):
         parent[max(u, v)] = min(u, v)
     got = {r.node: r.component for r in components(spark.createDataFrame(edges, "u long, v long"), one_task).collect()}
     assert got == {x: top(x) for u, v in edges if u != v for x in (u, v)}
+
+
+def test_branches_keep_pairs_at_the_threshold(spark):
+    """Pairs with 96 of 128 bytes equal, each in a large node of its own: five levels down nearly all still share a node."""
+    rng, pairs = random.Random(5), 400
+    rows = []
+    for k in range(pairs):
+        a = bytes(rng.randrange(256) for _ in range(128))
+        other = set(rng.sample(range(128), 32))
+        rows += [(k, 2 * k, a), (k, 2 * k + 1, bytes(x ^ 1 if i in other else x for i, x in enumerate(a)))]
+    nodes = spark.createDataFrame([(r[0], r[1], bytearray(r[2])) for r in rows], "path long, rep long, sig binary")
+    sigs = nodes.select("rep", "sig").localCheckpoint()
+    for level in range(5):
+        below = neardup.branch(nodes, 3) if level == 0 else neardup.branch(nodes)
+        nodes = below.select("path", "rep").join(sigs, "rep").localCheckpoint()
+    assert nodes.select("rep").distinct().count() > 0.9 * 2 * pairs
