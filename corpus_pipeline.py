@@ -17,7 +17,6 @@ from driftcontrast.llm.common import table, written
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
 ORACLE_SQL = None
-PACK_WORDS, PACK_STEP = 150_000, 1 << 20
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -54,8 +53,8 @@ def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All that is left, packed. Workers of earlier stages are still there, so this one keeps fewer words."""
-    cut = written(packing.pieces(docs, kept_words=PACK_WORDS, step=PACK_STEP), "pieces")
+    """All that is left, packed."""
+    cut = written(packing.pieces(docs), "pieces")
     return packing.pack(cut).select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
 
 
