@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import ctypes
-import sys
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -113,8 +112,6 @@ def add_columns(
     kinds = [to_arrow_type(f.dataType) for f in fields]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if tokens := sys.modules.get("driftcontrast.llm.tokens"):
-            tokens.word_ids.cache_clear()  # the words that a packing or id task left in this worker
         work = make()
         for batch in batches:
             for part in steps(batch, by, limit):

@@ -24,14 +24,14 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from driftcontrast.llm.common import ship, steps, table, tidy, written
-from driftcontrast.llm.tokens import KEPT_WORDS, word_ids
+from driftcontrast.llm.tokens import word_ids
 
 LENGTH = 2048
 END = 0
 #: Patterns that the fit may choose from, and sweeps of the fit.
 PATTERNS = 6000
 SWEEPS = 60
-#: Bytes of text that are encoded at once: new words are merged side by side.
+#: Bytes of text that are encoded at once: distinct words are merged side by side.
 STEP = 4 << 20
 #: Parts of a sequence that a pattern may leave empty, tried one after another.
 ROOMS = (2049, 512, 128, 32)
@@ -43,32 +43,35 @@ GROUP_ROWS = 100_000
 Pattern = tuple[tuple[int, int], ...]  # (length, how many of it), longest first
 
 
-def pieces(docs: DataFrame, length: int = LENGTH, end: int = END, keep_ids: bool = False, kept_words: int = KEPT_WORDS, step: int = STEP) -> DataFrame:
+def pieces(docs: DataFrame, length: int = LENGTH, end: int = END, keep_ids: bool = False, step: int = STEP) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32 (and ids as little-endian 32-bit numbers) of every document.
 
-    kept_words and step bound a worker's memory: words that it keeps, and bytes of text that it encodes at once.
+    step bounds a worker's memory: the bytes of text that it encodes at once.
     """
     fields = [T.StructField("doc_id", docs.schema["doc_id"].dataType)]
     fields += [T.StructField(n, t) for n, t in (("piece", T.IntegerType()), ("start", T.LongType()), ("length", T.LongType()), ("ids_crc32", T.LongType()))]
     schema = T.StructType(fields + [T.StructField("ids", T.BinaryType())] * keep_ids)
-    last = end.to_bytes(4, "little")
 
     def run(batches):
-        encoder = word_ids(kept=kept_words)
+        encoder = word_ids()
         for batch in batches:
             for part in steps(batch, "text", step):
-                own, rows, raw = [], [], []
-                for i, ids in enumerate(encoder.encode([t or "" for t in part.column("text").to_pylist()])):
-                    ids += last
-                    for k in range(0, len(ids), 4 * length):
-                        cut = ids[k : k + 4 * length]
-                        own.append(i)
-                        rows.append((k // (4 * length), k // 4, len(cut) // 4, zlib.crc32(cut)))
-                        raw.append(cut)
-                made = np.array(rows, np.int64).reshape(-1, 4).T
-                columns = [part.column("doc_id").take(pa.array(own, pa.int64()))]
-                columns += [pa.array(made[0].astype(np.int32)), *(pa.array(x) for x in made[1:])] + [pa.array(raw, pa.binary())] * keep_ids
-                yield pa.RecordBatch.from_arrays(columns, schema.names)
+                flat, at = encoder.encode_column(part.column("text"))
+                size = np.diff(at) + 1
+                # Each document's ids and its end id, one document after another.
+                first = np.cumsum(size) - size
+                ids = np.full(int(size.sum()), end, "<u4")
+                ids[np.arange(len(flat)) + np.repeat(np.arange(len(size)), size - 1)] = flat
+                count = -(-size // length)
+                own = np.repeat(np.arange(len(size)), count)
+                piece = np.arange(len(own)) - np.repeat(np.cumsum(count) - count, count)
+                start = piece * length
+                long = np.minimum(length, size[own] - start)
+                data, begin = memoryview(ids).cast("B"), (first[own] + start) * 4
+                raw = [data[a : a + n] for a, n in zip(begin.tolist(), (long * 4).tolist(), strict=True)]
+                crc = np.fromiter(map(zlib.crc32, raw), np.int64, len(raw))
+                columns = [part.column("doc_id").take(pa.array(own)), *(pa.array(x) for x in (piece.astype(np.int32), start, long, crc))]
+                yield pa.RecordBatch.from_arrays(columns + [pa.array(map(bytes, raw), pa.binary())] * keep_ids, schema.names)
             tidy()
 
     ship(docs.sparkSession)
@@ -183,7 +186,7 @@ def plan(histogram: dict[int, int], size: int = LENGTH) -> list[tuple[Pattern, i
     """
     if not histogram:
         return []
-    tried = []
+    tried = [best_fit(histogram, [], size)]  # no plan may be worse than this
     for spread in (False, True):
         every = patterns(list(histogram), size, spread)
         for room in sorted({size // part for part in ROOMS}):
@@ -248,14 +251,14 @@ def pack(cut: DataFrame, size: int = LENGTH, group_rows: int = GROUP_ROWS) -> Da
     inside = F.row_number().over(W.partitionBy("length", "_salt").orderBy("doc_id", "piece", "ids_crc32"))
     ranked = keyed.withColumn("_in", inside).join(before, ["length", "_salt"]).withColumn("_rank", F.col("_before") + F.col("_in") - 1)
     rows = placements(plan(histogram, size))  # bounded by the number of lengths, not of pieces
-    spec = cut.sparkSession.createDataFrame(rows, "n bigint, a bigint, b bigint, repeats bigint, base bigint, at bigint")
-    here = (F.col("length") == F.col("n")) & (F.col("_rank") >= F.col("a")) & (F.col("_rank") < F.col("b"))
-    local = F.col("_rank") - F.col("a")
+    names = ("_n", "_a", "_b", "_repeats", "_base", "_at")
+    spec = cut.sparkSession.createDataFrame(rows, ", ".join(f"{c} bigint" for c in names))
+    here = (F.col("length") == F.col("_n")) & (F.col("_rank") >= F.col("_a")) & (F.col("_rank") < F.col("_b"))
     return (
         ranked.join(F.broadcast(spec), here)
-        .withColumn("sequence_id", F.col("base") + F.pmod(local, F.col("repeats")))
-        .withColumn("offset", F.col("at") + F.expr("(_rank - a) div repeats") * F.col("length"))
-        .drop("_salt", "_in", "_before", "_rank", "n", "a", "b", "repeats", "base", "at")
+        .withColumn("sequence_id", F.col("_base") + F.pmod(F.col("_rank") - F.col("_a"), F.col("_repeats")))
+        .withColumn("offset", F.col("_at") + F.expr("(_rank - _a) div _repeats") * F.col("length"))
+        .drop("_salt", "_in", "_before", "_rank", *names)
     )
 
 

@@ -1,7 +1,9 @@
+import io
 import random
 import zlib
 
 import numpy as np
+import pyarrow as pa
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
@@ -27,6 +29,22 @@ def test_special_tokens_and_odd_words():
         assert word_ids().encode([t]) == [whole(t)]
 
 
+def test_every_plain_letter_and_sign():
+    letters = [chr(c) for c in range(0x21, 0x250)]
+    texts = [f"a{x}b {x} {x}{x}. x{x}!? {x}A{x}" for x in letters] + [f"word{a}{b}" for a in "!.,;:-_/\\\"'" for b in "!.,*'<|"]
+    assert word_ids().encode(texts) == [whole(t) for t in texts]
+    words = [f"{a}{b}{c}{d}" for a in "thesW" for b in "aeiuo" for c in "nrstl" for d in ("", "ing", "ation,", "é", "###")]
+    assert word_ids().encode([" ".join(words)]) == [whole(" ".join(words))]
+
+
+def test_columns_of_any_slice():
+    texts = ["one two", None, "", " a  b ", "three", None]
+    for a in range(6):
+        column = pa.array(texts).slice(a)
+        ids, at = word_ids().encode_column(column)
+        assert [ids[x:y].tobytes() for x, y in zip(at, at[1:], strict=False)] == [whole(t or "") for t in texts[a:]]
+
+
 def brute_pack_check(rows, size):
     by = {}
     for r in rows:
@@ -80,12 +98,16 @@ def test_plans_hold_the_histogram_exactly():
             for n, m in p:
                 seen[n] = seen.get(n, 0) + m * count
         assert seen == histogram
+        pieces = [n for n, c in histogram.items() for _ in range(c)]
+        assert sum(c for _, c in groups) <= plain_best_fit(pieces, size)
     assert packing.plan({}) == []
+    many = {n: rng.randint(1, 30) for n in rng.sample(range(100, 2049), 200)}
+    assert sum(c for _, c in packing.plan(many)) <= plain_best_fit([n for n, c in many.items() for _ in range(c)], 2048)
     assert sum(c for _, c in packing.plan({1024: 1000, 512: 3, 2048: 5})) == 506
 
 
 def test_files_round_trip_in_order(spark, docs_of):
-    texts = [(k * 7 % 40, f"text number {k} " * (k + 1)) for k in range(40)] + [(100, None), (101, ""), (50, "same"), (50, "same")]
+    texts = [(k * 7 % 40, f"text number {k} " * (k + 1)) for k in range(40)] + [(100, None), (101, ""), (50, "same"), (50, "same"), (60, "long word " * 300_000)]
     docs = docs_of(texts)
     folder = shared_dir(spark, "test-ids")
     manifest = idfiles.write_ids(docs, folder)
@@ -102,10 +124,14 @@ def test_files_round_trip_in_order(spark, docs_of):
 def test_one_document_of_a_file():
     samples = [np.arange(k, k + 200, dtype="<u2").tobytes() for k in range(300)]
     dictionary = idfiles.train(samples)
-    writer = idfiles.Writer(dictionary)
+    out = io.BytesIO()
+    writer = idfiles.Writer(out, dictionary)
     for k in (None, 3, 9, 12):
         writer.add(k, np.arange(k or 0, 50))
-    reader = idfiles.Reader(writer.close(), dictionary)
+    writer.close()
+    reader = idfiles.Reader(out.getvalue(), dictionary)
+    for size in (1, 60, 1 << 20):
+        assert [x.tolist() for b in reader.blocks(size) for x in b] == [list(range(k, 50)) for k in (0, 3, 9, 12)]
     assert reader.find(9).tolist() == list(range(9, 50))
     for wrong in (4, 0, 13):
         try:
@@ -114,7 +140,7 @@ def test_one_document_of_a_file():
             continue
         raise AssertionError(wrong)
     try:
-        idfiles.Reader(writer.close(), b"other")
+        idfiles.Reader(out.getvalue(), b"other")
     except ValueError:
         pass
     else:
@@ -122,6 +148,23 @@ def test_one_document_of_a_file():
     assert idfiles.train([]) == b""
 
 
+def test_rows_without_doc_id_and_repeated_rows(spark, docs_of):
+    docs = docs_of([(None, "a b"), (None, None), (4, "c"), (4, "c"), (4, "d")], "shard string").withColumnRenamed("shard", "n")
+    folder = shared_dir(spark, "test-odd")
+    got = sorted(idfiles.read_ids(spark, folder, idfiles.write_ids(docs, folder)).collect(), key=lambda r: r.start)
+    assert [(r.doc_id, r.n_tokens) for r in got][:2] in ([(None, 3), (None, 1)], [(None, 1), (None, 3)]) and [r.doc_id for r in got][2:] == [4, 4, 4]
+    packed = packing.pack(packing.pieces(docs)).collect()
+    assert sorted((r.doc_id or -1, r.length) for r in packed) == [(-1, 1), (-1, 3), (4, 2), (4, 2), (4, 2)]
+    assert brute_pack_check(packed, 2048) == 1
+
+
+def test_files_are_few_and_bounded():
+    gb = 1 << 30
+    assert idfiles.file_count(0, 8) == 1 and idfiles.file_count(gb, 8) == 43
+    assert idfiles.file_count(100 * gb, 8) == 400 and idfiles.file_count(100 * gb, 4000) == 4267
+    assert idfiles.file_count(100_000 * gb, 4000) == 400_000
+
+
 def test_empty_table(spark, docs_of):
     none = docs_of(["x"]).limit(0)
     folder = shared_dir(spark, "test-none")
