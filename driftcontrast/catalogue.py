@@ -316,8 +316,8 @@ def adaptive_bins(spark, d):
 @query()
 def adaptive_bins_grid(spark, d):
     """The same on rank cells, with approximate medians: what a large pane takes."""
-    cfg = Config(approximate=True)
-    chips = binning.grid(simulate.oven_stream(spark), ["temperature"], 256)
+    cfg = Config(cells=256)
+    chips = simulate.oven_stream(spark)
     return binning.bins_table(spark, binning.fit(chips, [binning.Combo(("response",), ("temperature",))], cfg), cfg)
 
 

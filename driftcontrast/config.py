@@ -25,7 +25,7 @@ class Config:
     max_depth: int = 4  #: most rounds of splitting
     cut: str = "median"  #: median, mean, midpoint or best_of_q
     purity: str = "ratio"  #: ratio, majority or gini
-    approximate: bool = False  #: percentile_approx in place of exact medians, for large panes
+    cells: int = 256  #: rank cells of a feature that bins are found on; 0: exact medians, for small panes
     allow_nonbox: bool = False  #: let unions of bins that are no box merge
     trigger: str = "always"  #: or differs: slide supports only where the pane's differs
     expired: str = "reservoir"  #: or exact: where the support of the pane that leaves comes from

@@ -1,11 +1,12 @@
 """Bins for continuous features, found from the data.
 
 The adaptive binner splits the joint space of a combination's continuous features at a cut of each feature, again and
-again while the parts differ (in their mix of category values, or, with continuous features alone, from an even spread),
-and then merges neighbours that do not differ, smallest first. All combinations of a batch share each round's two jobs:
-one for the cuts of the open regions, one for the counts in their children. A row's region is computed by a generated
-expression from the tree of cuts, so rows are never joined with regions. Trees are bounded by the depth and go through
-the driver; rows never do.
+again while the parts differ (in their mix of category values, or, with continuous features alone, from independence),
+and then merges neighbours that do not differ, smallest first. cells.py does that on counted rank cells, in three scans
+of the rows however deep the tree. The other way, for cuts that are no medians and for exact medians of small panes, is
+here: all combinations of a batch share each round's two jobs, one for the cuts of the open regions, one for the counts
+in their children. A row's region is computed by a generated expression from the tree of cuts, so rows are never joined
+with regions. Trees are bounded by the depth and go through the driver; rows never do.
 
 Only a row with all of a combination's features (no null, no NaN) is in any of its regions.
 """
@@ -28,9 +29,8 @@ from driftcontrast.functions.stats import chi2_critical, chi2_table
 from driftcontrast.plans.planner import batches
 from driftcontrast.schema import INF, Item, Pattern
 
-MOST_AXES = 3
 _SEP = "\x1f"
-_REST = "\x1erest"
+REST = "\x1erest"
 
 
 @dataclass
@@ -110,20 +110,21 @@ def combos_of(features: dict[str, str], max_level: int) -> list[Combo]:
     for level in range(1, max_level + 1):
         for names in combinations(sorted(features), level):
             cont = tuple(f for f in names if features[f] == "continuous")
-            if 0 < len(cont) <= MOST_AXES:
+            if cont:
                 out.append(Combo(tuple(f for f in names if features[f] != "continuous"), cont))
     return out
 
 
-def cut_column(how: str, approximate: bool, x: str) -> Column:
-    """The cut of an axis in a region; null where it has no value. The median is the lower one: an actual value."""
+def cut_column(how: str, x: str) -> Column:
+    """The cut of an axis in a region; null where it has no value. The median is the lower one, an actual value: it counts
+    every distinct value of a region, which is for panes of bounded size."""
     if how == "mean":
         return F.avg(x)
     if how == "midpoint":
         return (F.min(x) + F.max(x)) / 2
     if how != "median":
         raise ValueError(f"no such cut: {how}")
-    return F.percentile_approx(x, 0.5, 10_000) if approximate else F.expr(f"percentile_disc(0.5) within group (order by {x})")
+    return F.expr(f"percentile_disc(0.5) within group (order by {x})")
 
 
 def purity(counts: dict[str, int], sizes: dict[str, int], how: str = "ratio") -> float:
@@ -158,12 +159,15 @@ def should_split(combo: Combo, parent: Region, children: Sequence[Region], total
     if not combo.categorical:
         if len(combo.continuous) == 1:
             return parent is combo.root  # neither purity nor correlation: one cut
-        n = [c.n for c in children]
-        expected = sum(n) / len(n)
-        stat = sum((x - expected) ** 2 / expected for x in n)
-        # Medians fix the margins of 2 to the d cells: what is left free is all but the axes.
-        dof = len(n) - 1 - len(combo.continuous)
-        return expected >= cfg.min_expected and dof > 0 and stat > chi2_critical(cfg.alpha, dof)
+        # Against independent axes: where values tie, a median does not halve its axis. Margins take a degree each.
+        n, d = [c.n for c in children], len(combo.continuous)
+        total = sum(n)
+        upper = [sum(x for k, x in enumerate(n) if k >> a & 1) / total for a in range(d)]
+        expected = [total * math.prod(u if k >> a & 1 else 1 - u for a, u in enumerate(upper)) for k in range(len(n))]
+        if min(expected) < cfg.min_expected:
+            return False
+        dof = len(n) - 1 - d
+        return dof > 0 and sum((x - e) ** 2 / e for x, e in zip(n, expected, strict=True)) > chi2_critical(cfg.alpha, dof)
     if parent.n < cfg.min_support * total or len(parent.counts) < 2:
         return False
     names = sorted(parent.counts)
@@ -268,11 +272,15 @@ def merge_regions(combo: Combo, cfg: Config) -> list[Region]:
     return sorted(live.values(), key=lambda r: r.id)
 
 
+def _axes(combos: Sequence[Combo]) -> int:
+    return max(len(c.continuous) for c in combos)
+
+
 def _exploded(df: DataFrame, active: Sequence[Combo], extra) -> DataFrame:
-    """Rows times combinations: (k, region, g, x0..x2) for the combinations that a row is whole in."""
-    rows = []
+    """Rows times combinations: (k, region, g, x0, x1, ...) for the combinations that a row is whole in."""
+    rows, most = [], _axes(active)
     for k, c in enumerate(active):
-        xs = [F.col(x).cast("double") for x in c.continuous] + [F.lit(None).cast("double")] * (MOST_AXES - len(c.continuous))
+        xs = [F.col(x).cast("double") for x in c.continuous] + [F.lit(None).cast("double")] * (most - len(c.continuous))
         fields = [F.lit(k).alias("k"), c.region().cast("int").alias("region"), c.category().alias("g")]
         fields += [x.alias(f"x{i}") for i, x in enumerate(xs)] + [extra(c).alias("child")]
         rows.append(F.when(c.whole(), F.struct(*fields)))
@@ -280,7 +288,12 @@ def _exploded(df: DataFrame, active: Sequence[Combo], extra) -> DataFrame:
 
 
 def fit(df: DataFrame, combos: Sequence[Combo], cfg: Config) -> list[Combo]:
-    """Bins of every combination (Combo.bins), with their counts."""
+    """Bins of every combination (Combo.bins), with their counts: on rank cells, or (cells = 0, or cuts that are no
+    medians) with two scans of the rows for each round of splits."""
+    if cfg.cells and cfg.cut == "median":
+        from driftcontrast.operators import cells
+
+        return cells.fit(df, combos, cfg)
     out = []
     for part in batches(list(combos), cfg.batch):
         out += _fit_batch(df, list(part), cfg)
@@ -311,7 +324,7 @@ def _fit_batch(df: DataFrame, combos: list[Combo], cfg: Config) -> list[Combo]:
         for i, k in enumerate(todo):
             wanted = wanted | ((F.col("k") == i) & F.col("region").isin([r.id for r in opened[k]]))
         rows = rows.where(wanted)
-        cuts = _cuts(rows, cfg, active if cfg.cut == "best_of_q" else None)
+        cuts = _cuts(rows, cfg, _axes(active))
         # Children of every open region, as if it were split.
         for i, k in enumerate(todo):
             for r in opened[k]:
@@ -330,8 +343,9 @@ def _fit_batch(df: DataFrame, combos: list[Combo], cfg: Config) -> list[Combo]:
         counted = _exploded(data, active, child).where(wanted)
         sums = []
         if any(not c.categorical and len(c.continuous) > 1 for c in active):
-            x = [F.col(f"x{i}") for i in range(MOST_AXES)]
-            sums = [F.sum(x[i]).alias(f"s{i}") for i in range(MOST_AXES)] + [F.sum(x[i] * x[j]).alias(f"s{i}{j}") for i in range(MOST_AXES) for j in range(i, MOST_AXES)]
+            most = _axes(active)
+            x = [F.col(f"x{i}") for i in range(most)]
+            sums = [F.sum(x[i]).alias(f"s{i}") for i in range(most)] + [F.sum(x[i] * x[j]).alias(f"s{i}{j}") for i in range(most) for j in range(i, most)]
         result = counted.groupBy("k", "region", "child", "g").agg(F.count("*").alias("n"), *sums).collect()  # regions x categories
         seen: dict[tuple[int, int], dict[int, tuple[dict, dict]]] = defaultdict(dict)
         for r in result:
@@ -372,38 +386,38 @@ def _lump(r: Region, cfg: Config, total: int) -> None:
     """Category tuples that are not frequent count as one, which bounds what the driver holds."""
     rare = [g for g, n in r.counts.items() if n <= cfg.min_support * total]
     if len(rare) > 1:
-        r.counts[_REST] = sum(r.counts.pop(g) for g in rare)
+        r.counts[REST] = sum(r.counts.pop(g) for g in rare)
 
 
 def _lump_like(r: Region, root: Region) -> None:
-    if _REST in root.counts and (rare := [g for g in r.counts if g not in root.counts]):
-        r.counts[_REST] = sum(r.counts.pop(g) for g in rare)
+    if REST in root.counts and (rare := [g for g in r.counts if g not in root.counts]):
+        r.counts[REST] = sum(r.counts.pop(g) for g in rare)
 
 
-def _cuts(rows: DataFrame, cfg: Config, active: list[Combo] | None) -> dict[tuple[int, int], list[float]]:
+def _cuts(rows: DataFrame, cfg: Config, most: int) -> dict[tuple[int, int], list[float]]:
     """The cut of each axis in each open region."""
-    axes = range(MOST_AXES)
+    axes = range(most)
     if cfg.cut == "best_of_q":
-        return _best_cuts(rows)
-    found = rows.groupBy("k", "region").agg(*(cut_column(cfg.cut, cfg.approximate, f"x{i}").alias(f"c{i}") for i in axes))
+        return _best_cuts(rows, most)
+    found = rows.groupBy("k", "region").agg(*(cut_column(cfg.cut, f"x{i}").alias(f"c{i}") for i in axes))
     return {(r.k, r.region): [r[f"c{i}"] for i in axes] for r in found.collect()}  # one row for each open region
 
 
-def _best_cuts(rows: DataFrame, q: int = 9) -> dict[tuple[int, int], list[float]]:
+def _best_cuts(rows: DataFrame, most: int, q: int = 9) -> dict[tuple[int, int], list[float]]:
     """Of q quantiles of each axis the one by whose two sides the categories differ most."""
     points = [k / (q + 1) for k in range(1, q + 1)]
-    quantiles = rows.groupBy("k", "region").agg(*(F.percentile_approx(f"x{i}", points, 10_000).alias(f"q{i}") for i in range(MOST_AXES))).collect()
-    grid = rows.sparkSession.createDataFrame([(r.k, r.region, *(r[f"q{i}"] for i in range(MOST_AXES))) for r in quantiles], "k int, region int, q0 array<double>, q1 array<double>, q2 array<double>")
+    quantiles = rows.groupBy("k", "region").agg(*(F.percentile_approx(f"x{i}", points, 10_000).alias(f"q{i}") for i in range(most))).collect()
+    grid = rows.sparkSession.createDataFrame([(r.k, r.region, *(r[f"q{i}"] for i in range(most))) for r in quantiles], ", ".join(["k int, region int", *(f"q{i} array<double>" for i in range(most))]))
     met = rows.join(F.broadcast(grid), ["k", "region"])  # one row for each open region
     below = lambda i: F.transform(f"q{i}", lambda p: F.when(F.col(f"x{i}") <= p, 1).otherwise(0))
-    counts = [F.count_if(F.element_at(below(i), j + 1) == 1).alias(f"n{i}_{j}") for i in range(MOST_AXES) for j in range(q)]
+    counts = [F.count_if(F.element_at(below(i), j + 1) == 1).alias(f"n{i}_{j}") for i in range(most) for j in range(q)]
     seen = defaultdict(list)
     for r in met.groupBy("k", "region", "g").agg(F.count("*").alias("n"), *counts).collect():
         seen[r.k, r.region].append(r)
     out = {}
     for r in quantiles:
         own = []
-        for i in range(MOST_AXES):
+        for i in range(most):
             if r[f"q{i}"] is None:
                 own.append(None)
                 continue
@@ -427,7 +441,7 @@ def frequent_bins(combo: Combo, total: int, cfg: Config) -> list[tuple[Pattern,
     for r in combo.bins:
         items = bin_items(combo, r)
         for g, n in r.counts.items():
-            if g != _REST and n > cfg.min_support * total:
+            if g != REST and n > cfg.min_support * total:
                 values = g.split(_SEP) if combo.categorical else []
                 out.append((Pattern.of([*items, *(Item(f, v) for f, v in zip(combo.categorical, values, strict=True))]), n))
     return out
@@ -483,27 +497,6 @@ def ntile_bins(df: DataFrame, column: str, n: int, by: Sequence[str] = ()) -> Da
     return df.withColumn("bin", F.ntile(n).over(W.partitionBy(*by).orderBy(column)))
 
 
-def grid(df: DataFrame, features: Sequence[str], cells: int = 1024) -> DataFrame:
-    """df with each continuous feature replaced by the upper end of its rank cell, so that splits work on few values.
-
-    Then aggregate by all features with a count, and give that table to fit() through weights repeated rows would have.
-    """
-    points = [k / cells for k in range(1, cells)]
-    ends = df.agg(*(F.percentile_approx(F.col(f).cast("double"), points, 10 * cells).alias(f) for f in features)).first()
-    out = df
-    for f in features:
-        edges = sorted(set(ends[f] or []))
-        x = F.col(f).cast("double")
-        at = _next_edge(x, edges) if edges else x
-        out = out.withColumn(f, F.when(F.isnan(x) | x.isNull(), x).otherwise(F.coalesce(at, F.lit(INF))))
-    return out
-
-
-def _next_edge(x: Column, edges: Sequence[float]) -> Column:
-    """The least edge that is not below x."""
-    return F.array_min(F.filter(F.array(*map(F.lit, edges)), lambda e: e >= x))
-
-
 def quadrants(cuts: Sequence[float]) -> list[tuple[tuple[float, float], ...]]:
     """The boxes of one split of the whole space."""
     return [tuple((c, INF) if k else (-INF, c) for k, c in zip(side, cuts, strict=True)) for side in product((0, 1), repeat=len(cuts))]

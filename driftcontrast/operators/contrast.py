@@ -71,25 +71,26 @@ def contrast_exact(df: DataFrame, predicate: str, spec: dict[str, str], cfg: Con
     """
     left = exclude if exclude is not None else referenced(predicate, list(spec))
     spec = {f: k for f, k in spec.items() if f not in left}
-    inside = F.coalesce(F.expr(predicate), F.lit(False))
-    marked = df.withColumn("_in", inside)
-    if bins is None:
-        bins = binning.fit(df, [binning.Combo((), (f,)) for f, k in spec.items() if k == "continuous"], cfg)
-    ready, meaning = mining.discretised(marked, [c for c in bins if set(c.continuous) <= set(spec)])
-    features = [f for f, k in spec.items() if k == "categorical" or f in meaning]
-    flags = {"sample": F.col("_in"), "population": ~F.col("_in") if versus == "rest" else F.lit(True)}
-    sizes = marked.agg(F.count_if("_in").alias("s"), F.count("*").alias("n")).first()
-    n_sample = sizes["s"]
-    n_population = sizes["n"] - n_sample if versus == "rest" else sizes["n"]
-    counted = None
-    for level in range(1, cfg.max_level + 1):
-        for part in mining.batches(mining.pairs(features, level), cfg.batch):
-            rows = count_combos(ready, part, flags)
-            counted = rows if counted is None else counted.unionByName(rows)
-    if counted is None:
-        return df.sparkSession.createDataFrame([], schema.CONTRAST)
-    either = (F.col("cnt_sample") > cfg.min_support * n_sample) | (F.col("cnt_population") > cfg.min_support * n_population)
-    counted = counted.where(either).withColumns({"n_sample": F.lit(n_sample), "n_population": F.lit(n_population)})
+    marked = df.select(*spec, F.coalesce(F.expr(predicate), F.lit(False)).alias("_in")).persist()  # read by each length
+    try:
+        if bins is None:
+            bins = binning.fit(marked, [binning.Combo((), (f,)) for f, k in spec.items() if k == "continuous"], cfg)
+        ready, meaning = mining.discretised(marked, [c for c in bins if set(c.continuous) <= set(spec)])
+        features = [f for f, k in spec.items() if k == "categorical" or f in meaning]
+        flags = {"sample": F.col("_in"), "population": ~F.col("_in") if versus == "rest" else F.lit(True)}
+        sizes = marked.agg(F.count_if("_in").alias("s"), F.count("*").alias("n")).first()
+        n_sample = sizes["s"]
+        n_population = sizes["n"] - n_sample if versus == "rest" else sizes["n"]
+        either = (F.col("cnt_sample") > cfg.min_support * n_sample) | (F.col("cnt_population") > cfg.min_support * n_population)
+        found_ = []
+        for level in range(1, cfg.max_level + 1):
+            for part in mining.batches(mining.pairs(features, level), cfg.batch):
+                found_ += count_combos(ready, part, flags).where(either).collect()  # at most 2 / min_support for each combination
+    finally:
+        marked.unpersist()
+    schema_ = f"{schema.PATTERN}, cnt_sample bigint, cnt_population bigint"
+    counted = df.sparkSession.createDataFrame([tuple(r) for r in found_], schema_)
+    counted = counted.withColumns({"n_sample": F.lit(n_sample), "n_population": F.lit(n_population)})
     return tested(with_intervals(counted, meaning), cfg)
 
 

@@ -4,8 +4,9 @@ import pytest
 from pyspark.sql import functions as F
 
 from driftcontrast.config import Config
-from driftcontrast.operators import binning
+from driftcontrast.operators import binning, cells
 from driftcontrast.operators.binning import Combo, Region
+from driftcontrast.plans.planner import physical_plan
 from driftcontrast.schema import INF
 from driftcontrast.sources import simulate
 
@@ -72,12 +73,54 @@ def test_other_cuts(spark, how):
     assert sum(r.n for r in c.bins) == 2400 and len(c.bins) > 1
 
 
-def test_grid_is_near_to_the_exact_bins(spark):
+def test_cells_are_near_to_the_exact_bins(spark):
     rows = simulate.oven_stream(spark)
-    exact = binning.fit(rows, [Combo(("response",), ("temperature",))], Config())[0]
-    near = binning.fit(binning.grid(rows, ["temperature"], 512), [Combo(("response",), ("temperature",))], Config(approximate=True))[0]
+    exact, near = (binning.fit(rows, [Combo(("response",), ("temperature",))], Config(cells=n))[0] for n in (0, 512))
     top = [max(r.bounds[0][0] for r in c.bins) for c in (exact, near)]
     assert abs(len(exact.bins) - len(near.bins)) <= 1 and abs(top[0] - top[1]) < 0.5
+    assert sum(r.n for r in near.bins) == rows.count()
+
+
+def tree(r):
+    return (r.bounds, sorted(r.counts.items()), [tree(c) for c in r.children])
+
+
+def test_cells_of_few_values_lose_nothing(spark):
+    """Where each value has a cell, trees and bins are those of the exact way; nulls, NaN and several axes included."""
+    rng = random.Random(5)
+    rows = [(float(rng.randint(0, 30)), float(a := rng.randint(0, 12)), float(a + rng.randint(0, 3)), rng.choice("ab") if a < 6 else "c", rng.choice(["u", "v", None])) for _ in range(3000)]
+    rows += [(float("nan"), 1.0, 2.0, "a", "u"), (None, None, 3.0, "b", None), (0.0, -0.0, 1.0, "a", "v")]
+    df = spark.createDataFrame(rows, "x double, y double, z double, c string, e string").cache()
+    spec = {"x": "continuous", "y": "continuous", "z": "continuous", "c": "categorical", "e": "categorical"}
+    exact, near = ({c.id: c for c in binning.fit(df, binning.combos_of(spec, 2), Config(cells=n))} for n in (0, 128))
+    assert exact.keys() == near.keys()
+    for k, c in exact.items():
+        assert tree(near[k].root) == tree(c.root), k
+        assert [(r.boxes, r.counts) for r in near[k].bins] == [(r.boxes, r.counts) for r in c.bins], k
+
+
+def test_four_continuous_features_make_a_combination(spark):
+    df = spark.range(400).select(*((F.col("id") * p % 17).cast("double").alias(f"x{p}") for p in (1, 3, 5, 7)))
+    spec = {f"x{p}": "continuous" for p in (1, 3, 5, 7)}
+    for n in (0, 64):
+        fitted = binning.fit(df, binning.combos_of(spec, 4), Config(cells=n, max_depth=1))
+        assert max(len(c.continuous) for c in fitted) == 4 and all(sum(r.n for r in c.bins) == 400 for c in fitted)
+
+
+def test_exact_medians_by_brackets(spark):
+    rng = random.Random(8)
+    rows = [(rng.gauss(0, 1), float(rng.randint(0, 3)), 5.0 if rng.random() < 0.6 else rng.random(), None, 1.0 if k % 2 else None) for k in range(4001)]
+    df = spark.createDataFrame(rows, "a double, b double, c double, d double, e double").repartition(3).cache()
+    want = {f: (lambda v: v[(len(v) - 1) // 2] if v else None)(sorted(r[k] for r in rows if r[k] is not None)) for k, f in enumerate("abcde")}
+    for most in (1, 50, 1000, 10**6):
+        got, _ = cells.exact_medians(df, list("abcde"), most)
+        assert got == want, most
+
+
+def test_plan_of_the_cells_shuffles_counts_only(spark):
+    df = spark.range(1000).select((F.col("id") % 7).cast("double").alias("x"))
+    plan = physical_plan(cells.with_cells(df, {"x": [1.0, 3.0]}, {"x": "_c"}).groupBy("_c").count())
+    assert plan.index("partial_count") > 0 and "Python" not in plan
 
 
 def test_purity_measures():
