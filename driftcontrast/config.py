@@ -29,6 +29,7 @@ class Config:
     allow_nonbox: bool = False  #: let unions of bins that are no box merge
     trigger: str = "always"  #: or differs: slide supports only where the pane's differs
     expired: str = "reservoir"  #: or exact: where the support of the pane that leaves comes from
+    draw: str = "combination"  #: or pattern: what is drawn to be checked again; combinations save their whole work
     orientation: str = "intent"  #: or as_printed: the sign of the score in the re-check probability
     bonferroni: bool = False
     seed: int = 7

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Sequence
 
 from pyspark.sql import Column
@@ -10,21 +11,49 @@ from pyspark.sql import functions as F
 from driftcontrast.config import Config
 
 
-def slide_support(s: Column, current: Column, expired: Column, window: int) -> Column:
+def _least(a, b):
+    if isinstance(a, Column) or isinstance(b, Column):
+        return F.least(*(x if isinstance(x, Column) else F.lit(x) for x in (a, b)))
+    return min(a, b)
+
+
+def _greatest(a, b):
+    if isinstance(a, Column) or isinstance(b, Column):
+        return F.greatest(*(x if isinstance(x, Column) else F.lit(x) for x in (a, b)))
+    return max(a, b)
+
+
+def _choose(where, a, b):
+    return F.when(where, a).otherwise(b) if isinstance(where, Column) else a if where else b
+
+
+# The formulas of the updates take columns or plain numbers: plans and the stream's own bookkeeping share them.
+
+
+def slide_support(s, current, expired, window: int):
     """A support after one pane came and one left the window."""
-    return s + (current - expired) / F.lit(float(window))
+    return s + (current - expired) / float(window)
 
 
-def warm_support(s: Column, current: Column, panes: Column | int, window: int) -> Column:
+def warm_support(s, current, panes, window: int):
     """The same while the window fills: the mean over the panes so far. panes: with the new one."""
-    m = F.least(F.lit(panes) if isinstance(panes, int) else panes, F.lit(window)).cast("double")
-    return s + (current - s) / m
+    return s + (current - s) / (_least(panes, window) * 1.0)
 
 
-def running_support(actual: Column, current: Column, n: Column) -> Column:
+def running_support(actual, current, n):
     """The mean support over a candidate's n panes, from that over n - 1."""
-    n = n.cast("double")
-    return (actual * (n - 1) + current) / n
+    return (actual * (n - 1.0) + current) / (n * 1.0)
+
+
+def shared_length(lo1, hi1, lo2, hi2):
+    """What two intervals share."""
+    return _greatest(_least(hi1, hi2) - _greatest(lo1, lo2), 0.0)
+
+
+def moved_face(old, new, days):
+    """A face of a bin on its way to the new one, the less the longer the bin was known. Infinite faces stay."""
+    infinite = (abs(old) == math.inf) | (abs(new) == math.inf) if not isinstance(old, Column) else (F.abs(old) == F.lit(math.inf)) | (F.abs(new) == F.lit(math.inf))
+    return _choose(infinite, old, old + (new - old) / days)
 
 
 def score_age(days: Column, window: int) -> Column:
@@ -73,15 +102,15 @@ def _product(lengths: Column) -> Column:
 
 def overlap_ratio(a: Column, b: Column) -> Column:
     """The volume that two finite boxes share, by the smaller one's. Without volume: 1 if they are the same, else 0."""
-    shared = F.zip_with(a, b, lambda x, y: F.greatest(F.least(x["hi"], y["hi"]) - F.greatest(x["lo"], y["lo"]), F.lit(0.0)))
+    shared = F.zip_with(a, b, lambda x, y: shared_length(x["lo"], x["hi"], y["lo"], y["hi"]))
     volume = lambda box: _product(F.transform(box, lambda x: x["hi"] - x["lo"]))
     return F.coalesce(F.try_divide(_product(shared), F.least(volume(a), volume(b))), F.when(a == b, 1.0).otherwise(0.0))
 
 
 def move_bounds(old: Column, new: Column, days: Column) -> Column:
     """Each face of a box moves its own distance to the new face, by the days the box was known. Infinite faces stay."""
-    step = lambda x, y: F.when(F.abs(x) == F.lit(float("inf")), x).when(F.abs(y) == F.lit(float("inf")), x).otherwise(x + (y - x) / days)
-    return F.zip_with(old, new, lambda x, y: F.struct(x["feature"].alias("feature"), step(x["lo"], y["lo"]).alias("lo"), step(x["hi"], y["hi"]).alias("hi")))
+    step = lambda x, y, side: moved_face(x[side], y[side], days).alias(side)
+    return F.zip_with(old, new, lambda x, y: F.struct(x["feature"].alias("feature"), step(x, y, "lo"), step(x, y, "hi")))
 
 
 def render(items: Column) -> Column:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
+from driftcontrast.functions.expressions import moved_face, shared_length
 from driftcontrast.functions.stats import chi2_critical
 from driftcontrast.schema import INF, Item, Pattern
 
@@ -24,7 +25,7 @@ def ratio(a: Box, b: Box) -> float:
     """The shared volume by the smaller one's."""
     shared = va = vb = 1.0
     for (l1, h1), (l2, h2) in zip(a, b, strict=True):
-        shared *= max(0.0, min(h1, h2) - max(l1, l2))
+        shared *= shared_length(l1, h1, l2, h2)
         va *= h1 - l1
         vb *= h2 - l2
     least = min(va, vb)
@@ -33,8 +34,7 @@ def ratio(a: Box, b: Box) -> float:
 
 def moved(old: Box, new: Box, days: int) -> Box:
     """Each face goes its own way to the new one, the less the longer the bin was known."""
-    step = lambda x, y: x if abs(x) == INF or abs(y) == INF else x + (y - x) / days
-    return tuple((step(a[0], b[0]), step(a[1], b[1])) for a, b in zip(old, new, strict=True))
+    return tuple((moved_face(a[0], b[0], days), moved_face(a[1], b[1], days)) for a, b in zip(old, new, strict=True))
 
 
 def box_of(pattern: Pattern) -> Box:

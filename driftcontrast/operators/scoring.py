@@ -41,8 +41,17 @@ def expected_gap(phi: float) -> float:
 
 
 def choose(scored: DataFrame, pane_id: int, cfg: Config) -> DataFrame:
-    """scored with chosen: the draw of each pattern in a pane, the same in every retry."""
-    return scored.withColumn("chosen", E.uniform("pattern_id", pane_id, seed=cfg.seed) < F.col("phi"))
+    """scored with chosen: the draw in a pane, the same in every retry.
+
+    Combinations are drawn by the mean score of their patterns, so that a combination is either checked as a whole or costs
+    nothing; patterns are drawn one by one.
+    """
+    if cfg.draw == "pattern":
+        return scored.withColumn("chosen", E.uniform("pattern_id", pane_id, seed=cfg.seed) < F.col("phi"))
+    combos = combo_score(scored, "mean").withColumnRenamed("score", "combo_score")
+    phi = E.phi(F.col("combo_score"), F.col("mean_score"), cfg.phi_low, cfg.phi_high, cfg.orientation)
+    met = scored.join(F.broadcast(combos), "combo_id").withColumn("phi", phi)  # one row for each combination of features
+    return met.withColumn("chosen", E.uniform("combo_id", pane_id, seed=cfg.seed) < F.col("phi"))
 
 
 def combo_score(scored: DataFrame, how: str = "max") -> DataFrame:

@@ -10,9 +10,12 @@ from pyspark.sql import functions as F
 
 from driftcontrast import schema
 from driftcontrast.config import Config
+from driftcontrast.functions.expressions import running_support, slide_support, warm_support
 from driftcontrast.operators import binning, boundary, mining, reservoir, scoring
-from driftcontrast.operators.support import count_patterns
+from driftcontrast.operators.support import count_combos, count_patterns
+from driftcontrast.plans.planner import batches
 from driftcontrast.schema import Pattern
+from driftcontrast.sources.tables import read_reservoir, shared_dir, write_reservoir
 
 
 @dataclass
@@ -36,10 +39,8 @@ class Entry:
 
 def slid(s: float, current: float, expired: float, panes: int, cfg: Config) -> float:
     """A support after a pane: the mean while the window fills, then one pane in and one out. panes: with the new one."""
-    if panes <= cfg.window_panes:
-        out = s + (current - s) / panes
-    else:
-        out = s + (current - expired) / cfg.window_panes
+    w = cfg.window_panes
+    out = warm_support(s, current, panes, w) if panes <= w else slide_support(s, current, expired, w)
     return min(1.0, max(0.0, out))
 
 
@@ -47,14 +48,13 @@ def needs_update(s: float, current: float, cfg: Config) -> bool:
     return cfg.trigger == "always" or s != current
 
 
-def running(actual: float, current: float, n: int) -> float:
-    """A candidate's mean support over its n panes."""
-    return (actual * (n - 1) + current) / n
-
-
 @dataclass
 class Stream:
-    """The state between panes: entries, reservoir, votes, sizes; and the log. Entries are patterns, never rows of data."""
+    """The state between panes: entries, reservoir, votes, sizes; and the log. Entries are patterns, never rows of data.
+
+    Rows that are kept (the reservoir, and with policy rebuild the window's panes) are written under folder by pane, in the
+    folder that all machines share, and read from there: nothing of a pane is read again once it is folded.
+    """
 
     spec: dict[str, str]
     key: str
@@ -67,7 +67,7 @@ class Stream:
     sizes: dict[int, int] = field(default_factory=dict)
     log: list[tuple] = field(default_factory=list)
     changes: list[tuple[int, str, str]] = field(default_factory=list)
-    history: list[DataFrame] = field(default_factory=list)
+    folder: str | None = None
 
     def table(self, spark: SparkSession) -> DataFrame:
         version = max(self.sizes, default=0)
@@ -119,7 +119,7 @@ class Stream:
             e.support = slid(e.support, current, out, len(self.sizes), self.cfg)
         e.days += 1
         if e.state == "candidate":
-            e.actual = running(e.actual, current, e.days)
+            e.actual = running_support(e.actual, current, e.days)
         e.last_pane, e.checked = current, pane
 
     def judge(self, e: Entry, pane: int) -> None:
@@ -145,8 +145,10 @@ class Stream:
                 self.note(pane, "added", p)
             return
         patterns = [p for p, _ in new]
+        if not new:
+            return
         before = reservoir.estimate(self.sample, patterns, self.cfg.expressions)
-        left = reservoir.expired_support(self.sample, patterns, pane, self.cfg.window_panes)
+        left = reservoir.expired_support(self.sample, patterns, pane, self.cfg.window_panes) if len(self.sizes) > self.cfg.window_panes else dict.fromkeys(before, 0.0)
         for p, c in new:
             s = slid(before[p.id], c / n, left[p.id], len(self.sizes), self.cfg)
             e = Entry(p, "candidate", s, c / n, c / n, pane, 1, pane, {pane: (c, n)})
@@ -155,6 +157,14 @@ class Stream:
             if s > self.cfg.min_support:
                 self.judge(e, pane)
 
+    def kept(self, df: DataFrame, what: str, pane: int) -> DataFrame:
+        """Writes a pane's rows and reads those of the window."""
+        if self.folder is None:
+            self.folder = shared_dir(df.sparkSession, "stream")
+        marked = df.withColumn("pane_id", F.lit(pane).cast("bigint"))
+        write_reservoir(marked, f"{self.folder}/{what}")
+        return read_reservoir(df.sparkSession, f"{self.folder}/{what}", pane, self.cfg, marked.schema)
+
     def pane(self, df: DataFrame, pane: int) -> None:
         """Folds a pane into the store. df: the pane's rows, cached or written by the caller, since it is read several times."""
         spark, cfg, start = df.sparkSession, self.cfg, time.time()
@@ -165,10 +175,7 @@ class Stream:
         first = not self.sizes
         self.sizes[pane] = n
         if self.policy == "rebuild":
-            self.history = [*self.history, df][-cfg.window_panes :]
-            whole = self.history[0]
-            for d in self.history[1:]:
-                whole = whole.unionByName(d)
+            whole = self.kept(df.select(*self.spec), "panes", pane)
             found, total = mining.mine(whole, self.spec, cfg)
             self.entries = {p.id: Entry(p, "active", c / total, c / total, c / total, pane, 1, pane) for p, c in found}
             checked = len(found)
@@ -182,50 +189,67 @@ class Stream:
             picks, mean_phi = self.chosen(spark, pane)
             checked = len(picks)
             cut_seconds = self.later(df, n, pane, picks)
-        k = reservoir.reservoir_k(n, cfg)
-        drawn = reservoir.draw(df.select(self.key, *self.spec), k, self.key, cfg.seed).drop(self.key)
-        self.sample = reservoir.advance(self.sample, drawn, pane, cfg.window_panes)
+        drawn = reservoir.draw(df.select(self.key, *self.spec), reservoir.reservoir_k(n, cfg), self.key, cfg.seed).drop(self.key)
+        self.sample = self.kept(drawn, "reservoir", pane)
         active = sum(e.state == "active" for e in self.entries.values())
         self.log.append((pane, n, active, checked, len(self.entries) - checked if checked < len(self.entries) else 0, mean_phi, time.time() - start, cut_seconds))
 
     def later(self, df: DataFrame, n: int, pane: int, picks: set[str]) -> float:
-        """A pane after the first: recount what was chosen, rebin what does not conform, bin what has no entry, admit what is new."""
+        """A pane after the first: recount what was chosen, rebin what does not conform, admit what is new.
+
+        Looked at are the combinations of the chosen patterns, and those without an entry, since nothing stored stands for
+        them; what was not chosen costs no scan and stays as it is.
+        """
         cfg = self.cfg
+        known = {e.pattern.combo_id for e in self.entries.values()}
         entries = [self.entries[i] for i in sorted(picks)]
+        looked = {e.pattern.combo_id for e in entries}
         patterns = [e.pattern for e in entries]
-        counts = self.count(df, patterns)
-        left = reservoir.expired_support(self.sample, patterns, pane, cfg.window_panes) if cfg.expired == "reservoir" else {}
+        counts, fresh = self.recount(df, n, patterns, looked, known)
+        left = reservoir.expired_support(self.sample, patterns, pane, cfg.window_panes) if cfg.expired == "reservoir" and len(self.sizes) > cfg.window_panes else {}
         by: dict[str, list[Entry]] = {}
         for e in entries:
             if e.pattern.n_continuous:
                 by.setdefault(e.pattern.combo_id, []).append(e)
-        changed = [c for c, own in by.items() if not self.conforming(own, counts, n)]
+        changed = {c for c, own in by.items() if not self.conforming(own, counts, n)}
         start = time.time()
-        fitted: mining.Found = []
-        if changed:
-            combos = [c for c in binning.combos_of(self.spec, cfg.max_level) if c.id in changed]
-            fitted, combos = mining.mine_mixed(df, self.spec, n, cfg, combos)
-            self.rebin(df, combos, fitted, by, counts, left, n, pane)
+        again = [c for c in binning.combos_of(self.spec, cfg.max_level) if c.id in changed or c.id not in known]
+        if again:
+            fitted, combos = mining.mine_mixed(df, self.spec, n, cfg, again)
+            if changed:
+                self.rebin(df, [c for c in combos if c.id in changed], [x for x in fitted if x[0].combo_id in changed], by, counts, left, n, pane)
+            fresh += [x for x in fitted if x[0].combo_id not in changed]
         cut_seconds = time.time() - start
         moved = {e.pattern.id for c in changed for e in by[c]}
         for e in entries:
             if e.pattern.id in self.entries and (e.pattern.id not in moved or e.checked < pane):
                 self.slide(e, counts.get(e.pattern.id, 0), n, self.expired(e, left, pane), pane)
                 self.judge(e, pane)
-        fresh = mining.mine_categorical(df, [f for f, k in self.spec.items() if k == "categorical"], n, cfg)
-        if self.sampling:
-            # Patterns that were not chosen stay as they are; those that are not known are all looked at.
-            fresh = [(p, c) for p, c in fresh if p.id not in self.entries]
-        start = time.time()
-        held = {e.pattern.combo_id for e in self.entries.values()}
-        lost = [c for c in binning.combos_of(self.spec, cfg.max_level) if c.id not in held]
-        if lost:
-            # Nothing stored stands for these, so only new bins can bring them (back) into the store.
-            fresh += mining.mine_mixed(df, self.spec, n, cfg, lost)[0]
-        cut_seconds += time.time() - start
         self.admit(fresh, n, pane)
         return cut_seconds
 
+    def recount(self, df: DataFrame, n: int, patterns: list[Pattern], looked: set[str], known: set[str]) -> tuple[dict[str, int], mining.Found]:
+        """Counts of patterns, and the frequent categorical itemsets that are not among them.
+
+        Value tuples of categorical combinations are counted by grouping sets: those that are frequent or asked for. Bins
+        are counted by conditions.
+        """
+        cfg = self.cfg
+        counts = self.count(df, [p for p in patterns if p.n_continuous])
+        asked = {p.id for p in patterns if not p.n_continuous}
+        counts |= dict.fromkeys(asked, 0)
+        names = [f for f, k in self.spec.items() if k == "categorical"]
+        sets = [s for level in range(1, cfg.max_level + 1) for s in mining.pairs(names, level) if ",".join(s) in looked or ",".join(s) not in known]
+        fresh: mining.Found = []
+        for part in batches(sets, cfg.batch):
+            wanted = (F.col("cnt") > cfg.min_support * n) | F.col("pattern_id").isin(sorted(i for i in asked))
+            for r in count_combos(df, part).where(wanted).collect():  # at most 1 / min_support for each, and what is stored
+                if r["pattern_id"] in asked:
+                    counts[r["pattern_id"]] = r["cnt"]
+                else:
+                    fresh.append((Pattern.from_rows(r["items"]), r["cnt"]))
+        return counts, [(p, c) for p, c in fresh if p.id not in self.entries]
+
     def conforming(self, own: list[Entry], counts: dict[str, int], n: int) -> bool:
         return boundary.conforms([counts[e.pattern.id] for e in own], n, [e.support for e in own], self.population(), self.cfg.alpha)
 
@@ -238,7 +262,7 @@ class Stream:
         steps = [(a, boundary.with_box(a, boundary.moved(boundary.box_of(a), boundary.box_of(b), max(1, self.entries[a.id].days)))) for a, b in drift]
         steps = [(a, b) for a, b in steps if a.id == b.id or b.id not in self.entries]
         now = self.count(df, [b for _, b in steps])
-        gone = reservoir.expired_support(self.sample, [b for _, b in steps], pane, cfg.window_panes)
+        gone = reservoir.expired_support(self.sample, [b for _, b in steps], pane, cfg.window_panes) if len(self.sizes) > cfg.window_panes else {}
         for a, b in steps:
             e = self.entries.pop(a.id)
             e.pattern = b

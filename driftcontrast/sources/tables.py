@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Sequence
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -13,6 +14,18 @@ from driftcontrast.config import Config
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
+#: Used only by sessions in one process (tests) that name no checkpoint folder.
+OWN_SHARED = "file:///tmp/checkpoints/driftcontrast"
+
+
+def shared_dir(spark: SparkSession, what: str) -> str:
+    """A new path in the folder that driver and executors share: spark.checkpoint.dir. A cluster must name one."""
+    top = spark.conf.get("spark.checkpoint.dir", None)
+    if not top and not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir is not set: driver and executors need a folder that they share")
+    return f"{(top or OWN_SHARED).rstrip('/')}/{what}-{uuid.uuid4().hex}"
+
+
 def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -83,9 +96,11 @@ def write_reservoir(rows: DataFrame, path: str) -> None:
     rows.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("pane_id").parquet(path)
 
 
-def read_reservoir(spark: SparkSession, path: str, pane_id: int, cfg: Config) -> DataFrame:
-    """The window's panes only: partitions are pruned."""
-    return spark.read.parquet(path).where((F.col("pane_id") > pane_id - cfg.window_panes) & (F.col("pane_id") <= pane_id))
+def read_reservoir(spark: SparkSession, path: str, pane_id: int, cfg: Config, schema: T.StructType | None = None) -> DataFrame:
+    """The window's panes only: partitions are pruned. schema: of the rows, so that none is guessed."""
+    reader = spark.read.schema(schema) if schema is not None else spark.read
+    rows = reader.parquet(path)
+    return rows.withColumn("pane_id", F.col("pane_id").cast("bigint")).where((F.col("pane_id") > pane_id - cfg.window_panes) & (F.col("pane_id") <= pane_id))
 
 
 def export(contrasts: DataFrame, path: str, kind: str = "json") -> None:

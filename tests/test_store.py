@@ -3,6 +3,7 @@ from pyspark.sql import functions as F
 
 from driftcontrast import experiments
 from driftcontrast.config import Config
+from driftcontrast.functions.expressions import running_support
 from driftcontrast.operators import boundary, contrast, metrics, reservoir, scoring, store, support
 from driftcontrast.operators.store import Entry, Stream
 from driftcontrast.schema import INF, VOTES, Item, Pattern
@@ -38,7 +39,7 @@ def test_sliding_telescopes_to_the_window_mean():
 def test_running_support_is_the_mean():
     a = 0.0
     for k, x in enumerate([0.2, 0.6, 0.1], 1):
-        a = store.running(a, x, k)
+        a = running_support(a, x, k)
     assert a == pytest.approx(0.3)
 
 
