@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from driftcontrast.config import Config
 from driftcontrast.functions.udfs import register
-from driftcontrast.operators import baseline, contrast, metrics, mining, scoring
+from driftcontrast.operators import baseline, contrast, metrics, scoring
 from driftcontrast.operators.store import Stream, run_stream
 from driftcontrast.schema import Pattern
 from driftcontrast.sources import simulate
@@ -57,8 +57,12 @@ def ranges_of(df: DataFrame, spec: dict[str, str]) -> dict[str, tuple[float, flo
     return {f: (float(row[f"a_{f}"]), float(row[f"b_{f}"])) for f in names}
 
 
+#: Stand-ins of the published data sets, with the sample that is asked about.
+COMPARED = [("orders", "planted"), ("embeddings", "planted"), ("lineitem", "planted"), ("documents", "natural"), ("star", "planted")]
+
+
 def compare_with_whole(spark: SparkSession, sf_dir: str, name: str, sample: str, cfg: Config, sampling: bool = True) -> dict:
-    """Seconds and contrasts from the store and on the whole table; the latter are the truth."""
+    """Seconds and contrasts from the store, and of the batch miner on the whole table on adaptive bins, which is the truth."""
     w = WORKLOADS[name]
     rows = w.rows(spark, sf_dir).cache()
     try:
@@ -67,37 +71,20 @@ def compare_with_whole(spark: SparkSession, sf_dir: str, name: str, sample: str,
         predicate = w.samples[sample]
         out = contrast.referenced(predicate, list(w.spec))
         t = time.time()
-        tests = contrast.contrast_sample(spark, rows.where(predicate), state, cfg, out)
+        tests = contrast.contrast_sample(spark, rows.where(predicate), state, cfg, out, within=True)
         got = contrast.found(tests, "both").select("items").collect()
         store_seconds = time.time() - t
         t = time.time()
         spec = {f: k for f, k in w.spec.items() if f not in out}
-        found, n = mining.mine(rows, spec, cfg)
-        truth = truth_contrasts(rows, predicate, found, n, cfg)
+        truth = baseline.whole_contrasts(rows, predicate, spec, cfg).select("items").collect()
         whole_seconds = time.time() - t
-        match = metrics.match_patterns([Pattern.from_rows(r["items"]) for r in got], truth, ranges_of(rows, spec))
+        ours, theirs = ([Pattern.from_rows(r["items"]) for r in x] for x in (got, truth))
+        match = metrics.match_patterns(ours, theirs, ranges_of(rows, spec))
     finally:
         rows.unpersist()
     return {"workload": name, "sample": sample, "store_seconds": store_seconds, "whole_seconds": whole_seconds} | match
 
 
-def truth_contrasts(rows: DataFrame, predicate: str, found: mining.Found, n: int, cfg: Config) -> list[Pattern]:
-    """The frequent itemsets of the whole table that are contrasts of the sample and all rows, on exact counts."""
-    patterns = [p for p, _ in found]
-    counts = contrast.count_patterns(rows, patterns, {"sample": F.expr(predicate), "population": F.lit(True)}, cfg.expressions)
-    out = []
-    critical = contrast.chi2_critical(cfg.alpha, 1)
-    for r in counts:
-        a, n1, b, n2 = r["cnt_sample"], r["n_sample"], r["cnt_population"], r["n_population"]
-        if not n1 or not n2 or abs(a / n1 - b / n2) <= cfg.delta:
-            continue
-        both, total = a + b, n1 + n2
-        bottom = n1 * n2 * both * (total - both)
-        if bottom and total * (a * (n2 - b) - b * (n1 - a)) ** 2 / bottom > critical:
-            out.append(r["pattern"])
-    return out
-
-
 def sampling_ablation(spark: SparkSession, sf_dir: str, name: str, sample: str, cfg: Config, panes: list[int] | None = None) -> dict:
     """Seconds of the first and later panes with and without sampling, and the gap of the largest contrasts."""
     w = WORKLOADS[name]
@@ -107,7 +94,7 @@ def sampling_ablation(spark: SparkSession, sf_dir: str, name: str, sample: str,
         runs = {on: feed(rows, w, cfg, panes, sampling=on, vote_probability=0.1 if on else 0.0) for on in (False, True)}
         out = contrast.referenced(w.samples[sample], list(w.spec))
         cut = rows.where(w.samples[sample])
-        tests = {on: contrast.contrast_sample(spark, cut, s, cfg, out).where("significant") for on, s in runs.items()}
+        tests = {on: contrast.contrast_sample(spark, cut, s, cfg, out) for on, s in runs.items()}
         gap = metrics.ablation_gap(tests[False], tests[True])
         times = {on: metrics.pane_times(s.stats(spark)).first() for on, s in runs.items()}
     finally:

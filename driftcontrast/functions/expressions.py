@@ -5,6 +5,7 @@ from __future__ import annotations
 import math
 from collections.abc import Sequence
 
+import xxhash
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -56,33 +57,31 @@ def moved_face(old, new, days):
     return _choose(infinite, old, old + (new - old) / days)
 
 
-def score_age(days: Column, window: int) -> Column:
+def score_age(days, window: int):
     """1 for the newest pattern, 0 from the age of a window on."""
-    return 1 - F.least(days.cast("double"), F.lit(float(window))) / F.lit(float(window))
+    return 1 - _least(days * 1.0, float(window)) / float(window)
 
 
-def score_change(stored: Column, current: Column) -> Column:
+def score_change(stored, current):
     """0 for no change, 1 for a pattern that came or went."""
+    if not isinstance(stored, Column):
+        return abs(stored - current) / max(stored, current) if max(stored, current) else 0.0
     return F.coalesce(F.try_divide(F.abs(stored - current), F.greatest(stored, current)), F.lit(0.0))
 
 
-def score_votes(up: Column, down: Column, v_max: int, v_min: int) -> Column:
+def score_votes(up, down, v_max: int, v_min: int):
     """0 to 1; each side's votes count up to its maximum."""
-    up, down = F.least(up, F.lit(v_max)), F.least(down, F.lit(v_min))
-    return (F.lit(v_min) + up - down) / F.lit(float(v_max + v_min))
+    return (v_min + _least(up, v_max) - _least(down, v_min)) / float(v_max + v_min)
 
 
-def score_total(parts: Sequence[Column], weights: Sequence[float]) -> Column:
-    out = F.lit(0.0)
-    for p, w in zip(parts, weights, strict=True):
-        out = out + p * F.lit(w)
-    return out
+def score_total(parts: Sequence, weights: Sequence[float]):
+    return sum((p * w for p, w in zip(parts[1:], weights[1:], strict=True)), parts[0] * weights[0])
 
 
-def phi(score: Column, mean: Column, low: float, high: float, orientation: str = "intent") -> Column:
+def phi(score, mean, low: float, high: float, orientation: str = "intent"):
     """The probability to check a pattern again. As printed it falls with the score; what the text intends rises."""
     away = (score - mean) if orientation == "as_printed" else (mean - score)
-    return F.lit(low) + F.lit(high - low) / (1 + F.exp(away))
+    return low + (high - low) / (1 + (F.exp(away) if isinstance(away, Column) else math.exp(away)))
 
 
 def uniform(*keys: Column | str | int, seed: int) -> Column:
@@ -91,6 +90,14 @@ def uniform(*keys: Column | str | int, seed: int) -> Column:
     return F.pmod(F.xxhash64(*columns, F.lit(seed)), F.lit(1 << 53)) / F.lit(float(1 << 53))
 
 
+def uniform_of(text: str, number: int, seed: int) -> float:
+    """The same for a plain text and number."""
+    out = xxhash.xxh64_intdigest(text.encode(), seed=42)
+    for k in (number, seed):
+        out = xxhash.xxh64_intdigest(k.to_bytes(4, "little", signed=True), seed=out)
+    return out % (1 << 53) / float(1 << 53)
+
+
 def boxes_overlap(a: Column, b: Column) -> Column:
     """Whether two boxes (arrays of feature, lo, hi in one order) meet on every axis, borders included."""
     return F.forall(F.zip_with(a, b, lambda x, y: (x["lo"] <= y["hi"]) & (y["lo"] <= x["hi"])), lambda t: t)

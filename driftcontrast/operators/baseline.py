@@ -7,6 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from driftcontrast import schema
 from driftcontrast.config import Config
 from driftcontrast.functions.stats import chi2_critical, chi2_many, chi2_upper_bound, level_alpha
 from driftcontrast.operators import binning, mining
@@ -100,15 +101,35 @@ def one_vs_rest(df: DataFrame, column: str, features: Sequence[str], cfg: Config
 
 
 def whole_contrasts(df: DataFrame, predicate: str, spec: dict[str, str], cfg: Config) -> DataFrame:
-    """The comparator of the accuracy tables: adaptive bins found on the whole table, then the batch miner on one group against the rest."""
-    fitted = binning.fit(df, [binning.Combo((), (f,)) for f, k in spec.items() if k == "continuous"], cfg)
-    ready, meaning = mining.discretised(df.withColumn("_group", F.when(F.coalesce(F.expr(predicate), F.lit(False)), "sample").otherwise("rest")), fitted)
-    return mine_contrasts(ready, "_group", [f for f, k in spec.items() if k == "categorical" or f in meaning], cfg)
+    """The comparator of the accuracy tables: PATTERN, diff, chi2, dof, critical, supports of the sample and the rest.
 
-
-def mine_whole(df: DataFrame, spec: dict[str, str], cfg: Config) -> tuple[mining.Found, int]:
-    """Frequent itemsets of the whole table, no panes."""
-    return mining.mine(df, spec, cfg)
+    Adaptive bins of every combination are found on the whole table; then the batch miner's tests and prunings are put to
+    categorical itemsets and to the category tuples in those bins, the sample against the rest. Itemsets count where they
+    are frequent on either side.
+    """
+    spark = df.sparkSession
+    names = [f for f, k in spec.items() if k == "categorical"]
+    rows = df.select(*spec, F.coalesce(F.expr(predicate), F.lit(False)).alias("_in")).persist()  # read by each step
+    try:
+        sizes = list(rows.agg(F.count_if("_in"), F.count_if(~F.col("_in"))).first())
+        fitted = binning.fit(rows, binning.combos_of(spec, cfg.max_level), cfg)
+        flags = {"0": F.col("_in"), "1": ~F.col("_in")}
+        either = (F.col("cnt_0") > cfg.min_support * sizes[0]) | (F.col("cnt_1") > cfg.min_support * sizes[1])
+        found = []
+        for level in range(1, cfg.max_level + 1):
+            for part in mining.batches(mining.pairs(names, level), cfg.batch):
+                found += [(*Pattern.from_rows(r["items"]).head(), r["cnt_0"], r["cnt_1"]) for r in count_combos(rows, part, flags).where(either).collect()]
+        for r in binning.bin_counts(rows, fitted, flags, cfg.batch).where(either).collect() if fitted else []:  # at most 2 / min_support for each
+            c = fitted[r["k"]]
+            if r["bin"] is not None:
+                found.append((*binning.pattern_in(c, c.bins[r["bin"]], r["g"]).head(), r["cnt_0"], r["cnt_1"]))
+    finally:
+        rows.unpersist()
+    counted = spark.createDataFrame(found, f"{schema.PATTERN}, cnt_0 bigint, cnt_1 bigint")
+    tests = judged(counted, sizes, cfg, cfg.alpha) if all(sizes) else judged(counted.limit(0), [1, 1], cfg, cfg.alpha)
+    kept = tests.where("not rare and not few and large and significant")
+    supports = F.array(*(F.col(f"cnt_{k}") / F.lit(float(max(n, 1))) for k, n in enumerate(sizes)))
+    return kept.select("pattern_id", "combo_id", "level", "items", "diff", "chi2", "dof", "critical", supports.alias("supports"))
 
 
 def fixed_bins_table(df: DataFrame, features: Sequence[str], how: str, n: int) -> tuple[DataFrame, dict[str, dict[str, Item]]]:

@@ -27,7 +27,7 @@ from driftcontrast import schema
 from driftcontrast.config import Config
 from driftcontrast.functions.stats import chi2_critical, chi2_table
 from driftcontrast.plans.planner import batches
-from driftcontrast.schema import INF, Item, Pattern
+from driftcontrast.schema import INF, Item, Pattern, literal, quoted
 
 _SEP = "\x1f"
 REST = "\x1erest"
@@ -91,17 +91,22 @@ class Combo:
 
         return walk(self.root)
 
+    def category_sql(self) -> str:
+        if not self.categorical:
+            return "''"
+        return f"concat_ws({literal(_SEP)}, {', '.join(f'cast({quoted(c)} as string)' for c in self.categorical)})"
+
     def category(self) -> Column:
-        return F.concat_ws(_SEP, *(F.col(c).cast("string") for c in self.categorical)) if self.categorical else F.lit("")
+        return F.expr(self.category_sql())
 
-    def whole(self) -> Column:
+    def whole_sql(self) -> str:
         """Whether a row has every feature."""
-        out = F.lit(True)
-        for c in self.categorical:
-            out = out & F.col(c).isNotNull()
-        for x in self.continuous:
-            out = out & F.col(x).isNotNull() & ~F.isnan(F.col(x).cast("double"))
-        return out
+        parts = [f"{quoted(c)} is not null" for c in self.categorical]
+        parts += [f"{quoted(x)} is not null and not isnan(cast({quoted(x)} as double))" for x in self.continuous]
+        return " and ".join(parts) or "true"
+
+    def whole(self) -> Column:
+        return F.expr(self.whole_sql())
 
 
 def combos_of(features: dict[str, str], max_level: int) -> list[Combo]:
@@ -437,16 +442,31 @@ def bin_items(combo: Combo, region: Region) -> list[Item]:
 
 def frequent_bins(combo: Combo, total: int, cfg: Config) -> list[tuple[Pattern, int]]:
     """Frequent itemsets of a combination: each category tuple in each final bin."""
-    out = []
-    for r in combo.bins:
-        items = bin_items(combo, r)
-        for g, n in r.counts.items():
-            if g != REST and n > cfg.min_support * total:
-                values = g.split(_SEP) if combo.categorical else []
-                out.append((Pattern.of([*items, *(Item(f, v) for f, v in zip(combo.categorical, values, strict=True))]), n))
+    return [(pattern_in(combo, r, g), n) for r in combo.bins for g, n in r.counts.items() if g != REST and n > cfg.min_support * total]
+
+
+def bin_counts(df: DataFrame, combos: Sequence[Combo], flags: dict[str, Column], size: int) -> DataFrame:
+    """(k, bin, g, cnt_<flag>...) of the category tuples in the final bins of fitted combinations. One scan for each size of them."""
+    out = None
+    for part in batches(list(enumerate(combos)), size):
+        rows = []
+        for k, c in part:
+            boxes = (" or ".join("(" + " and ".join(Item(x, None, lo, hi).sql() for x, (lo, hi) in zip(c.continuous, box, strict=True)) + ")" for box in r.boxes) for r in c.bins)
+            place = " ".join(f"when {box} then {i}" for i, box in enumerate(boxes))
+            rows.append(f"case when {c.whole_sql()} then struct({k} as k, case {place} end as bin, {c.category_sql()} as g) end")
+        flags_ = [F.coalesce(v, F.lit(False)).alias(f) for f, v in flags.items()]
+        met = df.select(F.expr(f"explode(array_compact(array({', '.join(rows)})))").alias("r"), *flags_).select("r.*", *flags)
+        one = met.groupBy("k", "bin", "g").agg(*(F.count_if(f).alias(f"cnt_{f}") for f in flags))
+        out = one if out is None else out.unionByName(one)
     return out
 
 
+def pattern_in(combo: Combo, region: Region, g: str) -> Pattern:
+    """The itemset of a category tuple in a bin."""
+    values = g.split(_SEP) if combo.categorical else []
+    return Pattern.of([*bin_items(combo, region), *(Item(f, v) for f, v in zip(combo.categorical, values, strict=True))])
+
+
 def bins_table(spark, combos: Sequence[Combo], cfg: Config) -> DataFrame:
     """BINS of fitted combinations."""
     rows = []

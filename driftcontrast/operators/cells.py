@@ -22,7 +22,7 @@ from driftcontrast.config import Config
 from driftcontrast.operators import binning
 from driftcontrast.operators.binning import REST, Combo, Region
 from driftcontrast.plans.planner import batches
-from driftcontrast.schema import INF
+from driftcontrast.schema import INF, literal, quoted
 
 #: Values that the last step of an exact median may hold; a bracket of more is narrowed again.
 MOST_VALUES = 200_000
@@ -68,8 +68,8 @@ def frequent_categories(df: DataFrame, sets: Sequence[tuple[str, ...]], total: i
     """The frequent value tuples of sets of categories, at most 1 / min_support for each; all others count as one."""
     out: dict[tuple[str, ...], list[str]] = {}
     for part in batches(sorted(sets), cfg.batch):
-        rows = [F.when(Combo(s, ()).whole(), F.struct(F.lit(k).alias("k"), Combo(s, ()).category().alias("g"))) for k, s in enumerate(part)]
-        counted = df.select(F.explode(F.array_compact(F.array(*rows))).alias("r")).groupBy("r.k", "r.g").agg(F.count("*").alias("n"))
+        rows = ", ".join(f"case when {Combo(s, ()).whole_sql()} then struct({k} as k, {Combo(s, ()).category_sql()} as g) end" for k, s in enumerate(part))
+        counted = df.select(F.expr(f"explode(array_compact(array({rows})))").alias("r")).groupBy("r.k", "r.g").agg(F.count("*").alias("n"))
         for s in part:
             out[s] = []
         for r in counted.where(F.col("n") > cfg.min_support * total).collect():
@@ -119,20 +119,21 @@ def _count_and_split(rows: DataFrame, combos: list[Combo], with_sums: bool, edge
         d = len(c.continuous)
         grid = [coarse(edges[x], max(2, int(round((cfg.cells if d == 1 else 9 * cfg.cells) ** (1 / d))))) for x in c.continuous]
         grids.append(grid)
-        place, here = F.lit(0).cast("bigint"), F.lit(True)
+        place = "0L"
         for x, (step, own) in zip(c.continuous, grid, strict=True):
-            place = place * (len(own) + 1) + F.least(F.floor(F.col(names[x]) / step), F.lit(len(own)))
-            here = here & F.col(names[x]).isNotNull()
-        for f in c.categorical:
-            here = here & F.col(f).isNotNull()
-        g = F.when(c.category().isin(frequent[c.categorical]), c.category()).otherwise(REST) if c.categorical else F.lit("")
-        fields = [F.lit(k).alias("k"), place.cast("bigint").alias("place"), g.alias("g")]
+            place = f"({place} * {len(own) + 1} + least({names[x]} div {step}, {len(own)}))"
+        here = " and ".join([f"{names[x]} is not null" for x in c.continuous] + [f"{quoted(f)} is not null" for f in c.categorical])
+        g = "''"
+        if c.categorical:
+            some = ", ".join(map(literal, frequent[c.categorical])) or "null"
+            g = f"case when {c.category_sql()} in ({some}) then {c.category_sql()} else {literal(REST)} end"
+        fields = [f"{k} as k", f"{place} as place", f"{g} as g"]
         if with_sums:
-            fields += [(F.col(c.continuous[i]).cast("double") if i < d else F.lit(None).cast("double")).alias(f"x{i}") for i in range(most_axes)]
-        structs.append(F.when(here, F.struct(*fields)))
+            fields += [f"cast({quoted(c.continuous[i]) if i < d else 'null'} as double) as x{i}" for i in range(most_axes)]
+        structs.append(f"case when {here} then struct({', '.join(fields)}) end")
     pairs = list(combinations_with_replacement(range(most_axes), 2)) if with_sums else []
     more = [F.sum(f"x{i}").alias(f"s{i}") for i in range(most_axes) if with_sums] + [F.sum(F.col(f"x{i}") * F.col(f"x{j}")).alias(f"s{i}{j}") for i, j in pairs]
-    counted = rows.select(F.explode(F.array_compact(F.array(*structs))).alias("r")).select("r.*").groupBy("k", "place", "g").agg(F.count("*").alias("n"), *more)
+    counted = rows.select(F.expr(f"explode(array_compact(array({', '.join(structs)})))").alias("r")).select("r.*").groupBy("k", "place", "g").agg(F.count("*").alias("n"), *more)
     found = counted.toArrow().to_pydict()  # cells times frequent categories of each combination
     at = np.array(found["k"], np.int64)
     place, n = (np.array(found[c], np.int64) for c in ("place", "n"))

@@ -123,12 +123,13 @@ def population_size(sizes: DataFrame, window: int) -> DataFrame:
     return last.agg((F.avg("n_rows") * window).alias("population"))
 
 
-def contrast_sample(spark: SparkSession, sample: DataFrame, state: Stream, cfg: Config, exclude: Sequence[str] = (), scaled: bool = True) -> DataFrame:
+def contrast_sample(spark: SparkSession, sample: DataFrame, state: Stream, cfg: Config, exclude: Sequence[str] = (), scaled: bool = True, within: bool = False) -> DataFrame:
     """CONTRAST of a sample against the window, without a scan of history.
 
     Known itemsets are counted on their stored bins and compared with their stored support. The sample's own frequent
     itemsets that the store does not know are estimated in the reservoir (their bins are those found on the sample).
-    Chi-squared takes the population's size, or with scaled=False the reservoir's own for estimated ones.
+    Chi-squared takes the population's size, or with scaled=False the reservoir's own for estimated ones. within: the
+    sample's rows are rows of the window, so they are taken out of the population that they are compared with.
     """
     spec = {f: k for f, k in state.spec.items() if f not in exclude}
     sample = sample.select(*spec).cache()
@@ -145,6 +146,8 @@ def contrast_sample(spark: SparkSession, sample: DataFrame, state: Stream, cfg:
         rows += [(*p.head(), float(n), size, float(c), estimates[p.id] * size, "reservoir") for p, c in unknown]
     finally:
         sample.unpersist()
+    if within:
+        rows = [(*r[:5], max(0.0, r[5] - r[4]), r[6], min(max(0.0, r[5] - r[4]), max(0.0, r[7] - r[6])), r[8]) for r in rows]
     counted = spark.createDataFrame(rows, f"{schema.PATTERN}, n_sample double, n_population double, cnt_sample double, cnt_population double, source string")
     return tested(counted, cfg, F.col("source"))
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -54,6 +56,26 @@ def choose(scored: DataFrame, pane_id: int, cfg: Config) -> DataFrame:
     return met.withColumn("chosen", E.uniform("combo_id", pane_id, seed=cfg.seed) < F.col("phi"))
 
 
+def drawn(rows: Iterable[tuple[str, str, int, float, float]], votes: dict[str, tuple[int, int]], pane_id: int, cfg: Config) -> tuple[set[str], float]:
+    """The same for patterns that the driver holds (pattern_id, combo_id, days, support, last pane's support), without a job:
+    the chosen patterns and the mean probability."""
+    rows = list(rows)
+    score, groups = {}, {}
+    for name, combo, days, support, last in rows:
+        up, down = votes.get(name, (0, 0))
+        parts = E.score_age(days, cfg.window_panes), E.score_change(support, last), E.score_votes(up, down, cfg.v_max, cfg.v_min)
+        score[name] = E.score_total(parts, cfg.weights)
+        groups.setdefault(combo if cfg.draw == "combination" else name, []).append(name)
+    mean = sum(score.values()) / len(score)
+    chosen, total = set(), 0.0
+    for key, own in groups.items():
+        p = E.phi(sum(map(score.__getitem__, own)) / len(own), mean, cfg.phi_low, cfg.phi_high, cfg.orientation)
+        total += p * len(own)
+        if E.uniform_of(key, pane_id, cfg.seed) < p:
+            chosen |= set(own)
+    return chosen, total / len(score)
+
+
 def combo_score(scored: DataFrame, how: str = "max") -> DataFrame:
     """(combo_id, score) of feature combinations."""
     return scored.groupBy("combo_id").agg((F.max("score") if how == "max" else F.avg("score")).alias("score"))

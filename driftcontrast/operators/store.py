@@ -89,15 +89,15 @@ class Stream:
 
     # One pane
 
-    def chosen(self, spark: SparkSession, pane: int) -> tuple[set[str], float]:
+    def chosen(self, pane: int) -> tuple[set[str], float]:
         """The patterns to check in a pane, and the mean probability."""
         if not self.entries:
             return set(), 0.0
         if not self.sampling:
             return set(self.entries), 1.0
-        drawn = scoring.choose(scoring.with_scores(self.table(spark), self.votes, self.cfg), pane, self.cfg)
-        rows = drawn.select("pattern_id", "chosen", "phi").collect()  # as many as there are patterns
-        return {r.pattern_id for r in rows if r.chosen}, sum(r.phi for r in rows) / len(rows)
+        votes = {r.pattern_id: (r.up, r.down) for r in scoring.tally(self.votes).collect()} if self.votes is not None else {}  # one row for each pattern
+        held = ((e.pattern.id, e.pattern.combo_id, e.days, e.support, e.last_pane) for e in self.entries.values())
+        return scoring.drawn(held, votes, pane, self.cfg)
 
     def expired(self, e: Entry, estimates: dict[str, float], pane: int) -> float:
         if self.cfg.expired == "exact":
@@ -167,7 +167,7 @@ class Stream:
 
     def pane(self, df: DataFrame, pane: int) -> None:
         """Folds a pane into the store. df: the pane's rows, cached or written by the caller, since it is read several times."""
-        spark, cfg, start = df.sparkSession, self.cfg, time.time()
+        cfg, start = self.cfg, time.time()
         n = df.count()
         if not n:
             return
@@ -186,7 +186,7 @@ class Stream:
             self.admit(found, n, pane)
             checked = len(found)
         else:
-            picks, mean_phi = self.chosen(spark, pane)
+            picks, mean_phi = self.chosen(pane)
             checked = len(picks)
             cut_seconds = self.later(df, n, pane, picks)
         drawn = reservoir.draw(df.select(self.key, *self.spec), reservoir.reservoir_k(n, cfg), self.key, cfg.seed).drop(self.key)

@@ -1,4 +1,4 @@
-"""Supports of itemsets: of given ones by conditional counts, of all values by grouping sets; each in one scan."""
+"""Supports of itemsets: of given ones by conditions, of all values by grouping sets; each in one scan."""
 
 from __future__ import annotations
 
@@ -22,18 +22,23 @@ def wide_counts(df: DataFrame, patterns: Sequence[Pattern], where: Column | None
 
 
 def count_patterns(df: DataFrame, patterns: Sequence[Pattern], groups: dict[str, Column] | None = None, size: int = 200) -> list[dict]:
-    """Counts of patterns, whole or by group, in scans of at most size conditional counts. One row of numbers comes to the driver."""
+    """Counts of patterns, whole or by group, in scans of at most size patterns each.
+
+    A row becomes the numbers of the patterns that it holds, which are counted with partial aggregation: what is shuffled and
+    what comes to the driver is one row of counts for each pattern, and generated code grows by one condition for each.
+    """
     groups = groups or {"all": F.lit(True)}
+    flags = [F.coalesce(c, F.lit(False)).alias(f"g{i}") for i, c in enumerate(groups.values())]
+    counts = [F.count_if(f"g{i}").alias(f"c{i}") for i in range(len(groups))]
     out = [{"pattern": p} for p in patterns]
-    for part in batches(range(len(patterns)), max(1, size // len(groups))) if patterns else []:
-        held = [patterns[k].holds().alias(f"h{k}") for k in part]
-        flags = [F.coalesce(c, F.lit(False)).alias(f"g{i}") for i, c in enumerate(groups.values())]
-        exprs = [F.count_if(f"g{i}").alias(f"n{i}") for i in range(len(groups))]
-        exprs += [F.count_if(F.col(f"g{i}") & F.col(f"h{k}")).alias(f"c{i}_{k}") for i in range(len(groups)) for k in part]
-        row = df.select(*held, *flags).agg(*exprs).first()
+    for part in batches(range(len(patterns)), size):
+        held = ", ".join(f"case when {patterns[k].sql()} then {k} end" for k in part)
+        rows = df.select(F.expr(f"explode(array_compact(array(-1, {held})))").alias("k"), *flags).groupBy("k").agg(*counts).collect()
+        found = {r["k"]: [r[f"c{i}"] for i in range(len(groups))] for r in rows}
+        none = [0] * len(groups)
         for k in part:
             for i, g in enumerate(groups):
-                out[k][f"n_{g}"], out[k][f"cnt_{g}"] = row[f"n{i}"], row[f"c{i}_{k}"]
+                out[k][f"n_{g}"], out[k][f"cnt_{g}"] = found.get(-1, none)[i], found.get(k, none)[i]
     return out
 
 

@@ -32,6 +32,16 @@ CONTRAST_COLUMNS = (
 INF = math.inf
 
 
+def quoted(name: str) -> str:
+    """A column's name in SQL."""
+    return "`" + name.replace("`", "``") + "`"
+
+
+def literal(text: str) -> str:
+    """A string in SQL."""
+    return "'" + text.replace("\\", "\\\\").replace("'", "\\'") + "'"
+
+
 class Item(NamedTuple):
     """feature = value, or lo < feature <= hi."""
 
@@ -48,18 +58,17 @@ class Item(NamedTuple):
         bounds = (None, None) if self.value is not None else (self.lo, self.hi)
         return (self.feature, self.kind, self.value, *bounds)
 
-    def holds(self) -> Column:
-        """Whether a row has the item. Null and NaN have none."""
-        c = F.col(self.feature)
+    def sql(self) -> str:
+        """Whether a row has the item, as SQL: one text for a whole batch of conditions. Null and NaN have none."""
+        c = quoted(self.feature)
         if self.value is not None:
-            return F.coalesce(c.cast("string") == F.lit(self.value), F.lit(False))
-        x = c.cast("double")
-        inside = x.isNotNull() & ~F.isnan(x)
-        if self.lo != -INF:
-            inside &= x > F.lit(self.lo)
-        if self.hi != INF:
-            inside &= x <= F.lit(self.hi)
-        return F.coalesce(inside, F.lit(False))
+            return f"coalesce(cast({c} as string) = {literal(self.value)}, false)"
+        x = f"cast({c} as double)"
+        parts = [f"{x} > {self.lo!r}D"] * (self.lo != -INF) + [f"{x} <= {self.hi!r}D" if self.hi != INF else f"{x} is not null and not isnan({x})"]
+        return f"coalesce({' and '.join(parts)}, false)"
+
+    def holds(self) -> Column:
+        return F.expr(self.sql())
 
     def text(self) -> str:
         if self.value is not None:
@@ -100,8 +109,8 @@ class Pattern(NamedTuple):
         """The columns of PATTERN."""
         return (self.id, self.combo_id, len(self.items), [i.row() for i in self.items])
 
+    def sql(self) -> str:
+        return " and ".join(i.sql() for i in self.items) or "true"
+
     def holds(self) -> Column:
-        out = F.lit(True)
-        for i in self.items:
-            out = out & i.holds()
-        return out
+        return F.expr(self.sql())

@@ -1,10 +1,12 @@
+import shutil
+
 import pytest
 from pyspark.sql import functions as F
 
 from driftcontrast import experiments
 from driftcontrast.config import Config
 from driftcontrast.functions.expressions import running_support
-from driftcontrast.operators import boundary, contrast, metrics, reservoir, scoring, store, support
+from driftcontrast.operators import boundary, contrast, metrics, mining, reservoir, scoring, store, support
 from driftcontrast.operators.store import Entry, Stream
 from driftcontrast.schema import INF, VOTES, Item, Pattern
 from driftcontrast.sources.workloads import Workload
@@ -172,3 +174,72 @@ def test_a_feature_without_values_in_the_first_pane_enters_later(spark):
     state = store.run_stream(((p, rows(p)) for p in range(3)), {"c": "categorical", "x": "continuous"}, "id", Config(window_panes=3))
     found = {e.pattern.combo_id for e in state.entries.values()}
     assert {"x", "c,x"} <= found
+
+
+@pytest.mark.parametrize("draw", ["combination", "pattern"])
+def test_draws_on_the_driver_are_those_of_the_plan(spark, draw):
+    cfg = Config(window_panes=3, max_level=2, draw=draw)
+    state = run(spark, [0.2, 0.3, 0.25], cfg=cfg)
+    votes = spark.createDataFrame([("u", "c=new", -1, None), ("v", "k=1", 1, None), ("w", "k=1", 1, None)], VOTES)
+    state.votes = votes
+    for p in range(3, 9):
+        table = scoring.choose(scoring.with_scores(state.table(spark), votes, cfg), p, cfg).collect()
+        picks, mean = state.chosen(p)
+        assert picks == {r.pattern_id for r in table if r.chosen}
+        assert mean == pytest.approx(sum(r.phi for r in table) / len(table))
+
+
+def test_the_reservoir_is_read_from_its_own_files(spark, tmp_path):
+    """Five panes of a written population: no file of it is in the reservoir's plan, and it may even be gone."""
+    path = str(tmp_path / "population")
+    for p in range(5):
+        pane(spark, p, 0.3).withColumn("pane_id", F.lit(p).cast("bigint")).write.mode("append").partitionBy("pane_id").parquet(path)
+    rows = spark.read.parquet(path)
+    state = experiments.feed(rows, Workload(lambda s, d: rows, "id", SPEC, {}), Config(max_level=2, window_panes=3))
+    files = state.sample.inputFiles()
+    assert files and not any("population" in f for f in files) and all("reservoir/pane_id=" in f for f in files)
+    assert len(state.sample.inputFiles()) <= 5 and state.sample.count() == 3 * 20
+    shutil.rmtree(path)
+    spark.catalog.clearCache()
+    sample = spark.range(300).select(F.when(F.col("id") < 200, "new").otherwise("unseen").alias("c"), F.lit("1").alias("k"))
+    got = {r.pattern_id: r for r in contrast.contrast_sample(spark, sample, state, Config(max_level=2)).collect()}
+    assert got["c=unseen"].source == "reservoir" and got["c=new"].source == "store"
+
+
+def test_unknown_combinations_are_those_of_a_miner_run_anew(spark):
+    """Whatever was drawn, what is found of combinations without an entry is what mining the pane finds of them."""
+
+    def rows(p):
+        x = F.when(F.lit(p > 1), (F.col("id") % 100).cast("double"))
+        return pane(spark, p, 0.5).withColumns({"x": x, "late": F.when(F.lit(p > 1), (F.col("id") % 2).cast("string"))})
+
+    spec = {"c": "categorical", "late": "categorical", "x": "continuous"}
+    cfg = Config(window_panes=2, max_level=2, min_support=0.1)
+    state = store.run_stream(((p, rows(p)) for p in range(3)), spec, "id", cfg)
+    mined, n = mining.mine(rows(2), spec, cfg)
+    want = {p.id: c / n for p, c in mined if "x" in p.combo_id or "late" in p.combo_id}
+    got = {e.pattern.id: e.last_pane for e in state.entries.values() if "x" in e.pattern.combo_id or "late" in e.pattern.combo_id}
+    assert got == want and want
+
+
+def test_sampling_saves_scans(spark):
+    """The patterns that are not drawn are neither counted nor binned."""
+    counted = []
+    real = store.count_patterns
+
+    def note(df, patterns, *a, **k):
+        counted.append(len(patterns))
+        return real(df, patterns, *a, **k)
+
+    store.count_patterns = note
+    try:
+        spec = {"k": "categorical", "x": "continuous", "y": "continuous"}
+        rows = lambda p: spark.range(600).select((F.col("id") + 600 * p).alias("id"), (F.col("id") % 4).cast("string").alias("k"), (F.col("id") * 37 % 101).cast("double").alias("x"), (F.col("id") * 11 % 97).cast("double").alias("y"))
+        totals = []
+        for on in (True, False):
+            counted.clear()
+            store.run_stream(((p, rows(p)) for p in range(5)), spec, "id", Config(window_panes=3), sampling=on)
+            totals.append(sum(counted))
+    finally:
+        store.count_patterns = real
+    assert totals[0] < 0.8 * totals[1]
