@@ -52,7 +52,7 @@ EVENTS = """(SELECT event_id, ts, event_type, CAST(user_id % 10 AS VARCHAR) AS u
   CAST(json_extract_string(props, '$.k') AS DOUBLE) AS k, CAST(date_diff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS BIGINT) AS pane_id FROM events)"""
 ORDERS = """(SELECT o_orderkey, o_orderpriority, o_orderstatus, c_mktsegment, r_name, o_totalprice, c_acctbal, CAST(month(o_orderdate) AS DOUBLE) AS o_month,
   o_orderkey % 5 AS pane_id FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey)"""
-EMBEDDINGS = "(SELECT vec_id, " + ", ".join(f"CAST(embedding[{k}] AS DOUBLE) AS e{k}" for k in range(1, 17)) + ", CAST(label AS VARCHAR) AS label FROM embeddings)"
+EMBEDDINGS = "(SELECT vec_id, " + ", ".join(f"CAST(embedding[{k}] AS DOUBLE) AS e{k}" for k in range(1, 58)) + ", CAST(label AS VARCHAR) AS label FROM embeddings)"
 LINES = """(SELECT l_quantity, l_extendedprice, l_discount, l_tax, l_extendedprice / nullif(l_quantity, 0) AS unit_price,
   CAST(dayofyear(l_shipdate) AS DOUBLE) AS ship_day, l_returnflag, l_linestatus, l_orderkey FROM lineitem)"""
 DOCUMENTS = r"""(SELECT d.doc_id, lang, source, CAST(n_chars AS DOUBLE) AS n_chars, CAST(len(regexp_extract_all(text, '[^ \n]+')) AS DOUBLE) AS words,
@@ -279,10 +279,22 @@ MEDIAN = "(SELECT quantile_disc(value, 0.5) AS m FROM events)"
 
 @query(f"SELECT event_type, value > m AS above, count(*) AS n, round(count(*) / CAST((SELECT count(*) FROM events) AS DOUBLE), 6) AS support FROM events, {MEDIAN} GROUP BY 1, 2 HAVING count(*) > 0.05 * (SELECT count(*) FROM events)")
 def mixed_1cont_1cat_median(spark, d):
-    e = read(spark, d, "events")
-    m = e.agg(F.expr("percentile_disc(0.5) within group (order by value)").alias("m"), F.count("*").alias("all"))  # one row
-    counted = e.crossJoin(F.broadcast(m)).groupBy("event_type", (F.col("value") > F.col("m")).alias("above"), "all").agg(F.count("*").alias("n"))
-    return counted.where(F.col("n") > 0.05 * F.col("all")).select("event_type", "above", "n", F.round(F.col("n") / F.col("all"), 6).alias("support"))
+    """The first split of a mixed combination at the exact median, and what is frequent in it."""
+    e = read(spark, d, "events").select("event_type", "value")
+    c, total = split_once(e, "event_type", "value")
+    rows = [(p.items[0].value, p.items[1].lo != -INF, n, n / total) for p, n in binning.frequent_bins(c, total, Config())]
+    return spark.createDataFrame(rows, "event_type string, above boolean, n bigint, support double").withColumn("support", F.round("support", 6))
+
+
+def split_once(rows: DataFrame, category: str, x: str) -> tuple[binning.Combo, int]:
+    """A combination of a category and a feature, its two bins being those of one cut at the exact median."""
+    c = binning.fit(rows, [binning.Combo((), (x,))], Config())[0]
+    c = binning.Combo((category,), (x,), c.root, c.ranges, c.bins)
+    for r in binning.bin_counts(rows, [c], {"all": F.lit(True)}, 32).collect():  # two bins by categories
+        c.bins[r.bin].counts[r.g] = r.cnt_all
+    for r in c.bins:
+        r.counts.pop("", None)
+    return c, sum(r.n for r in c.bins)
 
 
 @query(f"""WITH c AS (SELECT value > m AS above, event_type, count(*) AS n FROM events, {MEDIAN} GROUP BY 1, 2),
@@ -290,12 +302,9 @@ def mixed_1cont_1cat_median(spark, d):
   p AS (SELECT above, list_reverse_sort(list(n / CAST(size AS DOUBLE))) AS shares FROM c JOIN s USING (event_type) GROUP BY above)
   SELECT above, round(1 - shares[2] / shares[1], 6) AS purity FROM p""")
 def purity_by_bin(spark, d):
-    e = read(spark, d, "events")
-    m = e.agg(F.expr("percentile_disc(0.5) within group (order by value)").alias("m"))  # one row
-    counted = e.crossJoin(F.broadcast(m)).groupBy((F.col("value") > F.col("m")).alias("above"), "event_type").agg(F.count("*").alias("n"))
-    sizes = e.groupBy("event_type").agg(F.count("*").alias("size"))
-    shares = counted.join(sizes, "event_type").groupBy("above").agg(F.sort_array(F.collect_list(F.col("n") / F.col("size")), asc=False).alias("s"))
-    return shares.select("above", F.round(1 - F.col("s")[1] / F.col("s")[0], 6).alias("purity"))
+    c, _ = split_once(read(spark, d, "events").select("event_type", "value"), "event_type", "value")
+    sizes = {g: sum(r.counts.get(g, 0) for r in c.bins) for g in c.bins[0].counts | c.bins[1].counts}
+    return spark.createDataFrame([(r.bounds[0][0] != -INF, round(binning.purity(r.counts, sizes), 6)) for r in c.bins], "above boolean, purity double")
 
 
 @query("SELECT p_size > 25 AS upper, round(corr(l_quantity, l_extendedprice), 6) AS r, count(*) AS n FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY 1")
@@ -559,6 +568,33 @@ for _name, _w in WORKLOADS.items():
         _key = f"contrast_{_name}" if _sample == "null" or len(_w.samples) == 1 else f"contrast_{_name}_{_sample}"
         query(level1_sql(VIEWS[_name], left_in(_name, _sample), _w.samples[_sample]), _key)(exact_query(_name, _sample))
 query(level1_sql(VIEWS["events"], left_in("events", "planted"), WORKLOADS["events"].samples["planted"], "all"), "contrast_events_versus_all")(exact_query("events", "planted", "all"))
+
+
+def pairs_sql(view: str, spec: dict[str, str], predicate: str, least: float = 0.05) -> str:
+    """Contrasts of two items each: categories, and sides of medians."""
+    cont = [f for f, k in spec.items() if k == "continuous"]
+    medians = ", ".join(f"quantile_disc({f}, 0.5) AS m_{f}" for f in cont) or "1 AS one"
+    cells = ", ".join(f"CASE WHEN {f} <= m_{f} THEN 'low' WHEN {f} > m_{f} THEN 'high' END AS {f}" if k == "continuous" else f"CAST({f} AS VARCHAR) AS {f}" for f, k in spec.items())
+    parts = " UNION ALL ".join(f"SELECT '{a},{b}' AS combo, {a} || ',' || {b} AS pair, CAST(count(*) FILTER (WHERE _in) AS DOUBLE) AS a, CAST(count(*) FILTER (WHERE NOT _in) AS DOUBLE) AS b FROM v WHERE {a} IS NOT NULL AND {b} IS NOT NULL GROUP BY {a}, {b}" for a, b in combinations(sorted(spec), 2))
+    return f"""WITH v AS (SELECT {cells}, coalesce({predicate}, FALSE) AS _in FROM {view} t, (SELECT {medians} FROM {view} u) q),
+ c AS ({parts}), z AS (SELECT CAST(count(*) FILTER (WHERE _in) AS DOUBLE) AS m, CAST(count(*) FILTER (WHERE NOT _in) AS DOUBLE) AS n FROM v)
+ SELECT combo, pair, CAST(a AS BIGINT) AS cnt_sample, CAST(b AS BIGINT) AS cnt_population, round(a / m, 6) AS sup_sample, round(b / n, 6) AS sup_population,
+ round((m + n) * power(a * (n - b) - b * (m - a), 2) / (m * n * (a + b) * (m + n - a - b)), 4) AS chi2, abs(a / m - b / n) > 0.1 AS large FROM c, z WHERE a > {least} * m OR b > {least} * n"""
+
+
+def pairs_query(name: str, sample: str) -> Query:
+    def run(spark, d):
+        w = WORKLOADS[name]
+        tests = contrast.contrast_exact(w.rows(spark, d), w.samples[sample], w.spec, Config(max_level=2)).where("level = 2")
+        side = lambda i: F.when(i["kind"] == "categorical", i["value"]).when(i["lo"] == F.lit(-INF), "low").otherwise("high")
+        whole = lambda c: F.col(c).cast("bigint").alias(c)
+        return tests.select(F.col("combo_id").alias("combo"), F.array_join(F.transform("items", side), ",").alias("pair"), whole("cnt_sample"), whole("cnt_population"), r6("sup_sample"), r6("sup_population"), F.round("chi2", 4).alias("chi2"), "large")
+
+    return run
+
+
+for _name, _sample in (("orders", "planted"), ("events", "planted"), ("lineitem", "planted"), ("documents", "natural"), ("star", "planted"), ("conversations", "natural")):
+    query(pairs_sql(VIEWS[_name], left_in(_name, _sample), WORKLOADS[_name].samples[_sample]), f"contrast_{_name}_pairs")(pairs_query(_name, _sample))
 _HOT = simulate.oven_sql(shift=2.0, shifted=7, divide="//").replace("from chips", f"from {CHIPS}")
 
 
@@ -663,18 +699,49 @@ def baseline_miner(spark, d):
     return baseline.mine_contrasts(banded(spark, d), GROUP, BASE_FEATURES, cfg).select("pattern_id", r6("diff"), F.round("chi2", 4).alias("chi2"))
 
 
-@query()
+def two_groups_sql(group: str) -> str:
+    """The batch miner on single items of one group against the rest."""
+    parts = " UNION ALL ".join(f"SELECT '{f}=' || {f} AS pattern_id, CAST(count(*) FILTER (WHERE {GROUP} = '{group}') AS DOUBLE) AS a, CAST(count(*) FILTER (WHERE {GROUP} <> '{group}') AS DOUBLE) AS b FROM v GROUP BY {f}" for f in BASE_FEATURES)
+    return f"""SELECT '{group}' AS sample, pattern_id, round(abs(a / m - b / n), 6) AS diff, round((m + n) * power(a * (n - b) - b * (m - a), 2) / (m * n * (a + b) * (m + n - a - b)), 4) AS chi2
+ FROM (WITH v AS (SELECT * FROM {BANDED} t) SELECT * FROM ({parts}) p, (SELECT CAST(count(*) FILTER (WHERE {GROUP} = '{group}') AS DOUBLE) AS m, CAST(count(*) FILTER (WHERE {GROUP} <> '{group}') AS DOUBLE) AS n FROM v) q) x
+ WHERE abs(a / m - b / n) > 0.1 AND least(m, n) / (m + n) * least(a + b, m + n - a - b) >= 5 AND (m + n) * power(a * (n - b) - b * (m - a), 2) > {chi2_critical(0.05, 1)} * m * n * (a + b) * (m + n - a - b)"""
+
+
+@query(" UNION ALL ".join(two_groups_sql(g) for g in SIDES))
 def baseline_one_vs_rest(spark, d):
+    """One run over all rows for each label: what questions cost without a store."""
     out = None
-    for v, rows in experiments.whole_runs(spark, d, "orders", "c_mktsegment", Config(max_level=1)).items():
-        one = rows.withColumn("sample", F.lit(v))
+    for v, rows in baseline.one_vs_rest(banded(spark, d), GROUP, BASE_FEATURES, Config(max_level=1)).items():
+        one = rows.select(F.lit(v).alias("sample"), "pattern_id", r6("diff"), F.round("chi2", 4).alias("chi2"))
         out = one if out is None else out.unionByName(one)
     return out
 
 
+def whole_sql(name: str, sample: str) -> str:
+    """Single items of the batch miner on bins, from the SQL of all single items."""
+    inside = f"coalesce({WORKLOADS[name].samples[sample]}, FALSE)"
+    sizes = f"(SELECT CAST(count(*) FILTER (WHERE {inside}) AS DOUBLE) AS m, CAST(count(*) FILTER (WHERE NOT {inside}) AS DOUBLE) AS n FROM {VIEWS[name]} t)"
+    return f"""SELECT feature, value, cut, sup_sample, sup_population, chi2 FROM ({level1_sql(VIEWS[name], left_in(name, sample), WORKLOADS[name].samples[sample])}) x, {sizes} z
+ WHERE large AND significant AND least(m, n) / (m + n) * least(cnt_sample + cnt_population, m + n - cnt_sample - cnt_population) >= 5"""
+
+
+def whole_items(spark, d, name: str, sample: str) -> DataFrame:
+    w = WORKLOADS[name]
+    rows = baseline.whole_contrasts(w.rows(spark, d), w.samples[sample], left_in(name, sample), Config(max_level=1))
+    i = F.col("items")[0]
+    side = F.when(i["kind"] == "categorical", i["value"]).when(i["lo"] == F.lit(-INF), "low").otherwise("high")
+    cut = F.when(i["kind"] == "continuous", F.round(F.when(i["lo"] == F.lit(-INF), i["hi"]).otherwise(i["lo"]), 6))
+    sides = [F.round(F.col("supports")[k], 6).alias(f"sup_{n}") for k, n in enumerate(("sample", "population"))]
+    return rows.select(i["feature"].alias("feature"), side.alias("value"), cut.alias("cut"), *sides, F.round("chi2", 4).alias("chi2"))
+
+
+for _name, _sample in (("orders", "planted"), ("lineitem", "planted"), ("embeddings", "planted"), ("documents", "planted"), ("star", "planted")):
+    query(whole_sql(_name, _sample), f"baseline_whole_{_name}")(lambda spark, d, n=_name, x=_sample: whole_items(spark, d, n, x))
+
+
 @query()
 def baseline_whole(spark, d):
-    """The batch miner on adaptive bins of the whole table."""
+    """The batch miner on adaptive bins of the whole table, pairs and joint bins included."""
     w = WORKLOADS["events"]
     return baseline.whole_contrasts(w.rows(spark, d), w.samples["planted"], w.spec, Config(max_level=2))
 
@@ -693,10 +760,11 @@ def versions(spark, d) -> tuple[DataFrame, DataFrame]:
         counted = rows.groupBy("user_id").agg(F.count("*").alias("support"))
         return counted.select(F.col("user_id").cast("string").alias("pattern_id"), F.when(F.col("support") > 3, "active").otherwise("candidate").alias("state"), "support")
 
-    return one(e.where(F.dayofmonth("ts") <= 15).where("event_type = 'error'")), one(e.where(F.dayofmonth("ts") > 15).where("event_type = 'error'"))
+    rare = e.where("event_type = 'error' and value > 100")
+    return one(rare.where(F.dayofmonth("ts") <= 15)), one(rare.where(F.dayofmonth("ts") > 15))
 
 
-_OLD, _NEW = (x.replace("SELECT * FROM events WHERE", "SELECT * FROM events WHERE event_type = 'error' AND") for x in (OLD, NEW))
+_OLD, _NEW = (x.replace("SELECT * FROM events WHERE", "SELECT * FROM events WHERE event_type = 'error' AND value > 100 AND") for x in (OLD, NEW))
 
 
 @query(f"""SELECT coalesce(a.pattern_id, b.pattern_id) AS pattern_id, CASE WHEN a.pattern_id IS NULL THEN 'added' WHEN b.pattern_id IS NULL THEN 'retired'
@@ -780,6 +848,20 @@ def oven_summary(spark, d):
     return simulate.oven_stream(spark).groupBy("oven", "response").agg(F.count("*").alias("n"), F.round(F.avg("temperature"), 4).alias("mean"))
 
 
+OVEN_CELLS = f"(SELECT oven, response, CASE WHEN temperature <= m THEN 'low' ELSE 'high' END AS temperature FROM {VIEWS['ovens']} t, (SELECT quantile_disc(temperature, 0.5) AS m FROM {VIEWS['ovens']} u) q)"
+
+
+@query(" UNION ALL ".join(f"SELECT {' || chr(32) || '.join(f"'{f}=' || {f}" for f in c)} AS item, count(*) AS n, round(count(*) / 6000.0, 6) AS support FROM {OVEN_CELLS} x GROUP BY {', '.join(c)} HAVING count(*) > 300" for level in (1, 2) for c in combinations(sorted(simulate.SPEC), level)))
+def oven_items(spark, d):
+    """Frequent itemsets of the oven line, of one and two items, with the temperature on either side of its median."""
+    rows = simulate.oven_stream(spark).select(*simulate.SPEC)
+    ready, meaning = mining.discretised(rows, binning.fit(rows, [binning.Combo((), ("temperature",))], Config()))
+    counted = support.count_combos(ready, [c for level in (1, 2) for c in mining.pairs(list(simulate.SPEC), level)])
+    side = lambda i: F.when(~i["feature"].isin(list(meaning)), i["value"]).when(i["value"].like("temperature<=%"), "low").otherwise("high")
+    name = F.array_join(F.transform("items", lambda i: F.concat(i["feature"], F.lit("="), side(i))), " ")
+    return counted.where("cnt > 300").select(name.alias("item"), F.col("cnt").alias("n"), F.round(F.col("cnt") / 6000, 6).alias("support"))
+
+
 @query("SELECT CAST(user_id % 3 + 1 AS VARCHAR) AS oven, count(*) AS n, count(*) FILTER (WHERE event_type = 'error') AS failed FROM events GROUP BY 1")
 def oven_overlay(spark, d):
     return simulate.oven_overlay(read(spark, d, "events")).groupBy("oven").agg(F.count("*").alias("n"), F.count_if(F.col("response") == "1").alias("failed"))
@@ -800,6 +882,15 @@ def stream_store_exact(spark, d):
     return experiments.feed(WORKLOADS["events"].rows(spark, d), WORKLOADS["events"], Config(expired="exact", max_level=1), sampling=False).table(spark)
 
 
+@query(" UNION ALL ".join(f"SELECT '{f}=' || {f} AS pattern_id, round(count(*) / CAST((SELECT count(*) FROM {EVENTS} WHERE pane_id >= 25) AS DOUBLE), 6) AS support FROM {EVENTS} WHERE pane_id >= 25 GROUP BY {f} HAVING count(*) > 0.05 * (SELECT count(*) FROM {EVENTS} WHERE pane_id >= 25)" for f in ("event_type",)))
+def stream_store_categories(spark, d):
+    """Active categorical itemsets after all days, with the window's exact supports."""
+    w = WORKLOADS["events"]
+    spec = {"event_type": "categorical"}
+    state = experiments.feed(w.rows(spark, d), experiments.Workload(w.rows, w.key, spec, w.samples), Config(expired="exact", max_level=1), sampling=False)
+    return state.table(spark).where("state = 'active'").select("pattern_id", r6("support"))
+
+
 @query()
 def stream_rebuild(spark, d):
     """The store mined anew from the window at each pane: what updating saves."""
@@ -823,10 +914,10 @@ def oven_questions(spark, d):
 
 @query()
 def whole_comparison(spark, d):
-    """True and false contrasts of the store against the whole table, for three workloads."""
-    rows = [experiments.compare_with_whole(spark, d, n, s, Config(max_level=1)) for n, s in (("conversations", "natural"), ("lineitem", "planted"), ("ovens", "failed"))]
-    keep = ("workload", "sample", "tp", "fp", "fn")
-    return spark.createDataFrame([tuple(r[k] for k in keep) for r in rows], "workload string, sample string, tp int, fp int, fn int")
+    """True and false contrasts of the store against the batch miner on the whole table, for the five stand-ins."""
+    rows = [experiments.compare_with_whole(spark, d, n, s, Config(max_level=level)) for n, s, level in experiments.COMPARED]
+    keep = ("workload", "sample", "tp", "fp", "fn", "store_seconds", "whole_seconds")
+    return spark.createDataFrame([tuple(r[k] for k in keep) for r in rows], "workload string, sample string, tp int, fp int, fn int, store_seconds double, whole_seconds double")
 
 
 @query()
@@ -880,14 +971,12 @@ def sql_functions(spark, d):
 
 @query()
 def support_sweep(spark, d):
-    """Frequent itemsets by least support, over all panes of a stand-in."""
-    w, rows = WORKLOADS["conversations"], []
-    data = w.rows(spark, d).cache()
-    for s in (0.05, 0.1, 0.2, 0.3):
-        state = experiments.feed(data, w, Config(min_support=s))
-        rows.append((s, sum(e.state == "active" for e in state.entries.values()), len(state.entries)))
-    data.unpersist()
-    return spark.createDataFrame(rows, "min_support double, active bigint, held bigint")
+    """Seconds of a pane and frequent single items by least support, over all panes of the five stand-ins."""
+    rows = []
+    for name, _, _ in experiments.COMPARED:
+        for s, (seconds, active, held) in experiments.sweep_support(spark, d, name, Config(max_level=1)).items():
+            rows.append((name, s, seconds, active, held))
+    return spark.createDataFrame(rows, "workload string, min_support double, pane_seconds double, active bigint, held bigint")
 
 
 @query()

@@ -31,14 +31,18 @@ def feed(rows: DataFrame, w: Workload, cfg: Config, panes: list[int] | None = No
     return run_stream(held(), w.spec, w.key, cfg, **how)
 
 
-def sweep_support(spark: SparkSession, sf_dir: str, name: str, cfg: Config, supports=(0.05, 0.1, 0.2, 0.3)) -> dict[float, float]:
-    """Mean seconds for a pane, by least support."""
+def sweep_support(spark: SparkSession, sf_dir: str, name: str, cfg: Config, supports=(0.05, 0.1, 0.2, 0.3)) -> dict[float, tuple[float, int, int]]:
+    """Mean seconds for a pane, active itemsets and all held ones, by least support."""
     w = WORKLOADS[name]
-    rows = w.rows(spark, sf_dir).cache()
+    rows, out = w.rows(spark, sf_dir).cache(), {}
     try:
-        return {s: feed(rows, w, cfg.with_(min_support=s)).stats(spark).agg(F.avg("seconds")).first()[0] for s in supports}
+        for s in supports:
+            state = feed(rows, w, cfg.with_(min_support=s))
+            seconds = [r[6] for r in state.log]
+            out[s] = (sum(seconds) / max(1, len(seconds)), sum(e.state == "active" for e in state.entries.values()), len(state.entries))
     finally:
         rows.unpersist()
+    return out
 
 
 def expose(spark: SparkSession, state: Stream, contrasts: DataFrame | None = None) -> None:
@@ -57,8 +61,9 @@ def ranges_of(df: DataFrame, spec: dict[str, str]) -> dict[str, tuple[float, flo
     return {f: (float(row[f"a_{f}"]), float(row[f"b_{f}"])) for f in names}
 
 
-#: Stand-ins of the published data sets, with the sample that is asked about.
-COMPARED = [("orders", "planted"), ("embeddings", "planted"), ("lineitem", "planted"), ("documents", "natural"), ("star", "planted")]
+#: Stand-ins of the published data sets, with the sample that is asked about and the longest itemsets; 57 continuous
+#: features have 1,596 pairs, which no published run of minutes had either.
+COMPARED = [("orders", "planted", 2), ("embeddings", "planted", 1), ("lineitem", "planted", 2), ("documents", "planted", 2), ("star", "planted", 2)]
 
 
 def compare_with_whole(spark: SparkSession, sf_dir: str, name: str, sample: str, cfg: Config, sampling: bool = True) -> dict:
@@ -127,8 +132,8 @@ def date_feature_lesson(spark: SparkSession, cfg: Config, downs: int = 10) -> tu
     """Mean re-check probability of patterns with the date before and after users vote them down."""
     w = WORKLOADS["ovens"]
     spec = {**w.spec, "date": "categorical"}
-    rows = simulate.oven_stream(spark, batches=2)
-    state = feed(rows, Workload(w.rows, w.key, spec, w.samples), cfg, [0, 1])
+    rows = simulate.oven_stream(spark)
+    state = feed(rows, Workload(w.rows, w.key, spec, w.samples), cfg)
     before = scoring.with_scores(state.table(spark), None, cfg)
     dated = before.where("combo_id like '%date%'").select("pattern_id")
     votes = dated.crossJoin(spark.range(downs)).select(F.col("id").cast("string").alias("user_id"), "pattern_id", F.lit(-1).alias("vote"), F.current_timestamp().alias("at"))
@@ -148,9 +153,3 @@ def population_choice(spark: SparkSession, sf_dir: str, cfg: Config, predicate:
         out[name] = contrast.found(contrast.contrast_exact(part, predicate, w.spec, cfg)).count()
     rows.unpersist()
     return out
-
-
-def whole_runs(spark: SparkSession, sf_dir: str, name: str, column: str, cfg: Config) -> dict[str, DataFrame]:
-    """One whole-table run for each label: what three questions cost without a store."""
-    w = WORKLOADS[name]
-    return baseline.one_vs_rest(w.rows(spark, sf_dir), column, [f for f, k in w.spec.items() if k == "categorical"], cfg)

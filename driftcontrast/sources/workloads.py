@@ -31,7 +31,7 @@ def orders_mixed(spark: SparkSession, d: str) -> DataFrame:
     return star.select("o_orderkey", "o_orderpriority", "o_orderstatus", "c_mktsegment", "r_name", "o_totalprice", "c_acctbal", F.month("o_orderdate").cast("double").alias("o_month"), (F.col("o_orderkey") % 5).alias("pane_id"))
 
 
-def embedding_wide(spark: SparkSession, d: str, n: int = 16) -> DataFrame:
+def embedding_wide(spark: SparkSession, d: str, n: int = 57) -> DataFrame:
     v = read(spark, d, "embeddings")
     return v.select("vec_id", *(F.col("embedding")[k].cast("double").alias(f"e{k + 1}") for k in range(n)), F.col("label").cast("string").alias("label"), (F.col("vec_id") % 5).alias("pane_id"))
 
@@ -100,7 +100,7 @@ WORKLOADS: dict[str, Workload] = {
         orders_mixed, "o_orderkey", {"o_orderpriority": CAT, "o_orderstatus": CAT, "c_mktsegment": CAT, "r_name": CAT, "o_totalprice": CONT, "c_acctbal": CONT, "o_month": CONT},
         {"null": "o_orderpriority = '1-URGENT'", "planted": "(o_totalprice > 400000 and c_mktsegment = 'BUILDING') or o_totalprice > 450000"},
     ),
-    "embeddings": Workload(embedding_wide, "vec_id", {f"e{k}": CONT for k in range(1, 17)}, {"null": "label = '6'", "planted": "label = '6' and e1 < 0"}),
+    "embeddings": Workload(embedding_wide, "vec_id", {f"e{k}": CONT for k in range(1, 58)}, {"null": "label = '6'", "planted": "label = '6' and e1 < 0"}),
     "lineitem": Workload(lineitem_numeric, "line", dict.fromkeys(("l_quantity", "l_extendedprice", "l_discount", "l_tax", "unit_price", "ship_day"), CONT), {"null": "l_returnflag = 'R'", "planted": "unit_price > 5000"}),
     "documents": Workload(
         document_measures, "doc_id", {"lang": CAT, "source": CAT} | dict.fromkeys(("n_chars", "words", "lines", "digit_share", "upper_share", "mark_share"), CONT),
