@@ -1,4 +1,5 @@
 import random
+import time
 from itertools import product
 
 import pytest
@@ -52,3 +53,44 @@ def test_table(spark):
     rows = spark.createDataFrame([(1, "u", PAGE, "t"), (2, "u", None, "t"), (2, "u", None, "t")], "page_id long, url string, html string, text string")
     got = sorted((r.page_id, r.n_chars) for r in pages.with_main_text(rows).collect())
     assert got == [(1, len(pages.main_text(PAGE))), (2, 0), (2, 0)]
+
+
+LONG = "This is the text of the article, which is long enough to be taken. It has two sentences."
+
+
+@pytest.mark.parametrize(
+    "html",
+    [
+        f"<html><head><title>t</title><meta charset=x><body><article><p>{LONG}</p></article>",
+        f"<html><head><title>t</title><p>{LONG}</p>",
+        f"<html><body class='sidebar-left has-header'><p>{LONG}</p></body>",
+        f"<article class='post comments-open'><p>{LONG}</p></article>",
+        f"<main class='with-sidebar'><div class='content no-sidebar'><p>{LONG}</p></div></main>",
+        f"<article><p title='a > b'>{LONG}</p><script>if (a < b) '</p>'</script><noscript>turn it on</noscript></article>",
+        f"<article><p>{LONG}</p><template><p>{LONG}</template></article>",
+    ],
+)
+def test_the_text_is_found(html):
+    assert pages.main_text(html) == LONG
+
+
+def test_formulas_and_drawings_stay_and_controls_go():
+    html = f"<article><p>{LONG} Here <math><mi>x</mi></math> and <svg><title>no</title><text>label</text></svg> are.</p><select><option>one</select></article>"
+    assert pages.main_text(html) == f"{LONG} Here x and label are."
+    assert pages.main_text(f"<article class='comment'><p>{LONG}</p></article>") == ""
+
+
+@pytest.mark.parametrize(
+    "html",
+    ["<!" * 200_000, "</" * 200_000, "<a " * 200_000, "<a b=\"" * 100_000, "<a b='>" * 100_000, "<span>w</b>" * 60_000, "<b><div>" + "<span>w" * 50_000 + "</b>" * 50_000,
+     "<span>" * 50_000 + "<p>x</p>" * 50_000, "<noscript>x" * 60_000, "<script" * 100_000, "<li>x" * 60_000, "<p>Some text here. </p><nav>link</nav>" * 10_000],
+)
+def test_long_broken_pages_take_linear_time(html):
+    start = time.process_time()
+    pages.main_text(html)
+    assert time.process_time() - start < 6
+
+
+def test_empty_table(spark):
+    none = spark.createDataFrame([], "page_id long, url string, html string")
+    assert pages.with_main_text(none).count() == 0
