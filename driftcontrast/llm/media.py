@@ -3,7 +3,8 @@
 A JPEG does not keep samples, but it keeps every quantised coefficient, so a payload is stored with one byte in
 each coefficient (the format's unit): the first of 64 in the block's DC coefficient, 63 in its AC coefficients. All
 tables are ordinary baseline tables. Their code lengths are chosen so that code and amplitude of a coefficient take a
-constant number of bits, which lets numpy decode whole scans at once; any other table takes the bit-by-bit decoder.
+constant number of bits, which lets numpy decode whole scans at once; any other table, colour (of which the luminance is
+kept) and restart intervals take the bit-by-bit decoder.
 
 The payload is the text's UTF-8 (null: empty), filled with spaces up to a positive multiple of 192. Equal texts give
 equal files. Sizes up to 65,528 pixels a side, so 4 GB of payload, fit.
@@ -13,6 +14,7 @@ from __future__ import annotations
 
 import hashlib
 import math
+import re
 import struct
 import zlib
 from functools import lru_cache
@@ -33,6 +35,9 @@ def payload(text: bytes | None) -> bytes:
     return raw + b" " * (max(1, -(-len(raw) // UNIT)) * UNIT - len(raw))
 
 
+SCAN_END, RESTART = re.compile(b"\xff[^\x00\xd0-\xd7\xff]"), re.compile(b"\xff+[\xd0-\xd7]")
+
+
 def segment(mark: int, body: bytes) -> bytes:
     return struct.pack(">BBH", 0xFF, mark, len(body) + 2) + body
 
@@ -96,12 +101,13 @@ def encode(data: bytes) -> bytes:
 
 
 def parse(jpeg: bytes) -> dict:
-    """Markers of a baseline greyscale JPEG: sizes, tables, comment, and the scan without stuffed bytes."""
+    """Markers of a baseline JPEG: sizes, tables, components, comment, and the first scan that holds the luminance (the first
+    component) without stuffed bytes, cut at its restart markers."""
     if jpeg[:2] != b"\xff\xd8":
         raise ValueError("no JPEG")
-    at, out = 2, {"huffman": {}, "quant": {}}
+    at, out = 2, {"huffman": {}, "quant": {}, "restart": 0}
     while True:
-        if jpeg[at] != 0xFF:
+        if jpeg[at : at + 1] != b"\xff":
             raise ValueError(f"no marker at {at}")
         mark, size = jpeg[at + 1], int.from_bytes(jpeg[at + 2 : at + 4], "big")
         body = jpeg[at + 4 : at + 2 + size]
@@ -115,8 +121,9 @@ def parse(jpeg: bytes) -> dict:
                 out["quant"][body[0] & 15], body = body[1:65], body[65:]
         elif mark == 0xC0:
             precision, out["height"], out["width"], parts = struct.unpack(">BHHB", body[:6])
-            if (precision, parts) != (8, 1):
-                raise ValueError("only 8-bit greyscale")
+            if precision != 8:
+                raise ValueError("only 8 bits are baseline")
+            out["parts"] = [(body[6 + 3 * k], body[7 + 3 * k] >> 4, body[7 + 3 * k] & 15) for k in range(parts)]
             out["table"] = body[8]
         elif 0xC1 <= mark <= 0xCF and mark not in (0xC4, 0xC8, 0xCC):
             raise ValueError("only baseline")
@@ -127,13 +134,27 @@ def parse(jpeg: bytes) -> dict:
                 out["huffman"][body[0]] = (counts, body[17 : 17 + n])
                 body = body[17 + n :]
         elif mark == 0xDD:
-            if int.from_bytes(body, "big"):
-                raise ValueError("restart intervals are not read")
+            out["restart"] = int.from_bytes(body, "big")
         elif mark == 0xDA:
-            out["dc"], out["ac"] = body[2] >> 4, 0x10 | body[2] & 15
-            break
-    end = jpeg.rindex(b"\xff\xd9")
-    out["scan"] = jpeg[at:end].replace(b"\xff\x00", b"\xff")
+            end = SCAN_END.search(jpeg, at)
+            if not end:
+                raise ValueError("the scan has no end")
+            own = [(body[1 + 2 * k], body[2 + 2 * k] >> 4, 0x10 | body[2 + 2 * k] & 15) for k in range(body[0])]
+            if out["parts"][0][0] in [c for c, _, _ in own]:
+                break
+            at = end.start()
+        elif mark == 0xD9:
+            raise ValueError("no scan holds the luminance")
+    shape = {c: (h, v) for c, h, v in out["parts"]}
+    out["scan_parts"] = [(c == out["parts"][0][0], *shape[c], dc, ac) for c, dc, ac in own]
+    _, _, _, out["dc"], out["ac"] = next(p for p in out["scan_parts"] if p[0])
+    raw = jpeg[at : end.start()]
+    out["stretches"] = [x.replace(b"\xff\x00", b"\xff") for x in (RESTART.split(raw) if out["restart"] else [raw])]
+    most = [max(p[k] for p in out["parts"]) for k in (1, 2)]
+    _, h, v = out["parts"][0]
+    #: Blocks of the luminance, across and down, and the most samples of any component.
+    out["wide"], out["high"] = -(-(-(-out["width"] * h // most[0])) // 8), -(-(-(-out["height"] * v // most[1])) // 8)
+    out["most"] = most
     return out
 
 
@@ -141,41 +162,80 @@ def amplitude(size: int, bits: int) -> int:
     return bits if size and bits >> (size - 1) else bits - (1 << size) + 1
 
 
-def slow_blocks(scan: bytes, n: int, dc: dict, ac: dict) -> np.ndarray:
-    """Coefficients in zigzag order, decoded bit by bit; for any baseline tables."""
-    bits = np.unpackbits(np.frombuffer(scan, np.uint8))
-    at, last, out = 0, 0, np.zeros((n, 64), np.int32)
+class Bits:
+    """Reads codes and amplitudes of a scan bit by bit; past the end there are ones, as fill bits are."""
 
-    def symbol(codes: dict) -> int:
-        nonlocal at
+    def __init__(self, data: bytes):
+        self.bits, self.at = np.unpackbits(np.frombuffer(data, np.uint8)).tolist(), 0
+
+    def take(self, size: int) -> int:
+        own = self.bits[self.at : self.at + size]
+        self.at += size
+        v = 0
+        for bit in own:
+            v = v << 1 | bit
+        return (v + 1 << size - len(own)) - 1 if len(own) < size else v
+
+    def symbol(self, codes: dict) -> int:
         code = 0
         for size in range(1, 17):
-            code, at = code << 1 | int(bits[at]), at + 1
+            code = code << 1 | (self.bits[self.at] if self.at < len(self.bits) else 1)
+            self.at += 1
             if (size, code) in codes:
                 return codes[size, code]
         raise ValueError("no such code")
 
-    def take(size: int) -> int:
-        nonlocal at
-        v = int("".join(map(str, bits[at : at + size])) or "0", 2)
-        at += size
-        return v
-
-    for block in out:
-        size = symbol(dc)
-        last = block[0] = last + amplitude(size, take(size))
+    def block(self, dc: dict, ac: dict, last: int) -> list[int]:
+        """One block in zigzag order; last: the DC coefficient before it."""
+        out = [0] * 64
+        size = self.symbol(dc)
+        out[0] = last + amplitude(size, self.take(size))
         k = 1
         while k < 64:
-            run, size = divmod(symbol(ac), 16)
+            run, size = divmod(self.symbol(ac), 16)
             if not size and run != 15:
                 break
             k += run
-            if size:
-                block[k] = amplitude(size, take(size))
+            if size and k < 64:
+                out[k] = amplitude(size, self.take(size))
             k += 1
+        return out
+
+
+def slow_blocks(scan: bytes, n: int, dc: dict, ac: dict) -> np.ndarray:
+    """Coefficients of one component in zigzag order, decoded bit by bit; for any baseline tables."""
+    bits, last, out = Bits(scan), 0, np.zeros((n, 64), np.int32)
+    for k in range(n):
+        out[k] = bits.block(dc, ac, last)
+        last = int(out[k, 0])
     return out
 
 
+def scan_blocks(info: dict) -> np.ndarray:
+    """The luminance's coefficients of any baseline scan: interleaved or not, with or without restarts."""
+    parts = [(luma, h, v, canonical(*info["huffman"][dc]), canonical(*info["huffman"][ac])) for luma, h, v, dc, ac in info["scan_parts"]]
+    if len(parts) == 1:  # a component alone has no units of several blocks
+        parts = [(True, 1, 1, *parts[0][3:])]
+        across, down = info["wide"], info["high"]
+    else:
+        across, down = (-(-info[side] // (8 * most)) for side, most in zip(("width", "height"), info["most"], strict=True))
+    h, v = next((h, v) for luma, h, v, _, _ in parts if luma)
+    grid = np.zeros((down * v, across * h, 64), np.int32)
+    each = info["restart"] or across * down
+    for s, stretch in enumerate(info["stretches"]):
+        bits, last = Bits(stretch), [0] * len(parts)
+        for unit in range(s * each, min(across * down, (s + 1) * each)):
+            row, column = divmod(unit, across)
+            for k, (luma, wide, high, dc, ac) in enumerate(parts):
+                for j in range(high):
+                    for i in range(wide):
+                        block = bits.block(dc, ac, last[k])
+                        last[k] = block[0]
+                        if luma:
+                            grid[row * high + j, column * wide + i] = block
+    return grid[: info["high"], : info["wide"]].reshape(-1, 64)
+
+
 def fast_blocks(scan: bytes, n: int, dc: dict, ac: dict) -> np.ndarray | None:
     """The same where every code with its amplitude takes a constant number of bits; else None."""
     totals = {size + s for (size, _), s in dc.items()}
@@ -210,14 +270,19 @@ def fast_blocks(scan: bytes, n: int, dc: dict, ac: dict) -> np.ndarray | None:
 
 
 def blocks(info: dict) -> np.ndarray:
-    n = -(-info["width"] // 8) * -(-info["height"] // 8)
-    dc, ac = (canonical(*info["huffman"][info[k]]) for k in ("dc", "ac"))
-    got = fast_blocks(info["scan"], n, dc, ac)
-    return slow_blocks(info["scan"], n, dc, ac) if got is None else got
+    """The luminance's coefficients, block by block in rows."""
+    if len(info["scan_parts"]) == 1 and not info["restart"]:
+        dc, ac = (canonical(*info["huffman"][info[k]]) for k in ("dc", "ac"))
+        got = fast_blocks(info["stretches"][0], info["wide"] * info["high"], dc, ac)
+        if got is not None:
+            return got
+    return scan_blocks(info)
 
 
 def stored_bytes(info: dict, coefficients: np.ndarray) -> bytes:
-    """The payload of a file that encode() made."""
+    """The payload of a file that encode() made; nothing of any other, whose comment names no length."""
+    if not info.get("comment", b"").isdigit():
+        return b""
     data = np.empty(coefficients.shape, np.uint8)
     data[:, 0] = coefficients[:, 0] + 128
     ac = coefficients[:, 1:]
@@ -229,7 +294,7 @@ def thumbnail(info: dict, coefficients: np.ndarray) -> np.ndarray:
     """Luminance of each block from its DC coefficient alone."""
     step = info["quant"][info["table"]][0]
     mean = coefficients[:, 0] * step / 8 + 128
-    return np.clip(np.rint(mean), 0, 255).astype(np.uint8).reshape(-(-info["height"] // 8), -1)
+    return np.clip(np.rint(mean), 0, 255).astype(np.uint8).reshape(info["high"], info["wide"])
 
 
 def thumbnail_hash(thumb: np.ndarray, side: int = 8) -> str:
@@ -256,11 +321,16 @@ def with_media(docs: DataFrame, drop: tuple[str, ...] = ()) -> DataFrame:
 
 
 def read_media(media: DataFrame, drop: tuple[str, ...] = ()) -> DataFrame:
-    """Reads the media column back: payload digests, dimensions, thumbnail hash."""
+    """Reads the media column back: payload digests, dimensions, thumbnail hash. Null media has nulls. Any baseline JPEG is
+    read, colour and restart intervals included; one that encode() did not make has an empty payload."""
 
     def work(batch: pa.RecordBatch) -> list:
         out: list[list] = [[] for _ in range(8)]
         for jpeg in batch.column("media").to_pylist():
+            if jpeg is None:
+                for own in out:
+                    own.append(None)
+                continue
             info = parse(jpeg)
             found = blocks(info)
             data = stored_bytes(info, found)
