@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import ctypes
-import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -14,9 +13,8 @@ from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_type
 
 from driftcontrast.shipping import ship as send
+from driftcontrast.sources.tables import shared_dir
 
-#: Used only where spark.checkpoint.dir is unset, as in tests.
-OWN_SHARED = "file:///tmp/checkpoints/driftcontrast"
 
 #: Bytes of text that one step in Python holds at a time. A longer text is one step of its own.
 STEP_BYTES = 1 << 20
@@ -37,12 +35,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession, what: str) -> str:
-    """A new path in the folder that driver and executors share."""
-    top = spark.conf.get("spark.checkpoint.dir", None) or OWN_SHARED
-    return f"{top.rstrip('/')}/{what}-{uuid.uuid4().hex}"
-
-
 def written(df: DataFrame, what: str) -> DataFrame:
     """df as a Parquet table in the shared folder: cuts lineage, survives lost executors."""
     path = shared_dir(df.sparkSession, what)

@@ -12,14 +12,18 @@ item_id) count once. Documents are rows: repeated rows give repeated results.
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Callable
+from functools import partial
 
 import ahocorasick
 import numpy as np
 import pyarrow as pa
+import pyarrow.parquet as pq
+from pyarrow import fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from driftcontrast.llm.common import add_columns, field, octets, table
+from driftcontrast.llm.common import add_columns, field, octets, shared_dir, table
 
 WINDOW = 10
 #: UTF-8 bytes of benchmark text that one automaton may cover; about 30 times this is its size in memory.
@@ -92,17 +96,28 @@ def places(text: bytes, ranges: np.ndarray) -> list[list[int]]:
     return [[int(point[begin[a]]), int(point[end[b - 1]])] for a, b in ranges]
 
 
-def blocks(benchmark: DataFrame, limit: int = BLOCK_BYTES) -> list[list[tuple[str, bytes]]]:
-    """The items in blocks of at most about limit bytes. The total is checked before anything comes to the driver."""
+def blocks(benchmark: DataFrame, limit: int = BLOCK_BYTES) -> list[Callable[[], list[tuple[str, bytes]]]]:
+    """Ways to get the items, in blocks of about limit bytes. The total is checked before anything comes to the driver: one
+    block goes with the task's code, several are written to the shared folder, from which a task reads its own alone."""
     items = benchmark.where("item_id is not null and text is not null").select(
         F.col("item_id").cast("string").alias("item_id"), F.col("text").cast("string").alias("text")
     )
     total = items.agg(F.sum(F.octet_length("text") + 16)).first()[0] or 0
     n = -(-total // limit) or 1
-    deal = F.pmod(F.xxhash64("item_id"), F.lit(n))
-    return [
-        [(r.item_id, r.text.encode()) for r in (items.where(deal == k) if n > 1 else items).collect()] for k in range(n)
-    ]
+    if n == 1:
+        held = [(r.item_id, r.text.encode()) for r in items.collect()]  # at most limit bytes
+        return [lambda: held]
+    folder = shared_dir(benchmark.sparkSession, "benchmark")
+    items.withColumn("block", F.pmod(F.xxhash64("item_id"), F.lit(n))).write.partitionBy("block").parquet(folder)
+
+    def read(k: int) -> list[tuple[str, bytes]]:
+        system, path = pafs.FileSystem.from_uri(f"{folder}/block={k}")
+        if system.get_file_info(path).type == pafs.FileType.NotFound:
+            return []
+        part = pq.read_table(path, filesystem=system, columns=["item_id", "text"], partitioning=None).to_pydict()
+        return [(i, t.encode()) for i, t in zip(part["item_id"], part["text"], strict=True)]
+
+    return [partial(read, k) for k in range(n)]
 
 
 def find_overlap(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, limit: int = BLOCK_BYTES, drop=()) -> DataFrame:
@@ -114,7 +129,7 @@ def find_overlap(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, limi
     for k, items in enumerate(parts):
 
         def make(items=items, k=k):
-            auto = automaton(items, size)
+            auto = automaton(items(), size)
 
             def work(batch: pa.RecordBatch) -> list:
                 texts = octets(batch, "text")

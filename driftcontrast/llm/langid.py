@@ -4,9 +4,8 @@ A text is cut into windows of WINDOW bytes that cover all of it. In each window
 forwards and one backwards; a softmax over both states labels every byte, and a document's probabilities are the mean
 over its bytes. Thousands of windows are read side by side, so that each step is a few array operations.
 
-Training is backpropagation through time on a bounded sample of rows outside the held-out fold (SAMPLE_ROWS rows,
-chosen by a hash of doc_id, SAMPLE_CHARS characters of each from a place chosen by a hash). The model has a fixed size and
-goes to the tasks with their code.
+Training is backpropagation through time on windows of a bounded sample of rows outside the held-out fold (SAMPLE_ROWS
+whole texts, chosen by a hash of doc_id). The model has a fixed size and goes to the tasks with their code.
 
 Null texts and texts without a letter are `und` with score 0. Where no labelled row can be learned from, so is all.
 """
@@ -25,7 +24,7 @@ from driftcontrast.llm.common import add_columns, field, held_out, octets, some,
 UNKNOWN = "und"
 WINDOW = 96
 HIDDEN = 8
-SAMPLE_ROWS, SAMPLE_CHARS = 3000, 2000
+SAMPLE_ROWS = 3000
 #: Training: windows in a batch, steps, length of a training window, rate.
 BATCH, STEPS, TRAIN_WINDOW, RATE = 256, 260, 48, 0.02
 #: Windows that are read side by side.
@@ -204,12 +203,10 @@ def train(rows: list[tuple[bytes, str]], steps: int = STEPS, seed: int = 5) -> N
 
 
 def sample(docs: DataFrame, rows: int = SAMPLE_ROWS) -> list[tuple[bytes, str]]:
-    """Parts of at most so many labelled texts outside the held-out fold, chosen by a hash of doc_id."""
-    room = F.greatest(F.length("text") - SAMPLE_CHARS, F.lit(0)) + 1
-    part = F.expr("substring(text, cast(1 + pmod(xxhash64(doc_id), room) as int), %d)" % SAMPLE_CHARS)
+    """At most so many labelled texts outside the held-out fold, whole, chosen by a hash of doc_id."""
     known = docs.where("text is not null and lang is not null and doc_id is not null").where(~held_out())
-    cut = known.withColumn("room", room).select("doc_id", part.alias("text"), "lang")
-    return [(r.text.encode(), r.lang) for r in some(cut, rows, "doc_id", 2).orderBy("doc_id", "text", "lang").collect()]
+    chosen = some(known.select("doc_id", "text", "lang"), rows, "doc_id", 2)
+    return [(r.text.encode(), r.lang) for r in chosen.orderBy("doc_id", "text", "lang").collect()]  # at most SAMPLE_ROWS rows
 
 
 def with_language(docs: DataFrame, net: Network | None, drop: tuple[str, ...] = ()) -> DataFrame:
