@@ -70,7 +70,7 @@ def count(keys: DataFrame, cells: list[Cell]) -> dict[Cell, list]:
         rest = max(width - DIGIT, 0)
         digit = prefix(half, rest).bitwiseAND(F.lit((1 << min(DIGIT, width)) - 1)).cast("int")
         counted = (
-            keys.join(wanted, on & (F.col("_k1") == F.col("k1")) if inner else on)
+            keys.select("size", "_k1", "_k2").join(wanted, on & (F.col("_k1") == F.col("k1")) if inner else on)
             .groupBy("cell", digit.alias("digit"))
             .agg(F.sum("size").alias("bytes"), F.min("_k1").alias("a"), F.max("_k1").alias("b"))
         )
@@ -118,12 +118,12 @@ def sliced(keys: DataFrame, cuts: list[tuple[int, int]]) -> DataFrame:
         here = own.get(d, [])
         rows.append((d, base, here))
         base += len(here)
-    table = spark.createDataFrame(rows, "digit int, base int, cuts array<struct<a: bigint, b: bigint>>")
+    table = spark.createDataFrame(rows, "_d int, _base int, _cuts array<struct<a: bigint, b: bigint>>")
     digit = prefix(F.col("_k1"), 64 - DIGIT).cast("int")
     passed = lambda c: (c.a < F.col("_k1")) | ((c.a == F.col("_k1")) & (c.b <= F.col("_k2")))
-    joined = keys.withColumn("_digit", digit).join(F.broadcast(table), F.col("_digit") == F.col("digit"))
-    n = F.when(F.size("cuts") == 0, 0).otherwise(F.size(F.filter("cuts", passed)))
-    return joined.withColumn("_slice", F.col("base") + n).drop("_digit", "digit", "base", "cuts")
+    joined = keys.withColumn("_digit", digit).join(F.broadcast(table), F.col("_digit") == F.col("_d"))
+    n = F.when(F.size("_cuts") == 0, 0).otherwise(F.size(F.filter("_cuts", passed)))
+    return joined.withColumn("_slice", F.col("_base") + n).drop("_digit", "_d", "_base", "_cuts")
 
 
 def assign(keys: DataFrame, shards: int = SHARDS, tolerance: float = TOLERANCE, slice_rows: int = SLICE_ROWS) -> DataFrame:

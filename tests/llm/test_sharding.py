@@ -52,3 +52,12 @@ def test_documents_are_written_by_shard(spark, docs_of, tmp_path):
     sharding.write_shards(docs, str(tmp_path / "shards"), 4)
     back = spark.read.parquet(str(tmp_path / "shards"))
     assert back.count() == 100 and back.select("shard").distinct().count() == 4
+
+
+def test_rows_without_doc_id_and_clashing_names(docs_of):
+    docs = docs_of([(None, "a"), (None, "a"), (None, None), (3, "x" * 400_000), (3, "b")], "cell string")
+    names = ("digit", "base", "cuts", "p", "k1", "a", "rows")
+    for n in names:
+        docs = docs.selectExpr("*", f"'x' as {n}")
+    got = sharding.assign(sharding.keyed(docs).drop("text"), shards=3).collect()
+    assert len(got) == 5 and gapless(got) and all(r[n] == "x" for r in got for n in names)
