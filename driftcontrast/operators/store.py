@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 import time
 from dataclasses import dataclass, field
 
@@ -76,6 +77,24 @@ class Stream:
     def stats(self, spark: SparkSession) -> DataFrame:
         return spark.createDataFrame(self.log, schema.PANE_STATS)
 
+    def saved(self) -> str:
+        """What the store's table does not hold, as JSON: sizes of panes, counts of the window by pattern, the rows' folder."""
+        rings = {e.pattern.id: [[p, *c] for p, c in e.ring.items()] for e in self.entries.values() if e.ring and self.cfg.expired == "exact"}
+        return json.dumps({"sizes": [[p, n] for p, n in self.sizes.items()], "rings": rings, "folder": self.folder})
+
+    def restored(self, table: DataFrame, saved: str) -> Stream:
+        """The stream after the version of a table and what was saved with it; the reservoir is read from its files."""
+        kept = json.loads(saved)
+        self.sizes, self.folder = {p: n for p, n in kept["sizes"]}, kept["folder"]
+        rings = kept["rings"]
+        for r in table.collect():  # one row for each pattern
+            p = Pattern.from_rows(r["items"])
+            ring = {q: (c, n) for q, c, n in rings.get(p.id, [])}
+            self.entries[p.id] = Entry(p, r["state"], r["support"], r["actual_support"], r["last_pane_support"], r["first_pane"], r["days_in_store"], r["last_checked"], ring)
+        if self.folder and self.sizes:
+            self.sample = read_reservoir(table.sparkSession, f"{self.folder}/reservoir", max(self.sizes), self.cfg)
+        return self
+
     def population(self) -> float:
         """Rows that the window stands for: its panes times their mean size."""
         last = [self.sizes[p] for p in sorted(self.sizes)[-self.cfg.window_panes :]]

@@ -13,6 +13,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import pandas as pd
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
@@ -21,7 +22,7 @@ from pyspark.sql.streaming.stateful_processor import StatefulProcessor, Stateful
 from driftcontrast import schema
 from driftcontrast.config import Config
 from driftcontrast.operators import contrast
-from driftcontrast.operators.store import Stream, commit
+from driftcontrast.operators.store import Stream, commit, load
 from driftcontrast.shipping import ship
 
 
@@ -65,15 +66,28 @@ class PaneFold:
     late_rows: int = 0
     seen_batches: set[int] = field(default_factory=set)
 
+    def resume(self, spark: SparkSession) -> PaneFold:
+        """Takes up the newest version that was committed before, if there is one: store, reservoir, panes folded."""
+        try:
+            kept = spark.read.parquet(f"{self.versions}-state")
+        except AnalysisException:  # nothing was folded yet
+            return self
+        last = kept.orderBy(F.desc("version")).first()  # one row for each pane that was folded
+        self.state.restored(load(spark, self.versions, last["version"]), last["state"])
+        self.folded, self.newest, self.late_rows = last["version"], last["version"], last["late_rows"]
+        return self
+
     def __call__(self, rows: DataFrame, batch_id: int) -> None:
         if batch_id in self.seen_batches:
             return
-        staged = rows.withColumn("pane_id", self.pane.cast("bigint")).where("pane_id is not null").withColumn("batch", F.lit(batch_id))
-        if self.folded is not None:
-            self.late_rows += staged.where(F.col("pane_id") <= self.folded).count()
-            staged = staged.where(F.col("pane_id") > self.folded)
-        staged.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("pane_id", "batch").parquet(self.staging)
-        top = staged.agg(F.max("pane_id")).first()[0]
+        staged = rows.withColumn("pane_id", self.pane.cast("bigint")).where("pane_id is not null").withColumn("batch", F.lit(batch_id)).persist()
+        try:
+            folded = self.folded if self.folded is not None else -(1 << 62)
+            late, top = staged.agg(F.count_if(F.col("pane_id") <= folded), F.max(F.when(F.col("pane_id") > folded, F.col("pane_id")))).first()
+            self.late_rows += late
+            staged.where(F.col("pane_id") > folded).write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("pane_id", "batch").parquet(self.staging)
+        finally:
+            staged.unpersist()
         if top is not None:
             self.newest = top if self.newest is None else max(self.newest, top)
             self.fold(rows.sparkSession, self.newest - 1 - self.lateness)
@@ -93,6 +107,8 @@ class PaneFold:
             self.state.pane(own, p)
             own.unpersist()
             commit(self.state.table(spark), self.versions, p)
+            # Last of all, so that a version without it was never finished and its pane is folded again.
+            commit(spark.createDataFrame([(self.state.saved(), self.late_rows)], "state string, late_rows bigint"), f"{self.versions}-state", p)
         # Panes without a row are past as well: what comes for them now is late.
         self.folded = until if self.folded is None else max(self.folded, until)
 

@@ -47,6 +47,28 @@ def test_late_rows_are_counted_and_replays_do_no_harm(spark, tmp_path):
     assert sink.late_rows == rows.where(day_index("ts", "2024-01-01").isin(1, 4)).count()
 
 
+def test_a_restart_takes_up_where_the_last_one_ended(spark, tmp_path):
+    rows = files(spark, str(tmp_path / "in"), days=4)
+    day = day_index("ts", "2024-01-01")
+
+    def sink(name, cfg):
+        return PaneFold(Stream(SPEC, "event_id", cfg), str(tmp_path / f"{name}-staged"), str(tmp_path / f"{name}-versions"), day, cfg=cfg)
+
+    for expired in ("exact", "reservoir"):
+        cfg = Config(max_level=1, window_panes=2, expired=expired)
+        one = sink(f"one-{expired}", cfg).resume(spark)
+        two = sink(f"two-{expired}", cfg)
+        for k in range(4):
+            two = sink(f"two-{expired}", cfg).resume(spark)  # a new process for each micro-batch
+            for s in (one, two):
+                s(rows.where(day == k), k)
+        for s in (one, two):
+            s.finish(spark)
+        state = [{e.pattern.id: (e.state, e.support, e.days) for e in s.state.entries.values()} for s in (one, two)]
+        assert state[0] == state[1] and state[0] and one.folded == two.folded == 3 and two.late_rows == 0
+        assert one.state.sample.count() == two.state.sample.count() > 0
+
+
 def test_watermark_needs_instants_and_drops_repeats(spark, tmp_path):
     rows = files(spark, str(tmp_path / "in"), days=3)
     again = stream.source(spark, str(tmp_path / "in"), rows.schema, "ts")
