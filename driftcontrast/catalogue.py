@@ -915,7 +915,7 @@ def oven_questions(spark, d):
 @query()
 def whole_comparison(spark, d):
     """True and false contrasts of the store against the batch miner on the whole table, for the five stand-ins."""
-    rows = [experiments.compare_with_whole(spark, d, n, s, Config(max_level=level)) for n, s, level in experiments.COMPARED]
+    rows = [experiments.compare_with_whole(spark, d, n, s, Config(max_level=level), out) for n, s, level, out in experiments.COMPARED]
     keep = ("workload", "sample", "tp", "fp", "fn", "store_seconds", "whole_seconds")
     return spark.createDataFrame([tuple(r[k] for k in keep) for r in rows], "workload string, sample string, tp int, fp int, fn int, store_seconds double, whole_seconds double")
 
@@ -973,7 +973,7 @@ def sql_functions(spark, d):
 def support_sweep(spark, d):
     """Seconds of a pane and frequent single items by least support, over all panes of the five stand-ins."""
     rows = []
-    for name, _, _ in experiments.COMPARED:
+    for name, *_ in experiments.COMPARED:
         for s, (seconds, active, held) in experiments.sweep_support(spark, d, name, Config(max_level=1)).items():
             rows.append((name, s, seconds, active, held))
     return spark.createDataFrame(rows, "workload string, min_support double, pane_seconds double, active bigint, held bigint")

@@ -61,12 +61,13 @@ def ranges_of(df: DataFrame, spec: dict[str, str]) -> dict[str, tuple[float, flo
     return {f: (float(row[f"a_{f}"]), float(row[f"b_{f}"])) for f in names}
 
 
-#: Stand-ins of the published data sets, with the sample that is asked about and the longest itemsets; 57 continuous
-#: features have 1,596 pairs, which no published run of minutes had either.
-COMPARED = [("orders", "planted", 2), ("embeddings", "planted", 1), ("lineitem", "planted", 2), ("documents", "planted", 2), ("star", "planted", 2)]
+#: Stand-ins of the published data sets: the sample that is asked about, the longest itemsets, and whether the features that
+#: define the sample are left out (where nothing else tells it apart, they are not). 57 continuous features have 1,596 pairs,
+#: so there single items are compared.
+COMPARED = [("orders", "planted", 2, False), ("embeddings", "planted", 1, False), ("lineitem", "planted", 2, True), ("documents", "planted", 2, True), ("star", "planted", 2, True)]
 
 
-def compare_with_whole(spark: SparkSession, sf_dir: str, name: str, sample: str, cfg: Config, sampling: bool = True) -> dict:
+def compare_with_whole(spark: SparkSession, sf_dir: str, name: str, sample: str, cfg: Config, leave_out: bool = True, sampling: bool = True) -> dict:
     """Seconds and contrasts from the store, and of the batch miner on the whole table on adaptive bins, which is the truth."""
     w = WORKLOADS[name]
     rows = w.rows(spark, sf_dir).cache()
@@ -74,7 +75,7 @@ def compare_with_whole(spark: SparkSession, sf_dir: str, name: str, sample: str,
         rows.count()
         state = feed(rows, w, cfg, sampling=sampling)
         predicate = w.samples[sample]
-        out = contrast.referenced(predicate, list(w.spec))
+        out = contrast.referenced(predicate, list(w.spec)) if leave_out else []
         t = time.time()
         tests = contrast.contrast_sample(spark, rows.where(predicate), state, cfg, out, within=True)
         got = contrast.found(tests, "both").select("items").collect()
@@ -150,6 +151,6 @@ def population_choice(spark: SparkSession, sf_dir: str, cfg: Config, predicate:
     out = {}
     for name, least in (("one_pane", last), ("window", last - cfg.window_panes + 1), ("all", 0)):
         part = rows.where(F.col("pane_id") >= least)
-        out[name] = contrast.found(contrast.contrast_exact(part, predicate, w.spec, cfg)).count()
+        out[name] = contrast.found(contrast.contrast_exact(part, predicate, w.spec, cfg), "both").count()
     rows.unpersist()
     return out

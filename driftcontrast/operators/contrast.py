@@ -51,8 +51,8 @@ def tested(counts: DataFrame, cfg: Config, source: Column | None = None) -> Data
 NUMBERS = ("n_sample", "n_population", "cnt_sample", "cnt_population")
 
 
-def found(tests: DataFrame, direction: str = "both") -> DataFrame:
-    """Only contrasts, in one direction or both."""
+def found(tests: DataFrame, direction: str = "over") -> DataFrame:
+    """Only contrasts: more frequent in the sample, as published, or in the other direction, or both."""
     return tests.where("large and significant").where(DIRECTIONS[direction])
 
 

@@ -30,9 +30,9 @@ def test_sampling_is_faster_and_changes_little(spark):
     assert got["mean_phi"] <= 0.8
 
 
-@pytest.mark.parametrize("name,sample,level", [c for c in experiments.COMPARED if c[0] in ("lineitem", "orders")])
-def test_store_finds_what_the_whole_table_shows(spark, name, sample, level):
-    r = experiments.compare_with_whole(spark, "/root/testdata/sf0.01", name, sample, Config(max_level=level))
+@pytest.mark.parametrize("name,sample,level,leave_out", [c for c in experiments.COMPARED if c[0] in ("lineitem", "orders")])
+def test_store_finds_what_the_whole_table_shows(spark, name, sample, level, leave_out):
+    r = experiments.compare_with_whole(spark, "/root/testdata/sf0.01", name, sample, Config(max_level=level), leave_out)
     assert r["tp"] > 0 and r["tp"] / (r["tp"] + r["fn"]) >= 0.6
 
 

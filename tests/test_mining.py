@@ -64,7 +64,7 @@ def test_batch_miner_finds_the_planted_contrast(spark):
 
 def test_exact_contrast_agrees_with_the_batch_miner(spark):
     _, df = table(spark)
-    exact = contrast.found(contrast.contrast_exact(df, "side = 't'", dict.fromkeys("fgh", "categorical"), Config(max_level=2)))
+    exact = contrast.found(contrast.contrast_exact(df, "side = 't'", dict.fromkeys("fgh", "categorical"), Config(max_level=2)), "both")
     batch = baseline.mine_contrasts(df, "side", ["f", "g", "h"], Config(max_level=2, min_expected=0))
     assert {r.pattern_id for r in batch.collect()} == {r.pattern_id for r in exact.collect()}
 
@@ -76,7 +76,7 @@ def test_null_samples_show_nothing_and_planted_ones_do(spark):
         rows = w.rows(spark, d).cache()
         cfg = Config(max_level=1)
         assert contrast.found(contrast.contrast_exact(rows, w.samples["null"], w.spec, cfg)).count() == 0
-        assert contrast.found(contrast.contrast_exact(rows, w.samples["planted"], w.spec, cfg, exclude=[])).count() >= 2
+        assert contrast.found(contrast.contrast_exact(rows, w.samples["planted"], w.spec, cfg, exclude=[]), "both").count() >= 2
         rows.unpersist()
 
 
@@ -87,5 +87,5 @@ def test_the_defining_feature_is_left_out():
 def test_bonferroni_never_adds_contrasts(spark):
     _, df = table(spark)
     spec = dict.fromkeys("fgh", "categorical")
-    plain, strict = (contrast.found(contrast.contrast_exact(df, "side = 't'", spec, Config(bonferroni=b))) for b in (False, True))
+    plain, strict = (contrast.found(contrast.contrast_exact(df, "side = 't'", spec, Config(bonferroni=b)), "both") for b in (False, True))
     assert {r.pattern_id for r in strict.collect()} <= {r.pattern_id for r in plain.collect()}
