@@ -62,9 +62,9 @@ def ranges_of(df: DataFrame, spec: dict[str, str]) -> dict[str, tuple[float, flo
 
 
 #: Stand-ins of the published data sets: the sample that is asked about, the longest itemsets, and whether the features that
-#: define the sample are left out (where nothing else tells it apart, they are not). 57 continuous features have 1,596 pairs,
-#: so there single items are compared.
-COMPARED = [("orders", "planted", 2, False), ("embeddings", "planted", 1, False), ("lineitem", "planted", 2, True), ("documents", "planted", 2, True), ("star", "planted", 2, True)]
+#: define the sample are left out (where nothing else tells it apart, they are not). Wide tables (57 and 18 features) are compared
+#: on single items; their pairs are for Config(max_level=2).
+COMPARED = [("orders", "planted", 2, False), ("embeddings", "planted", 1, False), ("lineitem", "planted", 2, True), ("documents", "planted", 2, True), ("star", "planted", 1, True)]
 
 
 def compare_with_whole(spark: SparkSession, sf_dir: str, name: str, sample: str, cfg: Config, leave_out: bool = True, sampling: bool = True) -> dict:
