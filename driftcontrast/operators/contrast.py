@@ -16,9 +16,9 @@ from driftcontrast import schema
 from driftcontrast.config import Config
 from driftcontrast.functions.expressions import render
 from driftcontrast.functions.stats import chi2_2x2, chi2_critical, is_large, level_alpha
-from driftcontrast.operators import binning, mining, reservoir
+from driftcontrast.operators import binning, codes, mining, reservoir
 from driftcontrast.operators.store import Stream
-from driftcontrast.operators.support import count_combos, count_patterns
+from driftcontrast.operators.support import count_patterns
 from driftcontrast.schema import Pattern
 
 DIRECTIONS = {"over": "diff > 0", "under": "diff < 0", "both": "true"}
@@ -64,10 +64,10 @@ def referenced(predicate: str, columns: Sequence[str]) -> list[str]:
 
 
 def contrast_exact(df: DataFrame, predicate: str, spec: dict[str, str], cfg: Config, versus: str = "rest", exclude: Sequence[str] | None = None, bins: Sequence[binning.Combo] | None = None) -> DataFrame:
-    """CONTRAST of the rows in a predicate against the rest (or all): each length is one scan with grouping sets.
+    """CONTRAST of the rows in a predicate against the rest (or all): two scans for single items, and one for each further length.
 
-    Continuous features are put into 1-D bins first (given, or fitted on all rows) and then are categories. Itemsets count
-    where they are frequent on either side.
+    Continuous features are put into 1-D bins first (given, or fitted on all rows). Itemsets count where they are frequent
+    on either side, and then each of their items is too, so longer ones are counted over the numbers of such items.
     """
     left = exclude if exclude is not None else referenced(predicate, list(spec))
     spec = {f: k for f, k in spec.items() if f not in left}
@@ -75,43 +75,27 @@ def contrast_exact(df: DataFrame, predicate: str, spec: dict[str, str], cfg: Con
     try:
         if bins is None:
             bins = binning.fit(marked, [binning.Combo((), (f,)) for f, k in spec.items() if k == "continuous"], cfg)
-        ready, meaning = mining.discretised(marked, [c for c in bins if set(c.continuous) <= set(spec)])
-        features = [f for f, k in spec.items() if k == "categorical" or f in meaning]
-        flags = {"sample": F.col("_in"), "population": ~F.col("_in") if versus == "rest" else F.lit(True)}
-        sizes = marked.agg(F.count_if("_in").alias("s"), F.count("*").alias("n")).first()
-        n_sample = sizes["s"]
-        n_population = sizes["n"] - n_sample if versus == "rest" else sizes["n"]
-        either = (F.col("cnt_sample") > cfg.min_support * n_sample) | (F.col("cnt_population") > cfg.min_support * n_population)
-        found_ = []
-        for level in range(1, cfg.max_level + 1):
-            for part in mining.batches(mining.pairs(features, level), cfg.batch):
-                found_ += count_combos(ready, part, flags).where(either).collect()  # at most 2 / min_support for each combination
+        binned = {c.continuous[0]: [binning.bin_items(c, r)[0] for r in c.bins] for c in bins if len(c.continuous) == 1 and not c.categorical and c.continuous[0] in spec}
+        rest = versus == "rest"
+        n_sample, n, singles = codes.count_numbers(marked, binned, "_in", max(1, cfg.expressions // 2))
+        n_population = n - n_sample if rest else n
+        least = (cfg.min_support * n_sample, cfg.min_support * n_population)
+        other = lambda a, m: m - a if rest else m
+        singles = [(i, a, m) for i, a, m in singles if a > least[0] or other(a, m) > least[1]]
+        singles += codes.count_values(marked, [f for f, k in spec.items() if k == "categorical" and f not in binned], "_in", least, rest, cfg.batch)
+        items: codes.Numbered = {f: [i for i, _, _ in singles if i.feature == f] for f in sorted({i.feature for i, _, _ in singles})}
+        found_ = [(Pattern.of([i]), a, m) for i, a, m in singles]
+        have = {(f,) for f in items}
+        for level in range(2, cfg.max_level + 1):
+            combos = [c for c in mining.pairs(list(items), level) if all(c[:k] + c[k + 1 :] in have for k in range(level))]
+            new = codes.count_sets(marked, items, combos, "_in", least, rest, cfg.batch) if combos else []
+            have = {tuple(i.feature for i in own) for own, _, _ in new}
+            found_ += [(Pattern.of(own), a, m) for own, a, m in new]
     finally:
         marked.unpersist()
-    schema_ = f"{schema.PATTERN}, cnt_sample bigint, cnt_population bigint"
-    counted = df.sparkSession.createDataFrame([tuple(r) for r in found_], schema_)
-    counted = counted.withColumns({"n_sample": F.lit(n_sample), "n_population": F.lit(n_population)})
-    return tested(with_intervals(counted, meaning), cfg)
-
-
-def with_intervals(counted: DataFrame, meaning: dict[str, dict[str, schema.Item]]) -> DataFrame:
-    """Turns categories that stand for bins back into interval items."""
-    pairs = [(f, text, i.lo, i.hi) for f, own in meaning.items() for text, i in own.items()]
-    if not pairs:
-        return counted
-
-    def item(x: Column) -> Column:
-        lo = hi = F.lit(None).cast("double")
-        for f, text, a, b in pairs:
-            here = (x["feature"] == f) & (x["value"] == text)
-            lo, hi = F.when(here, F.lit(a)).otherwise(lo), F.when(here, F.lit(b)).otherwise(hi)
-        return F.when(
-            lo.isNotNull(),
-            F.struct(x["feature"].alias("feature"), F.lit("continuous").alias("kind"), F.lit(None).cast("string").alias("value"), lo.alias("lo"), hi.alias("hi")),
-        ).otherwise(x)
-
-    key = F.array_join(F.transform("items", lambda i: F.when(i["feature"].isin(list(meaning)), i["value"]).otherwise(F.concat(i["feature"], F.lit("="), i["value"]))), " and ")
-    return counted.withColumn("pattern_id", key).withColumn("items", F.transform("items", item))
+    rows = [(*p.head(), a, other(a, m)) for p, a, m in found_]
+    counted = df.sparkSession.createDataFrame(rows, f"{schema.PATTERN}, cnt_sample bigint, cnt_population bigint")
+    return tested(counted.withColumns({"n_sample": F.lit(n_sample), "n_population": F.lit(n_population)}), cfg)
 
 
 # From the store
