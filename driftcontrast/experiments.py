@@ -3,7 +3,11 @@
 from __future__ import annotations
 
 import time
+from collections.abc import Callable, Sequence
+from concurrent.futures import ThreadPoolExecutor
+from typing import TypeVar
 
+from pyspark import inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -16,32 +20,48 @@ from driftcontrast.sources import simulate
 from driftcontrast.sources.tables import panes_of
 from driftcontrast.sources.workloads import WORKLOADS, Workload
 
+T = TypeVar("T")
+
+
+def held_panes(rows: DataFrame, w: Workload, panes: list[int] | None = None):
+    """(pane_id, rows) in order, each cached until the next is asked for."""
+    for p, df in panes_of(rows, panes):
+        own = df.select(w.key, *w.spec).cache()
+        try:
+            yield p, own
+        finally:
+            own.unpersist()
 
-def feed(rows: DataFrame, w: Workload, cfg: Config, panes: list[int] | None = None, **how) -> Stream:
-    """Panes in order into a store. Each pane is cached while it is worked on."""
 
-    def held():
-        for p, df in panes_of(rows, panes):
-            own = df.select(w.key, *w.spec).cache()
-            try:
-                yield p, own
-            finally:
-                own.unpersist()
+def side_by_side(spark: SparkSession, work: Sequence[Callable[[], T]]) -> list[T]:
+    """What each call gives. Their jobs are small, so they run at the same time and the machine does not wait for one's driver."""
+    with ThreadPoolExecutor(max(1, len(work))) as pool:
+        return [f.result() for f in [pool.submit(inheritable_thread_target(spark)(x)) for x in work]]
 
-    return run_stream(held(), w.spec, w.key, cfg, **how)
+
+def feed(rows: DataFrame, w: Workload, cfg: Config, panes: list[int] | None = None, **how) -> Stream:
+    """Panes in order into a store. Each pane is cached while it is worked on."""
+    return run_stream(held_panes(rows, w, panes), w.spec, w.key, cfg, **how)
 
 
 def sweep_support(spark: SparkSession, sf_dir: str, name: str, cfg: Config, supports=(0.05, 0.1, 0.2, 0.3)) -> dict[float, tuple[float, int, int]]:
-    """Mean seconds for a pane, active itemsets and all held ones, by least support."""
+    """Mean seconds for a pane, active itemsets and all held ones, by least support.
+
+    A pane is read once and folded into a store of each support side by side, so the seconds are those of stores that
+    share the machine: to be compared with each other.
+    """
     w = WORKLOADS[name]
     rows, out = w.rows(spark, sf_dir).cache(), {}
+    states = {s: Stream(w.spec, w.key, cfg.with_(min_support=s)) for s in supports}
     try:
-        for s in supports:
-            state = feed(rows, w, cfg.with_(min_support=s))
-            seconds = [r[6] for r in state.log]
-            out[s] = (sum(seconds) / max(1, len(seconds)), sum(e.state == "active" for e in state.entries.values()), len(state.entries))
+        for p, pane in held_panes(rows, w):
+            pane.count()  # so that it is cached once
+            side_by_side(spark, [lambda state=state: state.pane(pane, p) for state in states.values()])
     finally:
         rows.unpersist()
+    for s, state in states.items():
+        seconds = [r[6] for r in state.log]
+        out[s] = (sum(seconds) / max(1, len(seconds)), sum(e.state == "active" for e in state.entries.values()), len(state.entries))
     return out
 
 

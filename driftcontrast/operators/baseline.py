@@ -112,7 +112,7 @@ def whole_contrasts(df: DataFrame, predicate: str, spec: dict[str, str], cfg: Co
     rows = df.select(*spec, F.coalesce(F.expr(predicate), F.lit(False)).alias("_in")).persist()  # read by each step
     try:
         sizes = list(rows.agg(F.count_if("_in"), F.count_if(~F.col("_in"))).first())
-        fitted = binning.fit(rows, binning.combos_of(spec, cfg.max_level), cfg)
+        fitted = binning.fit(rows, binning.combos_of(spec, cfg.max_level), cfg, sum(sizes))
         flags = {"0": F.col("_in"), "1": ~F.col("_in")}
         either = (F.col("cnt_0") > cfg.min_support * sizes[0]) | (F.col("cnt_1") > cfg.min_support * sizes[1])
         found = []

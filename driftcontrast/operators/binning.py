@@ -289,16 +289,16 @@ def _exploded(df: DataFrame, active: Sequence[Combo], extra) -> DataFrame:
         fields = [F.lit(k).alias("k"), c.region().cast("int").alias("region"), c.category().alias("g")]
         fields += [x.alias(f"x{i}") for i, x in enumerate(xs)] + [extra(c).alias("child")]
         rows.append(F.when(c.whole(), F.struct(*fields)))
-    return df.select(F.explode(F.array_compact(F.array(*rows))).alias("r")).select("r.*")
+    return df.select(F.explode(F.array(*rows)).alias("r")).where("r is not null").select("r.*")
 
 
-def fit(df: DataFrame, combos: Sequence[Combo], cfg: Config) -> list[Combo]:
+def fit(df: DataFrame, combos: Sequence[Combo], cfg: Config, total: int | None = None) -> list[Combo]:
     """Bins of every combination (Combo.bins), with their counts: on rank cells, or (cells = 0, or cuts that are no
-    medians) with two scans of the rows for each round of splits."""
+    medians) with two scans of the rows for each round of splits. total: the rows of df, where the caller knows them."""
     if cfg.cells and cfg.cut == "median":
         from driftcontrast.operators import cells
 
-        return cells.fit(df, combos, cfg)
+        return cells.fit(df, combos, cfg, total)
     out = []
     for part in batches(list(combos), cfg.batch):
         out += _fit_batch(df, list(part), cfg)
@@ -455,7 +455,7 @@ def bin_counts(df: DataFrame, combos: Sequence[Combo], flags: dict[str, Column],
             place = " ".join(f"when {box} then {i}" for i, box in enumerate(boxes))
             rows.append(f"case when {c.whole_sql()} then struct({k} as k, case {place} end as bin, {c.category_sql()} as g) end")
         flags_ = [F.coalesce(v, F.lit(False)).alias(f) for f, v in flags.items()]
-        met = df.select(F.expr(f"explode(array_compact(array({', '.join(rows)})))").alias("r"), *flags_).select("r.*", *flags)
+        met = df.select(F.expr(f"explode(array({', '.join(rows)}))").alias("r"), *flags_).where("r is not null").select("r.*", *flags)
         one = met.groupBy("k", "bin", "g").agg(*(F.count_if(f).alias(f"cnt_{f}") for f in flags))
         out = one if out is None else out.unionByName(one)
     return out

@@ -69,7 +69,7 @@ def frequent_categories(df: DataFrame, sets: Sequence[tuple[str, ...]], total: i
     out: dict[tuple[str, ...], list[str]] = {}
     for part in batches(sorted(sets), cfg.batch):
         rows = ", ".join(f"case when {Combo(s, ()).whole_sql()} then struct({k} as k, {Combo(s, ()).category_sql()} as g) end" for k, s in enumerate(part))
-        counted = df.select(F.expr(f"explode(array_compact(array({rows})))").alias("r")).groupBy("r.k", "r.g").agg(F.count("*").alias("n"))
+        counted = df.select(F.expr(f"explode(array({rows}))").alias("r")).where("r is not null").groupBy("r.k", "r.g").agg(F.count("*").alias("n"))
         for s in part:
             out[s] = []
         for r in counted.where(F.col("n") > cfg.min_support * total).collect():
@@ -83,12 +83,15 @@ def coarse(edges: list[float], most: int) -> tuple[int, list[float]]:
     return step, edges[step - 1 :: step]
 
 
-def fit(df: DataFrame, combos: Sequence[Combo], cfg: Config) -> list[Combo]:
-    """Bins of every combination (Combo.bins), with their counts. df is read three times: cache or write it first."""
+def fit(df: DataFrame, combos: Sequence[Combo], cfg: Config, total: int | None = None) -> list[Combo]:
+    """Bins of every combination (Combo.bins), with their counts. df is read three times: cache or write it first.
+
+    total: the rows of df, where the caller knows them.
+    """
     alone = [c for c in combos if not c.categorical and len(c.continuous) == 1]
     joint = [c for c in combos if c.categorical or len(c.continuous) > 1]
     if alone:
-        _fit_alone(df, alone)
+        _fit_alone(df, alone, total)
     if joint:
         _fit_joint(df, joint, cfg)
     for c in combos:
@@ -133,7 +136,7 @@ def _count_and_split(rows: DataFrame, combos: list[Combo], with_sums: bool, edge
         structs.append(f"case when {here} then struct({', '.join(fields)}) end")
     pairs = list(combinations_with_replacement(range(most_axes), 2)) if with_sums else []
     more = [F.sum(f"x{i}").alias(f"s{i}") for i in range(most_axes) if with_sums] + [F.sum(F.col(f"x{i}") * F.col(f"x{j}")).alias(f"s{i}{j}") for i, j in pairs]
-    counted = rows.select(F.expr(f"explode(array_compact(array({', '.join(structs)})))").alias("r")).select("r.*").groupBy("k", "place", "g").agg(F.count("*").alias("n"), *more)
+    counted = rows.select(F.expr(f"explode(array({', '.join(structs)}))").alias("r")).where("r is not null").select("r.*").groupBy("k", "place", "g").agg(F.count("*").alias("n"), *more)
     found = counted.toArrow().to_pydict()  # cells times frequent categories of each combination
     at = np.array(found["k"], np.int64)
     place, n = (np.array(found[c], np.int64) for c in ("place", "n"))
@@ -184,10 +187,10 @@ def split(combo: Combo, index: list[np.ndarray], edges: list[list[float]], g: np
         open_ = later
 
 
-def _fit_alone(df: DataFrame, combos: list[Combo]) -> None:
+def _fit_alone(df: DataFrame, combos: list[Combo], total: int | None = None) -> None:
     """One cut at the exact median of each feature."""
     features = [c.continuous[0] for c in combos]
-    medians, ranges = exact_medians(df, features)
+    medians, ranges = small_medians(df, features) if total is not None and total <= MOST_VALUES else exact_medians(df, features)
     sides = [x for i, f in enumerate(features) if medians[f] is not None for x in (F.count_if(clean(f) <= medians[f]).alias(f"l{i}"), F.count_if(clean(f) > medians[f]).alias(f"h{i}"))]
     row = df.agg(*sides).first() if sides else None
     for i, c in enumerate(combos):
@@ -202,6 +205,15 @@ def _fit_alone(df: DataFrame, combos: list[Combo]) -> None:
                 child.counts = {"": n}
 
 
+def small_medians(df: DataFrame, features: Sequence[str]) -> tuple[dict[str, float | None], dict[str, tuple[float, float]]]:
+    """What exact_medians gives, in one job: for at most MOST_VALUES rows, so no bracket has to be narrowed."""
+    held = df.select(*(clean(x).alias(f"v{i}") for i, x in enumerate(features)))
+    ends = [f for i in range(len(features)) for f in (F.min(f"v{i}").alias(f"a{i}"), F.max(f"v{i}").alias(f"b{i}"), binning.cut_column("median", f"v{i}").alias(f"q{i}"))]
+    row = held.agg(*ends).first()
+    ranges = {x: (row[f"a{i}"], row[f"b{i}"]) if row[f"a{i}"] is not None else (0.0, 0.0) for i, x in enumerate(features)}
+    return {x: row[f"q{i}"] for i, x in enumerate(features)}, ranges
+
+
 def exact_medians(df: DataFrame, features: Sequence[str], most: int = MOST_VALUES) -> tuple[dict[str, float | None], dict[str, tuple[float, float]]]:
     """The lower median of each feature, and its range. Each job looks at all features that are still open.
 

@@ -45,7 +45,7 @@ def mine_categorical(df: DataFrame, features: Sequence[str], n: int, cfg: Config
 
 def mine_mixed(df: DataFrame, spec: dict[str, str], n: int, cfg: Config, combos: Sequence[binning.Combo] | None = None) -> tuple[Found, list[binning.Combo]]:
     """Frequent itemsets with a continuous feature, and the fitted combinations."""
-    fitted = binning.fit(df, binning.combos_of(spec, cfg.max_level) if combos is None else combos, cfg)
+    fitted = binning.fit(df, binning.combos_of(spec, cfg.max_level) if combos is None else combos, cfg, n)
     return [x for c in fitted for x in binning.frequent_bins(c, n, cfg)], fitted
 
 

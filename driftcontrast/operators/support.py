@@ -33,7 +33,7 @@ def count_patterns(df: DataFrame, patterns: Sequence[Pattern], groups: dict[str,
     out = [{"pattern": p} for p in patterns]
     for part in batches(range(len(patterns)), size):
         held = ", ".join(f"case when {patterns[k].sql()} then {k} end" for k in part)
-        rows = df.select(F.expr(f"explode(array_compact(array(-1, {held})))").alias("k"), *flags).groupBy("k").agg(*counts).collect()
+        rows = df.select(F.expr(f"explode(array(-1, {held}))").alias("k"), *flags).where("k is not null").groupBy("k").agg(*counts).collect()
         found = {r["k"]: [r[f"c{i}"] for i in range(len(groups))] for r in rows}
         none = [0] * len(groups)
         for k in part:

@@ -3,8 +3,10 @@ from itertools import combinations
 import pytest
 from pyspark.sql import functions as F
 
+from driftcontrast import experiments
 from driftcontrast.config import Config
-from driftcontrast.operators import codes, contrast, support
+from driftcontrast.operators import cells, codes, contrast, support
+from driftcontrast.sources.workloads import WORKLOADS
 
 
 def test_blocks_hold_every_combination_and_are_few():
@@ -53,3 +55,21 @@ def test_pairs_need_no_row_for_each_combination(spark, monkeypatch):
     df = spark.range(500).select(*((F.col("id") % (2 + k % 3)).cast("string").alias(f"f{k}") for k in range(12)), "id")
     rows = contrast.contrast_exact(df, "id < 100", {f"f{k}": "categorical" for k in range(12)}, Config(max_level=2)).where("level = 2")
     assert rows.select("combo_id").distinct().count() == 66 and sum(plans) <= 12
+
+
+@pytest.mark.parametrize("n", [0, 1, 2, 7, 100])
+def test_medians_of_few_rows_in_one_job(spark, n):
+    i = F.col("id")
+    df = spark.range(n).select((i * 7919 % 101 - 50).cast("double").alias("x"), F.when(i % 3 == 0, F.lit(float("nan"))).when(i % 3 == 1, i % 5).alias("y"), F.lit(None).cast("double").alias("z"), F.lit(-0.0).alias("o"))
+    assert cells.small_medians(df, list("xyzo")) == cells.exact_medians(df, list("xyzo"))
+
+
+def test_a_sweep_caches_a_pane_once_for_all_supports(spark, monkeypatch):
+    w, seen, d = WORKLOADS["documents"], [], "/root/testdata/sf0.001"
+    real = experiments.held_panes
+    monkeypatch.setattr(experiments, "held_panes", lambda *a: (seen.append(p) or (p, df) for p, df in real(*a)))
+    got = experiments.sweep_support(spark, d, "documents", Config(max_level=1), (0.05, 0.3))
+    assert seen == [0, 1, 2, 3, 4]
+    for s in got:
+        state = experiments.feed(w.rows(spark, d), w, Config(max_level=1, min_support=s))
+        assert got[s][1:] == (sum(e.state == "active" for e in state.entries.values()), len(state.entries))
