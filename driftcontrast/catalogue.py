@@ -915,7 +915,7 @@ def oven_questions(spark, d):
 @query()
 def whole_comparison(spark, d):
     """True and false contrasts of the store against the batch miner on the whole table, for the five stand-ins."""
-    rows = [experiments.compare_with_whole(spark, d, n, s, Config(max_level=level), out) for n, s, level, out in experiments.COMPARED]
+    rows = experiments.compare_all(spark, d)
     keep = ("workload", "sample", "tp", "fp", "fn", "store_seconds", "whole_seconds")
     return spark.createDataFrame([tuple(r[k] for k in keep) for r in rows], "workload string, sample string, tp int, fp int, fn int, store_seconds double, whole_seconds double")
 
